@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from scc_engine.llm import exact_dedup, html_extract, language_model, line_dedup, mixing, near_dedup, packing, secrets
+from scc_engine.llm import exact_dedup, html_extract, language_model, line_dedup, mixing, near_dedup, neighbours, packing, secrets
 from scc_engine.llm import toxicity as toxic
 from scc_engine.llm.common import read
 
@@ -20,6 +20,10 @@ def op2_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op3_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.nearest_neighbours(read(spark, sf_dir, "embeddings"))
+
+
 def op4_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = near_dedup.near_duplicates(read(spark, sf_dir, "documents"))
     return rows.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
