@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from scc_engine.llm import exact_dedup, html_extract, language_model, line_dedup, mixing, near_dedup, neighbours, packing, secrets
 from scc_engine.llm import toxicity as toxic
 from scc_engine.llm.common import read
@@ -118,8 +119,12 @@ FROM marked GROUP BY doc_id
 """
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict:
-    return {name: f for name, f in globals().items() if name[:2] == "op" and name[2].isdigit() and callable(f)}
+    return {"pipeline": pipeline} | {name: f for name, f in globals().items() if name[:2] == "op" and name[2].isdigit() and callable(f)}
 
 
 def oracle_sql() -> dict:
