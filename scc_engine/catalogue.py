@@ -60,9 +60,9 @@ def _with(name: str) -> str:
 def _components_sql(name: str, select: str = "SELECT v, CAST(component AS BIGINT) AS component FROM components") -> str:
     """Components by reachability: the largest one around the vertex of highest out-degree first, all pairs on the rest."""
     return f"""{_with(name)},
-      pivot AS (SELECT src AS v FROM e GROUP BY src ORDER BY count(*) DESC, src LIMIT 1),
-      f AS (SELECT v FROM pivot UNION SELECT e.dst FROM f JOIN e ON f.v = e.src),
-      b AS (SELECT v FROM pivot UNION SELECT e.src FROM b JOIN e ON b.v = e.dst),
+      hub AS (SELECT src AS v FROM e GROUP BY src ORDER BY count(*) DESC, src LIMIT 1),
+      f AS (SELECT v FROM hub UNION SELECT e.dst FROM f JOIN e ON f.v = e.src),
+      b AS (SELECT v FROM hub UNION SELECT e.src FROM b JOIN e ON b.v = e.dst),
       giant AS MATERIALIZED (SELECT f.v FROM f JOIN b ON f.v = b.v),
       rest AS MATERIALIZED (SELECT src, dst FROM e WHERE src NOT IN (SELECT v FROM giant) AND dst NOT IN (SELECT v FROM giant)),
       pairs AS (SELECT src AS a, dst AS b FROM rest UNION SELECT p.a, r.dst FROM pairs p JOIN rest r ON p.b = r.src),
@@ -308,7 +308,7 @@ _add("scc_transposed_thin1", lambda s, d: _vc(decompose(_graph(s, d, "thin1").tr
 _add("trim_once", lambda s, d: trim.trim_once(_graph(s, d, "thin1")).vertices.select(F.col("id").alias("v")), f"{_with('thin1')} SELECT src AS v FROM e INTERSECT SELECT dst FROM e")
 _CORE = "core AS (SELECT component FROM components GROUP BY 1 HAVING count(*) > 1), seeds AS (SELECT v FROM components WHERE component IN (SELECT component FROM core)), down AS (SELECT v FROM seeds UNION SELECT e.dst FROM down JOIN e ON down.v = e.src), up AS (SELECT v FROM seeds UNION SELECT e.src FROM up JOIN e ON up.v = e.dst)"
 for _name in ("thin1", "flowthin", "site"):
-    _add(f"trim_fixpoint_{_name}", lambda s, d, n=_name: trim.trim(_graph(s, d, n))[0].vertices.select(F.col("id").alias("v")), _components_sql(_name, f", {_CORE} SELECT down.v FROM down JOIN up ON down.v = up.v").replace("components AS (SELECT vs.v", "components AS MATERIALIZED (SELECT vs.v").replace("m ON vs.v = m.v)\n      ,", "m ON vs.v = m.v),"))
+    _add(f"trim_fixpoint_{_name}", lambda s, d, n=_name: trim.trim(_graph(s, d, n))[0].vertices.select(F.col("id").alias("v")), _components_sql(_name, f", {_CORE} SELECT down.v FROM down JOIN up ON down.v = up.v"))
 
 # --- measures -------------------------------------------------------------------------------------------------------------
 
@@ -402,7 +402,7 @@ _add(
     _components_sql("flowthin", """, core AS (SELECT v FROM components WHERE component = (SELECT component FROM components GROUP BY 1 ORDER BY count(*) DESC, 1 LIMIT 1)),
       down AS (SELECT v FROM core UNION SELECT e.dst FROM down JOIN e ON down.v = e.src), up AS (SELECT v FROM core UNION SELECT e.src FROM up JOIN e ON up.v = e.dst)
       SELECT CASE WHEN d.v IS NOT NULL AND u.v IS NOT NULL THEN 'core' WHEN u.v IS NOT NULL THEN 'upstream' WHEN d.v IS NOT NULL THEN 'downstream' ELSE 'other' END AS part, count(*) AS n
-      FROM vs LEFT JOIN down d ON vs.v = d.v LEFT JOIN up u ON vs.v = u.v GROUP BY 1""").replace("m ON vs.v = m.v)\n      ,", "m ON vs.v = m.v),"),
+      FROM vs LEFT JOIN down d ON vs.v = d.v LEFT JOIN up u ON vs.v = u.v GROUP BY 1"""),
 )
 _add("weak_components", lambda s, d: condense.weak_components(_graph(s, d, "flowthin")), f"{_with('flowthin')}, both_ways AS MATERIALIZED (SELECT src, dst FROM e UNION SELECT dst, src FROM e), r AS (SELECT v, v AS w FROM vs UNION SELECT r.v, b.dst FROM r JOIN both_ways b ON r.w = b.src) SELECT v, min(w) AS component FROM r GROUP BY v")
 _add("reciprocity", lambda s, d: condense.reciprocity(_graph(s, d, "copurchase")), f"{_with('copurchase')} SELECT count(*) AS edges, count(r.src) AS reciprocal FROM e LEFT JOIN (SELECT dst AS src, src AS dst FROM e) r ON e.src = r.src AND e.dst = r.dst")
@@ -427,7 +427,7 @@ def _part_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     return parts.join(comp.join(sizes, "component"), F.col("p_partkey") == F.col("v")).groupBy("p_brand").agg(F.count(F.lit(1)).alias("parts"), F.count_if(F.col("size") > 1).alias("in_cycles"))
 
 
-_add("profile_part_components", _part_profile, _components_sql("thin1", ", z AS (SELECT component, count(*) AS size FROM components GROUP BY 1) SELECT p_brand, count(*) AS parts, count(*) FILTER (WHERE size > 1) AS in_cycles FROM part JOIN components c ON p_partkey = c.v JOIN z ON c.component = z.component GROUP BY 1").replace("m ON vs.v = m.v)\n      ,", "m ON vs.v = m.v),"))
+_add("profile_part_components", _part_profile, _components_sql("thin1", ", z AS (SELECT component, count(*) AS size FROM components GROUP BY 1) SELECT p_brand, count(*) AS parts, count(*) FILTER (WHERE size > 1) AS in_cycles FROM part JOIN components c ON p_partkey = c.v JOIN z ON c.component = z.component GROUP BY 1"))
 _add("profile_customer_cube", lambda s, d: s.read.parquet(f"{d}/customer.parquet").cube("c_nationkey", "c_mktsegment").agg(F.count(F.lit(1)).alias("customers")), "SELECT c_nationkey, c_mktsegment, count(*) AS customers FROM customer GROUP BY CUBE (c_nationkey, c_mktsegment)")
 
 # --- streams --------------------------------------------------------------------------------------------------------------
