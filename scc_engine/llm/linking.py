@@ -27,10 +27,10 @@ def components(links: DataFrame) -> DataFrame:
             break
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
-        edges = both.join(least, "a").where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b"))
-        edges = stage(edges.where(F.col("a") != F.col("b")).distinct(), "large-star")
-        least = edges.groupBy("a").agg(F.min("b").alias("m"))
-        small = edges.join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        edges = stage(small.where(F.col("a") != F.col("b")).unionByName(least.select("a", F.col("m").alias("b"))).distinct(), "small-star")
+        large = both.join(least, "a").where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b"))
+        large = large.where(F.col("a") != F.col("b")).distinct()
+        least = large.groupBy("a").agg(F.min("b").alias("m"))
+        small = large.join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        edges = stage(small.where(F.col("a") != F.col("b")).unionByName(least.select("a", F.col("m").alias("b"))).distinct(), "stars")
     roots = edges.select(F.col("b").alias("node")).distinct().select("node", F.col("node").alias("root"))
     return edges.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(roots)

@@ -2,8 +2,12 @@
 
 Each document has minwise tokens, one for each of COORDINATES hash functions. The trees' roots hold all documents; a
 node picks coordinates, and its documents go down one branch for each, to the child that their token there names. Small
-nodes are compared exhaustively. A large node compares all its documents with one of them and goes on down, unless all
-are linked by then. Independent trees make it all but certain that a pair of the wanted similarity meets.
+nodes are compared exhaustively. A large node compares all its documents with one of them, its pivot, and goes on down,
+unless all are linked by then. Independent trees make it all but certain that a pair of the wanted similarity meets.
+
+Documents close to each other would go down together for ever. Those close to a pivot, its core, are instead compared
+with all documents that might be as far from the pivot as a partner can be, its ball, and are done: dissimilarity is a
+metric, so their partners are in the ball. Cores go in blocks, past which the ball streams.
 
 All comparisons are of tokens first; a pair that might do is confirmed on its full sets. Documents with the same set are
 one node of the join, so copies cost nothing there, and pairs that are linked by others already are passed over."""
@@ -23,14 +27,21 @@ from scc_engine.llm.common import stage
 from scc_engine.llm.linking import components
 
 COORDINATES = 64
-#: Trees, and the coordinates that a root or another node picks: two each, so that a pair at 0.75 has 1.5 children.
-TREES, BRANCHES = 8, 2
+#: Trees, and the branches of a root, of one coordinate each.
+TREES, ROOT_BRANCHES = 8, 2
+#: The branches of other nodes, and the coordinates that each picks: a pair at 0.75 has 2.5 children, one at 0.3 that shares a
+#: passage 0.2, so that large nodes fall apart in a few levels.
+BRANCHES, PICKS = 6, 3
 #: A node with no more documents is compared exhaustively.
 SMALL = 24
 #: How deep a path goes before what is left of a node is compared exhaustively whatever its size.
-DEPTH = 10
+DEPTH = 5
 #: A pair with fewer equal tokens than this is given up; of pairs at 0.75, one in 10^5 has fewer.
 EQUAL = 33
+#: Equal tokens with the pivot that put a document into its core or its ball, and the nodes that a pivot must lead in for that.
+CORE, BALL, LEADS = 44, 26, 10
+#: Documents of a core that a task holds.
+CORE_BLOCK = 256
 
 _mult = np.random.default_rng(7).integers(1, 2**63, size=COORDINATES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _words: dict[bytes, int] = {}
@@ -87,14 +98,17 @@ def sketches(docs: DataFrame, size: int = 5) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, n_shingles bigint, digest binary, sig binary")
 
 
-def _children(keys: np.ndarray, sigs: np.ndarray, branches: int = BRANCHES) -> np.ndarray:
-    """The children's keys, branches of them for each row: the node's key picks coordinates, the tokens there the child."""
-    out = np.empty((len(keys), branches), dtype=np.uint64)
-    pick = _mix(keys)
-    step = (pick >> np.uint64(40)) % np.uint64(COORDINATES // 2) * np.uint64(2) + np.uint64(1)  # odd, so the picks differ
-    for b in range(branches):
-        at = (pick + step * np.uint64(b)) % np.uint64(COORDINATES)
-        out[:, b] = _mix(_mix(keys + np.uint64(b + 1)) + sigs[np.arange(len(keys)), at.astype(np.int64)].astype(np.uint64))
+def _children(keys: np.ndarray, sigs: np.ndarray) -> np.ndarray:
+    """The children's keys, BRANCHES of them for each row: the node's key picks coordinates, the tokens there the child."""
+    out = np.empty((len(keys), BRANCHES), dtype=np.uint64)
+    pick, rows = _mix(keys), np.arange(len(keys))
+    step = (pick >> np.uint64(40)) % np.uint64(COORDINATES // 2) * np.uint64(2) + np.uint64(1)  # odd, so that no coordinate comes twice
+    for b in range(BRANCHES):
+        key = _mix(keys + np.uint64(b + 1))
+        for p in range(PICKS):
+            at = (pick + step * np.uint64(b * PICKS + p)) % np.uint64(COORDINATES)
+            key = _mix(key + sigs[rows, at.astype(np.int64)].astype(np.uint64))
+        out[:, b] = key
     return out
 
 
@@ -106,7 +120,7 @@ def roots(nodes: DataFrame) -> DataFrame:
     """key and nid of the children of all trees' roots; the roots' coordinates are all different."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        order = np.random.default_rng(11).permutation(COORDINATES)[: TREES * BRANCHES]
+        order = np.random.default_rng(11).permutation(COORDINATES)[: TREES * ROOT_BRANCHES]
         for batch in batches:
             if batch.num_rows:
                 keys = _mix(_matrix(batch.column(1))[:, order].astype(np.uint64) + (np.arange(len(order), dtype=np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15))
@@ -177,14 +191,14 @@ def compare_nodes(members: DataFrame) -> DataFrame:
     return members.select("key", "nid", "comp", "sig").repartition("key").sortWithinPartitions("key").mapInArrow(run, PAIRS)
 
 
-def compare_pairs(pairs: DataFrame) -> DataFrame:
-    """The pairs a, b, sig_a, sig_b that might do."""
+def compare_pairs(pairs: DataFrame, least: int = EQUAL) -> DataFrame:
+    """The pairs of a, b, sig_a, sig_b with at least so many equal tokens."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
                 equal = (_matrix(batch.column(2)) == _matrix(batch.column(3))).sum(axis=1)
-                keep = equal >= EQUAL
+                keep = equal >= least
                 yield _record(batch.column(0).to_numpy()[keep], batch.column(1).to_numpy()[keep], equal[keep])
 
     return pairs.select("a", "b", "sig_a", "sig_b").mapInArrow(run, PAIRS)
@@ -207,6 +221,54 @@ def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint")
 
 
+def compare_cores(rows: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) between core documents and those of their ball, from group, core, nid, comp, sig and set; only as many as join
+    components. Of a group a task holds the core documents, and the others pass by."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        group, held, root = None, None, {}
+
+        def find(x: int) -> int:
+            while x in root:
+                x = root[x]
+            return x
+
+        def against(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+            nid, sig = part["nid"].to_numpy(), _matrix(part["sig"])
+            comp, sets = part["comp"].to_pylist(), part["set"].to_pylist()
+            own, own_sig, own_comp, own_sets = held
+            links = []
+            for at in range(0, len(nid), 128):
+                equal = (own_sig[:, None, :] == sig[None, at : at + 128, :]).sum(axis=2)
+                i, j = np.nonzero(equal >= EQUAL)
+                for x in np.argsort(-equal[i, j], kind="stable"):
+                    a, b = i[x], j[x] + at
+                    ra, rb = find(own_comp[a]), find(comp[b])
+                    if ra != rb and similar(np.frombuffer(own_sets[a], dtype=np.uint64), np.frombuffer(sets[b], dtype=np.uint64), percent):
+                        root[max(ra, rb)] = min(ra, rb)
+                        links.append((own[a], nid[b]))
+            if links:
+                yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in links], pa.int64()) for k in (0, 1)], ["a", "b"])
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            key = batch["group"].to_numpy() * 2 + batch["core"].to_numpy()
+            edges = np.flatnonzero(np.diff(key)) + 1
+            for a, b in zip([0, *edges.tolist()], [*edges.tolist(), len(key)], strict=True):
+                part = batch.slice(a, b - a)
+                if part["group"][0].as_py() != group:
+                    group, held, root = part["group"][0].as_py(), None, {}
+                if not part["core"][0].as_py():  # 0 comes first and marks the core's own documents
+                    mine = [part["nid"].to_numpy(), _matrix(part["sig"]), part["comp"].to_pylist(), part["set"].to_pylist()]
+                    held = mine if held is None else [np.concatenate([held[0], mine[0]]), np.concatenate([held[1], mine[1]]), held[2] + mine[2], held[3] + mine[3]]
+                elif held is not None:
+                    yield from against(part)
+
+    columns = rows.select("group", "core", "nid", "comp", "sig", "set")
+    return columns.repartition("group").sortWithinPartitions("group", "core").mapInArrow(run, "a bigint, b bigint")
+
+
 def full_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
     """nid and set of the wanted (nid, rep, digest), from the texts of their representatives."""
 
@@ -262,6 +324,26 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, forest: _Forest, percent: int)
         forest.link(stage(confirm(rest, sets, percent), "confirmed"))
 
 
+def _cores(heads: DataFrame, stars: DataFrame, sigs: DataFrame, sets: DataFrame, forest: _Forest, percent: int) -> DataFrame:
+    """Compares the cores of pivots that lead enough nodes with their balls; nid of the documents that are done by that.
+
+    A ball that is one component already needs no comparison."""
+    strong = heads.groupBy("pivot").agg(F.count(F.lit(1)).alias("leads")).where(F.col("leads") >= LEADS).select(F.col("pivot").alias("a"))
+    ball = stars.join(strong, "a").unionByName(strong.select("a", F.col("a").alias("b"), F.lit(COORDINATES).alias("equal")))
+    ball = stage(forest.of(ball, "b", "comp"), "ball")
+    core = ball.where(F.col("equal") >= CORE).groupBy("b").agg(F.max(F.struct("equal", (-F.col("a")).alias("col2"))).alias("m"))
+    core = stage(core.select((-F.col("m.col2")).alias("a"), "b"), "core")
+    mixed = ball.groupBy("a").agg(F.min("comp").alias("least"), F.max("comp").alias("most")).where(F.col("least") < F.col("most")).select("a")
+    blocks = core.join(mixed, "a").groupBy("a").agg(F.ceil(F.count(F.lit(1)) / CORE_BLOCK).cast("int").alias("blocks"))
+    own = core.join(blocks, "a").join(ball.select("a", "b", "comp"), ["a", "b"])
+    own = own.select(F.xxhash64("a", F.pmod(F.xxhash64("b"), F.col("blocks")).cast("int")).alias("group"), F.lit(0).alias("core"), F.col("b").alias("nid"), "comp")
+    others = ball.join(blocks, "a").withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    others = others.select(F.xxhash64("a", "block").alias("group"), F.lit(1).alias("core"), F.col("b").alias("nid"), "comp")
+    rows = own.unionByName(others).join(sigs, "nid").join(sets, "nid")
+    forest.link(stage(compare_cores(rows, percent), "core-links"))
+    return core.select(F.col("b").alias("nid"))
+
+
 def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: int = SMALL, depth: int = DEPTH) -> DataFrame:
     """doc_id, n_shingles and component_id of each row: components by links of at least `percent` Jaccard similarity
     between sets of runs of `size` words, each named by its smallest doc_id.
@@ -287,18 +369,23 @@ def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: in
         is_small = F.lit(True) if level == depth else F.col("n") <= small
         few = met.where(is_small).dropDuplicates(["n", "pivot", "sum"]).select("key")  # the same documents may meet in many trees
         near = compare_nodes(seen.join(few, "key").join(sigs, "nid"))
-        many = stage(rows.join(met.where(~is_small).select("key", "pivot"), "key").where(F.col("nid") != F.col("pivot")), "large")
-        stars = many.select(F.col("pivot").alias("a"), F.col("nid").alias("b")).distinct()
+        heads = met.where(~is_small)
+        many = stage(rows.join(heads.select("key", "pivot"), "key"), "large")
+        stars = many.where(F.col("nid") != F.col("pivot")).select(F.col("pivot").alias("a"), F.col("nid").alias("b")).distinct()
         stars = stars.join(sigs.select(F.col("nid").alias("a"), F.col("sig").alias("sig_a")), "a").join(sigs.select(F.col("nid").alias("b"), F.col("sig").alias("sig_b")), "b")
-        pairs = stage(near.unionByName(compare_pairs(stars)).dropDuplicates(["a", "b"]), "pairs")
+        stars = stage(compare_pairs(stars, BALL), "stars")
+        pairs = stage(near.unionByName(stars.where(F.col("equal") >= EQUAL)).dropDuplicates(["a", "b"]), "pairs")
         if sets is None:
-            wanted = pairs.select(F.explode(F.array("a", "b")).alias("nid")).unionByName(many.select("nid")).unionByName(many.select(F.col("pivot").alias("nid"))).distinct()
+            wanted = pairs.select(F.explode(F.array("a", "b")).alias("nid")).unionByName(many.select("nid")).distinct()
             sets = stage(full_sets(docs, wanted.join(nodes, "nid").select("nid", "rep", "digest"), size).dropDuplicates(["nid"]), "sets")
         _confirmed(pairs, sets, forest, percent)
-        if level < depth:
-            left = forest.of(many.select("key", "nid").unionByName(many.select("key", F.col("pivot").alias("nid")).distinct()), "nid", "comp")
-            going = left.groupBy("key").agg(F.min("comp").alias("least"), F.max("comp").alias("most")).where(F.col("least") < F.col("most")).select("key")
-            rows = descend(left.join(going, "key").join(sigs, "nid"))
+        if level == depth or heads.isEmpty():
+            break
+        done = _cores(heads, stars, sigs, sets, forest, percent)
+        left = forest.of(many.select("key", "nid").join(done, "nid", "left_anti"), "nid", "comp")
+        going = left.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("comp").alias("least"), F.max("comp").alias("most")).where(F.col("least") < F.col("most")).select("key", "n")
+        left = stage(left.join(going, "key").select("key", "nid", "n"), "left")
+        rows = descend(left.where(F.col("n") > small).join(sigs, "nid")).unionByName(left.where(F.col("n") <= small).select("key", "nid"))
     named = forest.of(nodes.select("digest", "nid", "rep"), "nid", "root")
     least = named.groupBy("root").agg(F.min("rep").alias("component_id"))
     names = stage(named.join(least, "root").select("digest", "component_id"), "names")
