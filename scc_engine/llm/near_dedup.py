@@ -291,6 +291,7 @@ class _Forest:
 
     def __init__(self, spark):
         self.table = spark.createDataFrame([], "node bigint, root bigint")
+        self.tried = spark.createDataFrame([], "a bigint, b bigint")  # pairs whose full sets have been compared
 
     def of(self, rows: DataFrame, node: str, name: str) -> DataFrame:
         known = self.table.select(F.col("node").alias(node), F.col("root").alias(name))
@@ -310,7 +311,8 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, forest: _Forest, percent: int)
 
     def still_open() -> DataFrame:
         rows = forest.of(forest.of(pairs, "a", "ca"), "b", "cb")
-        return rows.where(F.col("ca") != F.col("cb")).select("a", "b", "equal")
+        rows = rows.where(F.col("ca") != F.col("cb")).select("a", "b", "equal")
+        return stage(rows.join(forest.tried, ["a", "b"], "left_anti"), "open")
 
     ends = still_open()
     ends = ends.unionByName(ends.select(F.col("b").alias("a"), F.col("a").alias("b"), "equal"))
@@ -319,9 +321,11 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, forest: _Forest, percent: int)
     if likely.isEmpty():
         return
     forest.link(stage(confirm(likely, sets, percent), "confirmed"))
-    rest = stage(still_open().select("a", "b").join(likely, ["a", "b"], "left_anti"), "open")
+    forest.tried = forest.tried.unionByName(likely)
+    rest = still_open().select("a", "b")
     if not rest.isEmpty():
         forest.link(stage(confirm(rest, sets, percent), "confirmed"))
+        forest.tried = forest.tried.unionByName(rest)
 
 
 def _cores(heads: DataFrame, stars: DataFrame, sigs: DataFrame, sets: DataFrame, forest: _Forest, percent: int) -> DataFrame:
@@ -370,7 +374,7 @@ def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: in
         few = met.where(is_small).dropDuplicates(["n", "pivot", "sum"]).select("key")  # the same documents may meet in many trees
         near = compare_nodes(seen.join(few, "key").join(sigs, "nid"))
         heads = met.where(~is_small)
-        many = stage(rows.join(heads.select("key", "pivot"), "key"), "large")
+        many = stage(seen.join(heads.select("key", "pivot"), "key"), "large")
         stars = many.where(F.col("nid") != F.col("pivot")).select(F.col("pivot").alias("a"), F.col("nid").alias("b")).distinct()
         stars = stars.join(sigs.select(F.col("nid").alias("a"), F.col("sig").alias("sig_a")), "a").join(sigs.select(F.col("nid").alias("b"), F.col("sig").alias("sig_b")), "b")
         stars = stage(compare_pairs(stars, BALL), "stars")
