@@ -177,6 +177,22 @@ def train_network(pairs: np.ndarray, width: int = 48, noise: float = 50.0, epoch
     return normalised(*params)
 
 
+def fit(pairs: np.ndarray, held: float = 0.05, seed: int = 1) -> np.ndarray:
+    """train_network's log10 p, mixed with the shares of single words by the weight that makes a random part `held` of the
+    pairs, which the network doesn't see, likeliest. Where pairs are few, that keeps chance pairs from counting."""
+    part = np.random.default_rng(seed).binomial(pairs.astype(np.int64), held)
+    rest = pairs - part
+    share = (rest.sum(axis=0) + 0.5) / (rest.sum() + 0.5 * len(pairs))
+    table = train_network(rest)
+    at = np.nonzero(part)
+    times, after, alone = part[at], 10.0 ** table[at].astype(np.float64), share[at[1]]
+    weight = 0.5
+    for _ in range(100 if len(times) else 0):
+        weight = float((times * (weight * after / (weight * after + (1 - weight) * alone))).sum() / times.sum())
+    share = (pairs.sum(axis=0) + 0.5) / (pairs.sum() + 0.5 * len(pairs))
+    return np.log10(weight * 10.0 ** table.astype(np.float64) + (1 - weight) * share).astype(np.float32)
+
+
 def normalised(r: np.ndarray, c: np.ndarray, b: np.ndarray) -> np.ndarray:
     """log10 of the softmax over the vocabulary after each word, by one matrix product."""
     s = ((r @ c) @ r.T + b).astype(np.float64)
@@ -240,8 +256,8 @@ def train(docs: DataFrame, own_words: int = WORDS, sent_words: int = SENT) -> La
     """A model of the texts of docs: counts of all words, and a network fitted to all pairs of neighbours."""
     spark: SparkSession = docs.sparkSession
     counts = stage(word_counts(docs), "counts")
-    whole = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("v"), F.count_if(F.col("c") == 1).alias("once"), F.count_if(F.col("c") == 2).alias("twice")).first()
-    discount = min(0.9, max(0.1, whole["once"] / max(1, whole["once"] + 2 * whole["twice"])))
+    whole = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("v"), F.count_if(F.col("c") == 1).alias("once")).first()
+    discount = min(0.9, (whole["once"] + 0.5) / (whole["v"] + 1))  # so that unseen words get the share of words seen once
     short = counts.where(F.octet_length("word").between(1, SENT_BYTES))
     top = short.orderBy(F.desc("c"), "word").limit(own_words - 1).collect()
     top = [(END, whole_end(counts)), *[(bytes(r["word"]), r["c"]) for r in top]]
@@ -269,7 +285,7 @@ def train(docs: DataFrame, own_words: int = WORDS, sent_words: int = SENT) -> La
     found = pair_counts(docs, f"pairs-{id(sent)}-{whole['n']}", spark.sparkContext.broadcast(sent)).toArrow()  # size * size rows at most
     pairs = np.zeros(size * size)
     pairs[found["pair"].to_numpy()] = found["n"].to_numpy()
-    sent.table = train_network(pairs.reshape(size, size))
+    sent.table = fit(pairs.reshape(size, size))
     return LanguageModel(counts, whole["n"], whole["v"], sent)
 
 
