@@ -6,8 +6,9 @@ nodes are compared exhaustively. A large node compares all its documents with on
 unless all are linked by then. Independent trees make it all but certain that a pair of the wanted similarity meets.
 
 Documents close to each other would go down together for ever. Those close to a pivot, its core, are instead compared
-with all documents that might be as far from the pivot as a partner can be, its ball, and are done: dissimilarity is a
-metric, so their partners are in the ball. Cores go in blocks, past which the ball streams.
+with all documents as far from the pivot as a partner can be, its ball, and are done. Unequal tokens are a metric: who has
+EQUAL tokens with a document of the core has BALL with the pivot. The ball is gathered from all documents, wherever the trees
+have put them, so it is complete. Cores go in blocks, past which the ball streams.
 
 All comparisons are of tokens first; a pair that might do is confirmed on its full sets. Documents with the same set are
 one node of the join, so copies cost nothing there, and pairs that are linked by others already are passed over."""
@@ -38,8 +39,12 @@ SMALL = 24
 DEPTH = 5
 #: A pair with fewer equal tokens than this is given up; of pairs at 0.75, one in 10^5 has fewer.
 EQUAL = 33
-#: Equal tokens with the pivot that put a document into its core or its ball, and the nodes that a pivot must lead in for that.
-CORE, BALL, LEADS = 44, 26, 10
+#: Equal tokens with the pivot that put a document into its core, and the nodes that a pivot must lead in to have one.
+CORE, LEADS = 44, 10
+#: Equal tokens with the pivot that whoever has EQUAL tokens with a document of its core must have.
+BALL = CORE + EQUAL - COORDINATES
+#: Pivots whose balls are gathered in one pass over all documents.
+PIVOTS = 20_000
 #: Documents of a core that a task holds.
 CORE_BLOCK = 256
 
@@ -204,6 +209,46 @@ def compare_pairs(pairs: DataFrame, least: int = EQUAL) -> DataFrame:
     return pairs.select("a", "b", "sig_a", "sig_b").mapInArrow(run, PAIRS)
 
 
+def balls(pivots: DataFrame, sigs: DataFrame, least: int = BALL, at_once: int = PIVOTS) -> DataFrame:
+    """a, b, equal: of each pivot a (nid, sig), all documents b of nid and sig with at least so many equal tokens, itself included.
+
+    A pass over the documents looks each token up among those of `at_once` pivots; equal ones are counted in the task."""
+
+    def gather(chunk: list) -> DataFrame:
+        own = np.array([r["nid"] for r in chunk], dtype=np.int64)
+        theirs = np.frombuffer(b"".join(r["sig"] for r in chunk), dtype=np.uint32).reshape(-1, COORDINATES)
+        order = np.argsort(theirs, axis=0, kind="stable").astype(np.int32)
+        ranked = np.ascontiguousarray(np.take_along_axis(theirs, order, axis=0).T)
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                nid, sig = batch.column(0).to_numpy(), _matrix(batch.column(1))
+                first = np.stack([np.searchsorted(ranked[c], sig[:, c]) for c in range(COORDINATES)])
+                many = np.stack([np.searchsorted(ranked[c], sig[:, c], "right") for c in range(COORDINATES)]) - first
+                rows = np.flatnonzero((many > 0).sum(axis=0) >= least)
+                turn = np.cumsum(many[:, rows].sum(axis=0)) // 2_000_000  # so many matches at once
+                for t in np.unique(turn):
+                    these = rows[turn == t]
+                    c, d = np.nonzero(many[:, these])
+                    n, at = many[c, these[d]], first[c, these[d]]
+                    place = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(at, n)
+                    met = np.repeat(d, n).astype(np.int64) * len(own) + order[place, np.repeat(c, n)]
+                    met, equal = np.unique(met, return_counts=True)
+                    met, equal = met[equal >= least], equal[equal >= least]
+                    if len(met):
+                        yield _record(own[met % len(own)], nid[these[met // len(own)]], equal)
+
+        return sigs.select("nid", "sig").mapInArrow(run, PAIRS)
+
+    parts = -(-pivots.count() // at_once)
+    found = pivots.sparkSession.createDataFrame([], PAIRS)
+    for part in range(parts):
+        found = found.unionByName(stage(gather(pivots.where(F.pmod(F.xxhash64("nid"), F.lit(parts)) == part).collect()), "balls"))
+    return found
+
+
 def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     common = len(np.intersect1d(a, b, assume_unique=True))
     return 100 * common >= percent * (len(a) + len(b) - common)
@@ -328,12 +373,17 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, forest: _Forest, percent: int)
         forest.tried = forest.tried.unionByName(rest)
 
 
-def _cores(heads: DataFrame, stars: DataFrame, sigs: DataFrame, sets: DataFrame, forest: _Forest, percent: int) -> DataFrame:
-    """Compares the cores of pivots that lead enough nodes with their balls; nid of the documents that are done by that.
+def _balls(heads: DataFrame, stars: DataFrame, sigs: DataFrame) -> DataFrame:
+    """The balls of pivots that lead enough nodes and are close to another document of one."""
+    strong = heads.groupBy("pivot").agg(F.count(F.lit(1)).alias("leads")).where(F.col("leads") >= LEADS).select(F.col("pivot").alias("nid"))
+    close = stars.where(F.col("equal") >= CORE).select(F.col("a").alias("nid")).distinct()
+    return balls(stage(strong.join(close, "nid").join(sigs, "nid"), "pivots"), sigs)
+
+
+def _cores(ball: DataFrame, sigs: DataFrame, sets: DataFrame, forest: _Forest, percent: int) -> DataFrame:
+    """Compares the cores of pivots with their balls; nid of the documents that are done by that.
 
     A ball that is one component already needs no comparison."""
-    strong = heads.groupBy("pivot").agg(F.count(F.lit(1)).alias("leads")).where(F.col("leads") >= LEADS).select(F.col("pivot").alias("a"))
-    ball = stars.join(strong, "a").unionByName(strong.select("a", F.col("a").alias("b"), F.lit(COORDINATES).alias("equal")))
     ball = stage(forest.of(ball, "b", "comp"), "ball")
     core = ball.where(F.col("equal") >= CORE).groupBy("b").agg(F.max(F.struct("equal", (-F.col("a")).alias("col2"))).alias("m"))
     core = stage(core.select((-F.col("m.col2")).alias("a"), "b"), "core")
@@ -377,15 +427,19 @@ def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: in
         many = stage(seen.join(heads.select("key", "pivot"), "key"), "large")
         stars = many.where(F.col("nid") != F.col("pivot")).select(F.col("pivot").alias("a"), F.col("nid").alias("b")).distinct()
         stars = stars.join(sigs.select(F.col("nid").alias("a"), F.col("sig").alias("sig_a")), "a").join(sigs.select(F.col("nid").alias("b"), F.col("sig").alias("sig_b")), "b")
-        stars = stage(compare_pairs(stars, BALL), "stars")
-        pairs = stage(near.unionByName(stars.where(F.col("equal") >= EQUAL)).dropDuplicates(["a", "b"]), "pairs")
+        stars = stage(compare_pairs(stars), "stars")
+        pairs = stage(near.unionByName(stars).dropDuplicates(["a", "b"]), "pairs")
         if sets is None:
             wanted = pairs.select(F.explode(F.array("a", "b")).alias("nid")).unionByName(many.select("nid")).distinct()
             sets = stage(full_sets(docs, wanted.join(nodes, "nid").select("nid", "rep", "digest"), size).dropDuplicates(["nid"]), "sets")
         _confirmed(pairs, sets, forest, percent)
         if level == depth or heads.isEmpty():
             break
-        done = _cores(heads, stars, sigs, sets, forest, percent)
+        ball = _balls(heads, stars, sigs)
+        wanted = stage(ball.select(F.col("b").alias("nid")).distinct().join(sets.select("nid"), "nid", "left_anti"), "wanted")
+        if not wanted.isEmpty():  # the trees have not put them together with anyone
+            sets = sets.unionByName(stage(full_sets(docs, wanted.join(nodes, "nid").select("nid", "rep", "digest"), size).dropDuplicates(["nid"]), "sets"))
+        done = _cores(ball, sigs, sets, forest, percent)
         left = forest.of(many.select("key", "nid").join(done, "nid", "left_anti"), "nid", "comp")
         going = left.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("comp").alias("least"), F.max("comp").alias("most")).where(F.col("least") < F.col("most")).select("key", "n")
         left = stage(left.join(going, "key").select("key", "nid", "n"), "left")

@@ -60,6 +60,41 @@ def test_near_duplicates_against_all_pairs(make, small):
     assert sorted(map(tuple, got)) == components_by_hand(texts)
 
 
+def drifting_families(families, versions, seed):
+    """Of each family near copies of a text, `versions` that each have it and a passage that all have, and for each of those one without its start."""
+    rng, texts = random.Random(seed), []
+    passage = [f"p{i}" for i in range(110)]
+    for f in range(families):
+        word = lambda: f"f{f}w{rng.randrange(10**6)}"  # noqa: B023, E731
+        base = [word() for _ in range(300)]
+        for _ in range(3 * versions):
+            copy = list(base)
+            copy[rng.randrange(len(copy))] = word()
+            texts.append(" ".join(copy))
+        for _ in range(versions):
+            longer = base + passage + [word() for _ in range(8)]
+            texts += [" ".join(longer), " ".join(longer[98:])]
+    return texts
+
+
+def test_near_duplicates_of_drifting_versions(make):
+    texts = drifting_families(4, 8, 4)
+    got = near_dedup.near_duplicates(make(texts), small=2).select("doc_id", "n_shingles", "component_id").collect()
+    assert sorted(map(tuple, got)) == components_by_hand(texts)
+
+
+def test_balls_hold_all_that_share_enough_tokens(spark):
+    rng = np.random.default_rng(3)
+    own = rng.integers(0, 6, size=(7, 64), dtype=np.uint32)
+    sigs = np.concatenate([own, rng.integers(0, 6, size=(300, 64), dtype=np.uint32)])
+    frame = spark.createDataFrame([(i, bytes(s.tobytes())) for i, s in enumerate(sigs)], "nid bigint, sig binary")
+    want = {(a, b, n) for a in range(7) for b in range(len(sigs)) if (n := int((sigs[a] == sigs[b]).sum())) >= near_dedup.BALL}
+    assert near_dedup.BALL <= near_dedup.CORE + near_dedup.EQUAL - near_dedup.COORDINATES
+    for at_once in (2, 100):
+        assert {tuple(r) for r in near_dedup.balls(frame.where("nid < 7"), frame, at_once=at_once).collect()} == want
+
+
+
 def test_near_duplicates_of_nothing_and_of_repeated_rows(make):
     assert near_dedup.near_duplicates(make([])).count() == 0
     rows = make([(1, "a b c d e f"), (1, "a b c d e f"), (0, "a b c d e f"), (None, "a b c d e f"), (7, "q")])
