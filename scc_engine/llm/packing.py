@@ -7,6 +7,7 @@ sequences that it is used for; pieces then find their places by rank within thei
 from __future__ import annotations
 
 import bisect
+import itertools
 import os
 import zlib
 from collections.abc import Iterator
@@ -114,11 +115,66 @@ def completions(room: int, lengths: list[int], counts: dict[int, int], steps: in
     return best
 
 
-def bin_completion(histogram: dict[int, int], capacity: int = CAPACITY, steps: int = 400) -> list[tuple[list[int], int]]:
-    """[(lengths of a filling, how many sequences have it)]: packs `histogram`'s pieces, by length, into few sequences.
-
-    Each turn fills up the sequence of the largest piece that is left, then uses that filling as often as there are
-    pieces for it, so turns go with the number of lengths, not of pieces."""
+def fillings(room: int, lengths: list[int], counts: dict[int, int]) -> Iterator[list[int]]:
+    """All undominated fillings of `room`, those of least waste first. Which sums the lengths up to each one reach tells
+    where to go, so no path is a dead end. A filling is dominated if a piece that is left would still fit, or fits in place of a
+    smaller one."""
+    usable = lengths[: bisect.bisect_right(lengths, room)]
+    sums, mask = [1], (1 << (room + 1)) - 1
+    for x in usable:
+        reached, many, k = sums[-1], min(counts[x], room // x), 1
+        while many > 0:
+            reached |= (reached << (x * min(k, many))) & mask
+            many, k = many - k, 2 * k
+        sums.append(reached)
+
+    def walk(left: int, top: int, chosen: list[int]) -> Iterator[list[int]]:
+        if not left:
+            yield chosen
+            return
+        for j in range(min(top, bisect.bisect_right(usable, left)), 0, -1):
+            x = usable[j - 1]
+            for k in range(min(counts[x], left // x), 0, -1):
+                if sums[j - 1] >> (left - k * x) & 1:
+                    yield from walk(left - k * x, j - 1, chosen + [x] * k)
+            if not sums[j - 1] >> left & 1:
+                return
+
+    def dominated(chosen: list[int], waste: int) -> bool:
+        for x in {0, *chosen}:
+            for y in usable[bisect.bisect_right(usable, x) : bisect.bisect_right(usable, x + waste)]:
+                if counts[y] > chosen.count(y):
+                    return True
+        return False
+
+    for waste in range(room + 1):
+        if sums[-1] >> (room - waste) & 1:
+            for chosen in walk(room - waste, len(usable), []):
+                if not waste or not dominated(chosen, waste):
+                    yield chosen
+
+
+def best_fit(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[list[int], int]]:
+    """Best fit in falling order, as fillings and how many sequences have each; sequences that are alike are filled together."""
+    groups: list[tuple[int, list[int], int]] = []  # room, filling, sequences; by room
+    for x in sorted(histogram, reverse=True):
+        n = histogram[x]
+        while n > 0:
+            at = bisect.bisect_left(groups, x, key=lambda g: g[0])
+            if at == len(groups):
+                groups.append((capacity, [], -(-n // (capacity // x))))
+            room, filling, times = groups.pop(at)
+            k = min(room // x, n)
+            used = min(times, n // k)
+            n -= k * used
+            for group in ((room - k * x, filling + [x] * k, used), (room, filling, times - used)):
+                if group[2]:
+                    bisect.insort(groups, group, key=lambda g: g[0])
+    return [(filling, times) for _, filling, times in groups if filling]
+
+
+def one_filling_a_turn(histogram: dict[int, int], capacity: int = CAPACITY, steps: int = 400) -> list[tuple[list[int], int]]:
+    """A packing without branches between fillings: the first that completions() finds, as often as there are pieces for it."""
     counts = {k: n for k, n in histogram.items() if n > 0}
     lengths, out = sorted(counts), []
     while lengths:
@@ -137,6 +193,85 @@ def bin_completion(histogram: dict[int, int], capacity: int = CAPACITY, steps: i
     return out
 
 
+def lower_bound(histogram: dict[int, int], capacity: int = CAPACITY) -> int:
+    """Sequences that any packing needs: pieces over half go one to a sequence, and those of at least k, for any k, only into what
+    is left beside pieces of at most capacity - k."""
+    lengths = np.array(sorted(histogram), dtype=np.int64)
+    many = np.array([histogram[x] for x in lengths.tolist()], dtype=np.int64)
+    n, size = np.concatenate([[0], np.cumsum(many)]), np.concatenate([[0], np.cumsum(many * lengths)])
+    half = np.searchsorted(lengths, capacity // 2, "right")
+    k = np.concatenate([[0], lengths[:half]])
+    low, high = np.searchsorted(lengths, k), np.searchsorted(lengths, capacity - k, "right")
+    beside = (n[high] - n[half]) * capacity - (size[high] - size[half])
+    return int((n[-1] - n[half] + np.maximum(0, -(-(size[half] - size[low] - beside) // capacity))).max())
+
+
+def bin_completion(histogram: dict[int, int], capacity: int = CAPACITY, steps: int = 400, tries: int = 2_000) -> list[tuple[list[int], int]]:
+    """[(lengths of a filling, how many sequences have it)]: packs `histogram`'s pieces, by length, into few sequences.
+
+    Branch and bound: each turn fills up the sequence of the largest piece that is left, by any undominated filling, and uses it
+    as often as there are pieces for it or, in later branches, less often. The first incumbent is the better of the best-fit packing
+    and of one that takes the first good filling each turn. A branch ends
+    where its waste, or the lower bound of what is left, leaves no hope for a sequence less. The search ends at the lower bound,
+    when nothing is left to branch on, or `tries` turns after the first dead end; only then may the result not be the best."""
+    counts = {k: n for k, n in histogram.items() if n > 0}
+    total, bound = sum(k * n for k, n in counts.items()), lower_bound(counts, capacity)
+    best = min(best_fit(counts, capacity), one_filling_a_turn(counts, capacity, steps), key=lambda packing: sum(n for _, n in packing))
+    fewest = sum(n for _, n in best)
+    lengths = sorted(counts)
+
+    def options() -> Iterator[tuple[list[int], int]]:
+        first = lengths[-1]
+        now, mine = dict(counts), list(lengths)
+        now[first] -= 1
+        quick = completions(capacity - first, mine, now, steps)
+        for rest in itertools.chain([quick] if first + sum(quick) == capacity else [], fillings(capacity - first, mine, now)):
+            filling = [first, *rest]
+            times = min((now[x] + (x == first)) // filling.count(x) for x in set(filling))
+            while times:
+                yield filling, times
+                times //= 2
+
+    def take(filling: list[int], times: int) -> None:
+        for x in set(filling):
+            if x not in counts:
+                bisect.insort(lengths, x)
+            counts[x] = counts.get(x, 0) - filling.count(x) * times
+            if not counts[x]:
+                del counts[x]
+                del lengths[bisect.bisect_left(lengths, x)]
+
+    path: list[tuple[list[int], int]] = []
+    branches, used, waste, ended = [options()] if counts else [], 0, 0, False
+    while branches and fewest > bound and tries > 0:
+        step = next(branches[-1], None)
+        tries -= ended
+        if step is not None:
+            filling, times = step
+            lost = (capacity - sum(filling)) * times
+            if waste + lost > (fewest - 1) * capacity - total:
+                ended = True
+                if times == 1:  # later fillings waste as much or more
+                    branches[-1] = iter(())
+                continue
+            take(filling, times)
+            path.append(step)
+            used, waste = used + times, waste + lost
+            if counts and used + lower_bound(counts, capacity) < fewest:
+                branches.append(options())
+                continue
+            if not counts:
+                best, fewest = list(path), used
+            ended = True
+        else:
+            branches.pop()
+        if path:
+            filling, times = path.pop()
+            take(filling, -times)
+            used, waste = used - times, waste - (capacity - sum(filling)) * times
+    return best
+
+
 def slots(fillings: list[tuple[list[int], int]]) -> list[tuple[int, int, int, int, int]]:
     """(length, first rank, times, first sequence, offset) of each place in each filling: the piece with rank first + i
     of its length, i below times, goes to sequence first sequence + i at that offset."""

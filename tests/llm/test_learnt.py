@@ -222,6 +222,35 @@ def test_bin_completion_is_near_the_bound():
     assert sum(t for _, t in fillings) <= -(-sum(k * n for k, n in histogram.items()) // 4096) + 1
 
 
+@pytest.mark.parametrize("n", [1, 5])
+def test_bin_completion_without_short_pieces(n):
+    histogram = {x: n for x in [*range(1590, 1601), *range(1496, 1507)]} | {1000: 11 * n}
+    found = packing.bin_completion(histogram)
+    used = Counter()
+    for filling, times in found:
+        assert sum(filling) <= 4096
+        for x in filling:
+            used[x] += times
+    assert used == histogram and sum(t for _, t in found) == 11 * n == packing.lower_bound(histogram)
+
+
+def test_bin_completion_branches_between_fillings():
+    rng = random.Random(6)
+    for _ in range(60):
+        histogram = Counter(rng.randrange(3, 14) for _ in range(9))
+        pieces = sorted(histogram.elements(), reverse=True)
+
+        def fits(rooms, at):
+            if at == len(pieces):
+                return True
+            return any(fits(rooms[:i] + (r - pieces[at],) + rooms[i + 1 :], at + 1) for i, r in enumerate(rooms) if r >= pieces[at] and r not in rooms[:i])
+
+        fewest = next(k for k in range(1, 10) if fits((20,) * k, 0))
+        found = packing.bin_completion(histogram, 20)
+        assert sum(t for _, t in found) == fewest >= packing.lower_bound(histogram, 20)
+        assert Counter(x for f, t in found for x in f * t) == histogram and all(sum(f) <= 20 for f, _ in found)
+
+
 def test_packing_round_trip(make):
     from tokenizers import Tokenizer
 
