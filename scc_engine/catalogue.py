@@ -177,18 +177,14 @@ _add("numbering_report", lambda s, d: numbering.numbering_report(_labels(_graph(
 # --- reachability ---------------------------------------------------------------------------------------------------------
 
 
-def _sources(spark: SparkSession, every: int) -> DataFrame:
-    return spark.range(0, 2000, every).select(F.col("id").alias("v"))
-
-
-def _known(graph: Graph, sources: DataFrame) -> DataFrame:
-    return sources.join(graph.vertices.select(F.col("id").alias("v")), "v", "left_semi")
+def _sources(graph: Graph, every: int) -> DataFrame:
+    return graph.vertices.where(F.col("id") % every == 0).select(F.col("id").alias("v"))
 
 
 def _reached(name: str, every: int, back: bool = False, levels: int = 10**6, how: reach.Closure = reach.Closure()) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         graph = _graph(spark, sf_dir, name)
-        return reach.reachable((graph.transpose() if back else graph).edges, _known(graph, _sources(spark, every)), levels, how)
+        return reach.reachable((graph.transpose() if back else graph).edges, _sources(graph, every), levels, how)
 
     return run
 
@@ -406,7 +402,7 @@ _add(
 )
 _add("weak_components", lambda s, d: condense.weak_components(_graph(s, d, "flowthin")), f"{_with('flowthin')}, both_ways AS MATERIALIZED (SELECT src, dst FROM e UNION SELECT dst, src FROM e), r AS (SELECT v, v AS w FROM vs UNION SELECT r.v, b.dst FROM r JOIN both_ways b ON r.w = b.src) SELECT v, min(w) AS component FROM r GROUP BY v")
 _add("reciprocity", lambda s, d: condense.reciprocity(_graph(s, d, "copurchase")), f"{_with('copurchase')} SELECT count(*) AS edges, count(r.src) AS reciprocal FROM e LEFT JOIN (SELECT dst AS src, src AS dst FROM e) r ON e.src = r.src AND e.dst = r.dst")
-_add("induced_subgraph", lambda s, d: _graph(s, d, "copurchase").induced(s.range(0, 2000, 3)).edges, f"{_with('copurchase')} SELECT src, dst FROM e WHERE src % 3 = 0 AND dst % 3 = 0")
+_add("induced_subgraph", lambda s, d: _graph(s, d, "copurchase").induced(_graph(s, d, "copurchase").vertices.where(F.col("id") % 3 == 0).select("id")).edges, f"{_with('copurchase')} SELECT src, dst FROM e WHERE src % 3 = 0 AND dst % 3 = 0")
 
 
 def _inserted(spark: SparkSession, sf_dir: str) -> DataFrame:

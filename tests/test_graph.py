@@ -203,3 +203,15 @@ def test_import_without_the_corpus_operators(monkeypatch):
     real = importlib.util.find_spec
     monkeypatch.setattr(importlib.util, "find_spec", lambda name, *a: None if name == "scc_engine.llm" else real(name, *a))
     assert not any(n.startswith("op") for n in entry.queries()) and "scc_main_trade" in entry.queries()
+
+
+def test_sources_and_subsets_have_no_largest_id(spark, monkeypatch):
+    from scc_engine import catalogue
+
+    edges = [(3000, 3003), (3003, 3006), (3006, 3001)]
+    graph = Graph(spark.createDataFrame([(i,) for i in (3000, 3001, 3003, 3006)], "id bigint"), spark.createDataFrame(edges, "src bigint, dst bigint"))
+    monkeypatch.setattr(catalogue, "_graph", lambda *a: graph)
+    run = lambda name: sorted(map(tuple, catalogue.queries()[name](spark, "").collect()))
+    assert run("hop_distance") == [(3000, 0), (3001, 3), (3003, 1), (3006, 2)]
+    assert run("forward_closure_multi") == [(3000,), (3001,), (3003,), (3006,)]
+    assert run("induced_subgraph") == [(3000, 3003), (3003, 3006)]
