@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>"']|"[^"]*"|'[^']*')*)>""", re.S)
-NAMES = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
+NAMES = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 HIDDEN = re.compile(r"""(?:^|\s)hidden(?:\s|=|$)|aria-hidden\s*=\s*["']?true|display\s*:\s*none""", re.I)
 
 #: Elements whose content is no markup.
@@ -29,6 +29,12 @@ NOISE = {"nav", "footer", "aside", "form", "button", "select", "option", "noscri
 MARKS = "ad ads adv advert* adsense banner* promo* sponsor* sidebar* menu* nav navbar* navigation breadcrumb* footer* header masthead* cookie* consent* gdpr* notice* popup* modal* overlay* newsletter* subscri* signup* login* share* sharing* social* related* recommend* comment* disqus* respons* widget* pager* pagination* copyright* legal* toolbar* skip outbrain* taboola* alert* search* complementary contentinfo".split()
 EXACT = {m for m in MARKS if m[-1] != "*"}
 STARTS = tuple(m[:-1] for m in MARKS if m[-1] == "*")
+#: Marks with other meanings: an element that has no others is dropped only if its text is weak. Names of layout that marks begin.
+SOFT = {"header", "alert", "legal", "notice", "overlay", "related", "search", "share", "social", "widget"}
+LAYOUT = {"responsive"}
+HEADINGS = {"h1", "h2", "h3", "h4", "h5", "h6"}
+#: Text of fewer characters, or with a larger share in links, is weak, unless a heading is there.
+STRONG, LINKED = 140, 0.33
 #: Words there that speak for main text.
 GOOD = {"article", "articlebody", "content", "main", "body", "post", "entry", "story", "text", "maincontent", "blog"}
 CONTAINERS = {"article", "main", "section", "div", "body", "td", "blockquote", "html", "figure", "li", "ul", "ol", "table", "center"}
@@ -36,12 +42,18 @@ PARAGRAPHS = {"p", "pre", "td", "blockquote", "li", "h1", "h2", "h3", "h4", "h5"
 
 
 class Node:
-    __slots__ = ("tag", "names", "hidden", "parent", "parts", "score")
+    __slots__ = ("tag", "names", "ids", "hidden", "parent", "parts", "score", "said", "linked", "headed", "unmarked")
 
     def __init__(self, tag: str, attributes: str = "", parent: Node | None = None):
         self.tag, self.parent, self.parts, self.score = tag, parent, [], 0.0
-        found = " ".join(filter(None, (x for m in NAMES.findall(attributes) for x in m))) if "=" in attributes else ""
-        self.names = [w.lower() for w in re.findall(r"[A-Za-z][a-z0-9]*|[A-Z]+", found)] if found else []
+        self.said, self.linked, self.headed, self.unmarked = 0, 0, False, False
+        self.names, self.ids = [], []
+        if "=" in attributes:
+            for kind, *found in NAMES.findall(attributes):
+                words = [w.lower() for w in re.findall(r"[A-Za-z][a-z0-9]*|[A-Z]+", "".join(found))]
+                self.names += words
+                if kind.lower() == "id":
+                    self.ids += words
         self.hidden = bool(attributes and HIDDEN.search(attributes))
 
     def noisy(self) -> bool:
@@ -50,16 +62,46 @@ class Node:
         if self.tag in ("body", "html", "article", "main"):
             return False
         if self.tag == "header":
-            up = self.parent
-            while up is not None and up.tag not in ("article", "main"):
-                up = up.parent
-            return up is None
-        return any(w in EXACT or w.startswith(STARTS) for w in self.names)
+            return not self.within()
+        if self.unmarked or not (marks := [w for w in self.names if w not in LAYOUT and (w in EXACT or w.startswith(STARTS))]):
+            return False
+        if self.tag in HEADINGS and self.within():
+            return False
+        if self.tag == "section" and self.ids and self.within():  # anchors are made of titles
+            marks = [w for w in marks if w not in self.ids]
+        if not all(w in SOFT or w.startswith("widget") for w in marks):
+            return True
+        return bool(marks) and (self.linked > LINKED * self.said or not (self.said >= STRONG or self.headed))
+
+    def within(self) -> bool:
+        """Whether an article or the main element is around it."""
+        up = self.parent
+        while up is not None and up.tag not in ("article", "main"):
+            up = up.parent
+        return up is not None
+
+
+def weigh(nodes: list[Node]) -> None:
+    """Characters and linked ones below each node, and whether a heading is there; parents come before children."""
+    for node in reversed(nodes):
+        if node.hidden or node.tag in NOISE:
+            node.said = node.linked = 0
+            node.headed = False
+            continue
+        node.said += sum(len(p.strip()) for p in node.parts if isinstance(p, str))
+        if node.tag == "a":
+            node.linked = node.said
+        node.headed |= node.tag in HEADINGS
+        if node.parent is not None:
+            node.parent.said += node.said
+            node.parent.linked += node.linked
+            node.parent.headed |= node.headed
 
 
-def parse(page: str) -> Node:
-    """The tree of a page, ends of elements being implied where they are left out."""
+def parse(page: str, marked: bool = True) -> Node:
+    """The tree of a page, ends of elements being implied where they are left out; if not marked, marks count for nothing."""
     root = now = Node("html")
+    nodes = [root]
     at = 0
 
     def close(tags: set[str], walls: set[str]) -> None:
@@ -100,6 +142,8 @@ def parse(page: str) -> Node:
             now.parts.append("\n")
             continue
         node = Node(tag, m[3], now)
+        node.unmarked = not marked
+        nodes.append(node)
         now.parts.append(node)
         if tag in RAW:
             end = re.compile(rf"</{tag}\s*>", re.I).search(page, at)
@@ -108,6 +152,7 @@ def parse(page: str) -> Node:
             now = node
     if at < len(page):
         now.parts.append(page[at:])
+    weigh(nodes)
     return root
 
 
@@ -153,10 +198,12 @@ def blocks(nodes: list[Node]) -> Iterator[tuple[Node, str, int]]:
 
 
 def main_text(page: str | None) -> str:
-    """The text of the page's main container, a line for each block; empty if there is none."""
-    if not page:
-        return ""
-    root = parse(page)
+    """The text of the page's main container, a line for each block; empty if there is none. A page whose text is all
+    marked as something else is read again without the marks."""
+    return (_main_text(parse(page)) or _main_text(parse(page, marked=False))) if page else ""
+
+
+def _main_text(root: Node) -> str:
     text: dict[int, list[float]] = {}
     scored: list[Node] = []
     for owner, said, linked in blocks([root]):

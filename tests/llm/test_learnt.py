@@ -165,6 +165,30 @@ def test_main_text(page, text):
     assert html_extract.main_text(page) == text
 
 
+LONG = "A sentence of the article, with commas, that says what there is to say of it, at some length. " * 3
+
+
+@pytest.mark.parametrize(
+    "inner",
+    [
+        "<div class='table-responsive'><p>{}</p></div>",
+        "<div class='elementor-widget-text-editor'><p>{}</p></div>",
+        "<div class='entry-header'><h1>{}</h1></div>",
+        "<h2 class='section-header'>{}</h2>",
+        "<section id='search-algorithms'><p>{}</p></section>",
+        "<h2 id='related-work'>{}</h2>",
+        "<h2 id='social-impact'>{}</h2>",
+    ],
+)
+def test_main_text_keeps_text_with_a_marked_name(inner):
+    own = "Legal background" if "<h" in inner else LONG.strip()
+    assert html_extract.main_text(f"<article>{inner.format(own)}<p>{LONG}</p></article>").split("\n") == [own, LONG.strip()]
+
+
+def test_main_text_of_a_page_that_is_all_marked():
+    assert html_extract.main_text("<div class='sidebar'><p>one, two, three</p></div>") == "one, two, three"
+
+
 def test_extract_rows(spark):
     pages = spark.createDataFrame([(1, "u", PAGE, "x"), (1, "u", PAGE, "x"), (2, None, None, "x")], "page_id bigint, url string, html string, text string")
     assert sorted((r.page_id, len(r.text) > 0) for r in html_extract.extract(pages).collect()) == [(1, True), (1, True), (2, False)]
