@@ -60,4 +60,20 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = scratch_path(spark, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    staged = spark.read.schema(df.schema).parquet(path)
+    staged.__dict__["scratch"] = [path]
+    return staged
+
+
+def made_of(df: DataFrame, *staged: DataFrame) -> DataFrame:
+    """df, whose discard() deletes the tables of all staged ones, from which it is made."""
+    df.__dict__["scratch"] = [path for x in staged for path in x.__dict__.get("scratch", [])]
+    return df
+
+
+def discard(*staged: DataFrame | None) -> None:
+    """Deletes the tables that stage() wrote for these; nothing that is still to be computed may read them. Other frames are left alone."""
+    for df in staged:
+        for path in [] if df is None else df.__dict__.pop("scratch", []):
+            where = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(where, True)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from scc_engine.llm.common import stage
+from scc_engine.llm.common import discard, made_of, stage
 
 
 def _sum(edges: DataFrame) -> tuple:
@@ -31,6 +31,7 @@ def components(links: DataFrame) -> DataFrame:
         large = large.where(F.col("a") != F.col("b")).distinct()
         least = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        edges = stage(small.where(F.col("a") != F.col("b")).unionByName(least.select("a", F.col("m").alias("b"))).distinct(), "stars")
+        old, edges = edges, stage(small.where(F.col("a") != F.col("b")).unionByName(least.select("a", F.col("m").alias("b"))).distinct(), "stars")
+        discard(old)
     roots = edges.select(F.col("b").alias("node")).distinct().select("node", F.col("node").alias("root"))
-    return edges.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(roots)
+    return made_of(edges.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(roots), edges)

@@ -1,17 +1,17 @@
 """Near duplicates by a chosen-path set similarity join.
 
 Each document has minwise tokens, one for each of COORDINATES hash functions. The trees' roots hold all documents; a
-node picks coordinates, and its documents go down one branch for each, to the child that their token there names. Small
+node picks coordinates, and its documents go down one branch for each choice, to the child that their tokens there name. Small
 nodes are compared exhaustively. A large node compares all its documents with one of them, its pivot, and goes on down,
 unless all are linked by then. Independent trees make it all but certain that a pair of the wanted similarity meets.
 
-Documents close to each other would go down together for ever. Those close to a pivot, its core, are instead compared
-with all documents as far from the pivot as a partner can be, its ball, and are done. Unequal tokens are a metric: who has
-EQUAL tokens with a document of the core has BALL with the pivot. The ball is gathered from all documents, wherever the trees
-have put them, so it is complete. Cores go in blocks, past which the ball streams.
+Documents close to each other would go down together for ever. Where those close to the pivot are a fair share of its nodes,
+the pivot's group (all documents of the nodes that it leads) is therefore compared exhaustively as well, and goes no further. Of a
+pair in two components one is outside the pivot's own, so only those are held, in blocks, and the group passes by; each block's sets
+are counted against a passing one all at once.
 
-All comparisons are of tokens first; a pair that might do is confirmed on its full sets. Documents with the same set are
-one node of the join, so copies cost nothing there, and pairs that are linked by others already are passed over."""
+Comparisons are of tokens first, in groups of full sets; a pair that might do is confirmed on its full sets. Documents
+with the same set are one node of the join, so copies cost nothing there. Tables that no later step reads are deleted."""
 
 from __future__ import annotations
 
@@ -24,29 +24,25 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from scc_engine.llm.common import stage
+from scc_engine.llm.common import discard, made_of, stage
 from scc_engine.llm.linking import components
 
 COORDINATES = 64
-#: Trees, and the branches of a root, of one coordinate each.
-TREES, ROOT_BRANCHES = 8, 2
+#: Children of the roots of all trees, and the coordinates that name each; a pair at 0.75 misses all of them once in 10^7.
+ROOTS, ROOT_PICKS = 20, 2
 #: The branches of other nodes, and the coordinates that each picks: a pair at 0.75 has 2.5 children, one at 0.3 that shares a
 #: passage 0.2, so that large nodes fall apart in a few levels.
 BRANCHES, PICKS = 6, 3
 #: A node with no more documents is compared exhaustively.
 SMALL = 24
-#: How deep a path goes before what is left of a node is compared exhaustively whatever its size.
-DEPTH = 5
-#: A pair with fewer equal tokens than this is given up; of pairs at 0.75, one in 10^5 has fewer.
-EQUAL = 33
-#: Equal tokens with the pivot that put a document into its core, and the nodes that a pivot must lead in to have one.
-CORE, LEADS = 44, 10
-#: Equal tokens with the pivot that whoever has EQUAL tokens with a document of its core must have.
-BALL = CORE + EQUAL - COORDINATES
-#: Pivots whose balls are gathered in one pass over all documents.
-PIVOTS = 20_000
-#: Documents of a core that a task holds.
-CORE_BLOCK = 256
+#: How deep a path goes before what is left of a node is compared exhaustively whatever its size, in blocks.
+DEPTH = 4
+#: A pair with fewer equal tokens than this is given up; of pairs at 0.75, one in 10^7 has fewer.
+EQUAL = 28
+#: Equal tokens with the pivot that make a document close to it, and the share of close ones, one in so many, that makes a group dense.
+CLOSE, DENSE = 44, 16
+#: Documents that a task holds, and those that pass by them, in a comparison by blocks.
+HELD, PASSING = 256, 8192
 
 _mult = np.random.default_rng(7).integers(1, 2**63, size=COORDINATES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _words: dict[bytes, int] = {}
@@ -125,11 +121,14 @@ def roots(nodes: DataFrame) -> DataFrame:
     """key and nid of the children of all trees' roots; the roots' coordinates are all different."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        order = np.random.default_rng(11).permutation(COORDINATES)[: TREES * ROOT_BRANCHES]
+        order = np.random.default_rng(11).permutation(COORDINATES)[: ROOTS * ROOT_PICKS]
         for batch in batches:
             if batch.num_rows:
-                keys = _mix(_matrix(batch.column(1))[:, order].astype(np.uint64) + (np.arange(len(order), dtype=np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15))
-                nid = np.repeat(batch.column(0).to_numpy(), len(order))
+                picked = _matrix(batch.column(1))[:, order].astype(np.uint64).reshape(-1, ROOTS, ROOT_PICKS)
+                keys = np.broadcast_to((np.arange(ROOTS, dtype=np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15), picked.shape[:2])
+                for p in range(ROOT_PICKS):
+                    keys = _mix(keys + picked[:, :, p])
+                nid = np.repeat(batch.column(0).to_numpy(), ROOTS)
                 yield pa.RecordBatch.from_arrays([pa.array(keys.ravel().view(np.int64)), pa.array(nid)], ["key", "nid"])
 
     return nodes.select("nid", "sig").mapInArrow(run, "key bigint, nid bigint")
@@ -209,46 +208,6 @@ def compare_pairs(pairs: DataFrame, least: int = EQUAL) -> DataFrame:
     return pairs.select("a", "b", "sig_a", "sig_b").mapInArrow(run, PAIRS)
 
 
-def balls(pivots: DataFrame, sigs: DataFrame, least: int = BALL, at_once: int = PIVOTS) -> DataFrame:
-    """a, b, equal: of each pivot a (nid, sig), all documents b of nid and sig with at least so many equal tokens, itself included.
-
-    A pass over the documents looks each token up among those of `at_once` pivots; equal ones are counted in the task."""
-
-    def gather(chunk: list) -> DataFrame:
-        own = np.array([r["nid"] for r in chunk], dtype=np.int64)
-        theirs = np.frombuffer(b"".join(r["sig"] for r in chunk), dtype=np.uint32).reshape(-1, COORDINATES)
-        order = np.argsort(theirs, axis=0, kind="stable").astype(np.int32)
-        ranked = np.ascontiguousarray(np.take_along_axis(theirs, order, axis=0).T)
-
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                if not batch.num_rows:
-                    continue
-                nid, sig = batch.column(0).to_numpy(), _matrix(batch.column(1))
-                first = np.stack([np.searchsorted(ranked[c], sig[:, c]) for c in range(COORDINATES)])
-                many = np.stack([np.searchsorted(ranked[c], sig[:, c], "right") for c in range(COORDINATES)]) - first
-                rows = np.flatnonzero((many > 0).sum(axis=0) >= least)
-                turn = np.cumsum(many[:, rows].sum(axis=0)) // 2_000_000  # so many matches at once
-                for t in np.unique(turn):
-                    these = rows[turn == t]
-                    c, d = np.nonzero(many[:, these])
-                    n, at = many[c, these[d]], first[c, these[d]]
-                    place = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(at, n)
-                    met = np.repeat(d, n).astype(np.int64) * len(own) + order[place, np.repeat(c, n)]
-                    met, equal = np.unique(met, return_counts=True)
-                    met, equal = met[equal >= least], equal[equal >= least]
-                    if len(met):
-                        yield _record(own[met % len(own)], nid[these[met // len(own)]], equal)
-
-        return sigs.select("nid", "sig").mapInArrow(run, PAIRS)
-
-    parts = -(-pivots.count() // at_once)
-    found = pivots.sparkSession.createDataFrame([], PAIRS)
-    for part in range(parts):
-        found = found.unionByName(stage(gather(pivots.where(F.pmod(F.xxhash64("nid"), F.lit(parts)) == part).collect()), "balls"))
-    return found
-
-
 def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     common = len(np.intersect1d(a, b, assume_unique=True))
     return 100 * common >= percent * (len(a) + len(b) - common)
@@ -266,12 +225,39 @@ def confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint")
 
 
-def compare_cores(rows: DataFrame, percent: int) -> DataFrame:
-    """Links (a, b) between core documents and those of their ball, from group, core, nid, comp, sig and set; only as many as join
-    components. Of a group a task holds the core documents, and the others pass by."""
+class _Held:
+    """The documents that a task holds, with an index from the elements of their sets to them."""
+
+    def __init__(self):
+        self.nid, self.comp, self.sets, self.index = [], [], [], None
+
+    def add(self, part: pa.RecordBatch) -> None:
+        self.nid += part["nid"].to_pylist()
+        self.comp += part["comp"].to_pylist()
+        self.sets += [np.frombuffer(x, dtype=np.uint64) for x in part["set"].to_pylist()]
+
+    def common(self, other: np.ndarray) -> np.ndarray:
+        """How many elements each held set has in common with the other."""
+        if self.index is None:
+            every, owner = np.concatenate(self.sets), np.repeat(np.arange(len(self.sets)), [len(x) for x in self.sets])
+            order = np.argsort(every, kind="stable")
+            known, first = np.unique(every[order], return_index=True)
+            self.index = known, np.append(first, len(every)), owner[order]
+            self.sizes = np.array([len(x) for x in self.sets])
+        known, first, owner = self.index
+        at = np.minimum(np.searchsorted(known, other), len(known) - 1)
+        at = at[known[at] == other]
+        n = first[at + 1] - first[at]
+        place = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(first[at], n)
+        return np.bincount(owner[place], minlength=len(self.sets))
+
+
+def compare_blocks(rows: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) of each cell between its held (side 0) and its passing (side 1) documents, from cell, side, nid, comp and set;
+    only as many as join components."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        group, held, root = None, None, {}
+        cell, held, root = None, _Held(), {}
 
         def find(x: int) -> int:
             while x in root:
@@ -279,39 +265,52 @@ def compare_cores(rows: DataFrame, percent: int) -> DataFrame:
             return x
 
         def against(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-            nid, sig = part["nid"].to_numpy(), _matrix(part["sig"])
-            comp, sets = part["comp"].to_pylist(), part["set"].to_pylist()
-            own, own_sig, own_comp, own_sets = held
             links = []
-            for at in range(0, len(nid), 128):
-                equal = (own_sig[:, None, :] == sig[None, at : at + 128, :]).sum(axis=2)
-                i, j = np.nonzero(equal >= EQUAL)
-                for x in np.argsort(-equal[i, j], kind="stable"):
-                    a, b = i[x], j[x] + at
-                    ra, rb = find(own_comp[a]), find(comp[b])
-                    if ra != rb and similar(np.frombuffer(own_sets[a], dtype=np.uint64), np.frombuffer(sets[b], dtype=np.uint64), percent):
-                        root[max(ra, rb)] = min(ra, rb)
-                        links.append((own[a], nid[b]))
+            for nid, comp, packed in zip(part["nid"].to_pylist(), part["comp"].to_pylist(), part["set"].to_pylist(), strict=True):
+                mine = find(comp)
+                if all(find(c) == mine for c in held.comp):
+                    continue
+                other = np.frombuffer(packed, dtype=np.uint64)
+                common = held.common(other)
+                for i in np.flatnonzero(100 * common >= percent * (held.sizes + len(other) - common)):
+                    theirs, mine = find(held.comp[i]), find(comp)
+                    if theirs != mine:
+                        root[max(theirs, mine)] = min(theirs, mine)
+                        links.append((held.nid[i], nid))
             if links:
                 yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in links], pa.int64()) for k in (0, 1)], ["a", "b"])
 
         for batch in batches:
             if not batch.num_rows:
                 continue
-            key = batch["group"].to_numpy() * 2 + batch["core"].to_numpy()
-            edges = np.flatnonzero(np.diff(key)) + 1
-            for a, b in zip([0, *edges.tolist()], [*edges.tolist(), len(key)], strict=True):
+            cells, sides = batch["cell"].to_numpy(), batch["side"].to_numpy()
+            edges = (np.flatnonzero((np.diff(cells) != 0) | (np.diff(sides) != 0)) + 1).tolist()
+            for a, b in zip([0, *edges], [*edges, len(cells)], strict=True):
                 part = batch.slice(a, b - a)
-                if part["group"][0].as_py() != group:
-                    group, held, root = part["group"][0].as_py(), None, {}
-                if not part["core"][0].as_py():  # 0 comes first and marks the core's own documents
-                    mine = [part["nid"].to_numpy(), _matrix(part["sig"]), part["comp"].to_pylist(), part["set"].to_pylist()]
-                    held = mine if held is None else [np.concatenate([held[0], mine[0]]), np.concatenate([held[1], mine[1]]), held[2] + mine[2], held[3] + mine[3]]
-                elif held is not None:
+                if cells[a] != cell:
+                    cell, held, root = cells[a], _Held(), {}
+                if sides[a] == 0:
+                    held.add(part)
+                elif held.nid:
                     yield from against(part)
 
-    columns = rows.select("group", "core", "nid", "comp", "sig", "set")
-    return columns.repartition("group").sortWithinPartitions("group", "core").mapInArrow(run, "a bigint, b bigint")
+    columns = rows.select("cell", "side", "nid", "comp", "set")
+    return columns.repartition("cell").sortWithinPartitions("cell", "side").mapInArrow(run, "a bigint, b bigint")
+
+
+def cells(held: DataFrame, passing: DataFrame, block: int = HELD, chunk: int = PASSING) -> DataFrame:
+    """cell, side, nid and comp: each group's held documents (group, nid, comp), in blocks, with its passing ones, in chunks. Every
+    block meets every chunk in a cell of their own, so no task has more than a block and a chunk."""
+    shape = held.groupBy("group").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
+    shape = shape.join(passing.groupBy("group").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("int").alias("chunks")), "group")
+
+    def dealt(rows: DataFrame, side: int, own: str, other: str) -> DataFrame:
+        rows = rows.join(shape, "group").withColumn("own", F.pmod(F.xxhash64("nid"), F.col(own)).cast("int"))
+        rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col(other) - 1)))
+        place = ("own", "other") if side == 0 else ("other", "own")
+        return rows.select(F.xxhash64("group", *place).alias("cell"), F.lit(side).alias("side"), "nid", "comp")
+
+    return dealt(held, 0, "blocks", "chunks").unionByName(dealt(passing, 1, "chunks", "blocks"))
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
@@ -331,71 +330,39 @@ def full_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
     return rows.select("nid", "digest", "text").mapInArrow(run, "nid bigint, set binary")
 
 
+def repeats(rows: DataFrame) -> bool:
+    """Whether any doc_id, null included, is there twice."""
+    return not rows.groupBy("doc_id").count().where("count > 1").isEmpty()
+
+
 class _Forest:
     """Which component each linked node is in; others are their own."""
 
     def __init__(self, spark):
         self.table = spark.createDataFrame([], "node bigint, root bigint")
-        self.tried = spark.createDataFrame([], "a bigint, b bigint")  # pairs whose full sets have been compared
 
     def of(self, rows: DataFrame, node: str, name: str) -> DataFrame:
         known = self.table.select(F.col("node").alias(node), F.col("root").alias(name))
         return rows.join(known, node, "left").withColumn(name, F.coalesce(name, node))
 
     def link(self, links: DataFrame) -> None:
+        """Adds links; what was made by of() before must have been staged."""
+        if links.isEmpty():
+            return discard(links)
         joined = self.of(self.of(links, "a", "ca"), "b", "cb").select(F.col("ca").alias("a"), F.col("cb").alias("b"))
         found = components(joined)
         moved = self.table.join(found.select(F.col("node").alias("root"), F.col("root").alias("to")), "root", "left").select("node", F.coalesce("to", "root").alias("root"))
         new = found.join(self.table.select("node"), "node", "left_anti")
-        self.table = stage(moved.unionByName(new), "forest")
-
-
-def _confirmed(pairs: DataFrame, sets: DataFrame, forest: _Forest, percent: int) -> None:
-    """Confirms as many of pairs as it takes to know the components: of each node the likeliest pair, then
-    all that are still between components."""
-
-    def still_open() -> DataFrame:
-        rows = forest.of(forest.of(pairs, "a", "ca"), "b", "cb")
-        rows = rows.where(F.col("ca") != F.col("cb")).select("a", "b", "equal")
-        return stage(rows.join(forest.tried, ["a", "b"], "left_anti"), "open")
-
-    ends = still_open()
-    ends = ends.unionByName(ends.select(F.col("b").alias("a"), F.col("a").alias("b"), "equal"))
-    likely = ends.groupBy("a").agg(F.min(F.struct((-F.col("equal")).alias("e"), F.col("b"))).alias("p")).select("a", F.col("p.b").alias("b"))
-    likely = stage(likely.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "likely")
-    if likely.isEmpty():
-        return
-    forest.link(stage(confirm(likely, sets, percent), "confirmed"))
-    forest.tried = forest.tried.unionByName(likely)
-    rest = still_open().select("a", "b")
-    if not rest.isEmpty():
-        forest.link(stage(confirm(rest, sets, percent), "confirmed"))
-        forest.tried = forest.tried.unionByName(rest)
-
-
-def _balls(heads: DataFrame, stars: DataFrame, sigs: DataFrame) -> DataFrame:
-    """The balls of pivots that lead enough nodes and are close to another document of one."""
-    strong = heads.groupBy("pivot").agg(F.count(F.lit(1)).alias("leads")).where(F.col("leads") >= LEADS).select(F.col("pivot").alias("nid"))
-    close = stars.where(F.col("equal") >= CORE).select(F.col("a").alias("nid")).distinct()
-    return balls(stage(strong.join(close, "nid").join(sigs, "nid"), "pivots"), sigs)
-
-
-def _cores(ball: DataFrame, sigs: DataFrame, sets: DataFrame, forest: _Forest, percent: int) -> DataFrame:
-    """Compares the cores of pivots with their balls; nid of the documents that are done by that.
-
-    A ball that is one component already needs no comparison."""
-    ball = stage(forest.of(ball, "b", "comp"), "ball")
-    core = ball.where(F.col("equal") >= CORE).groupBy("b").agg(F.max(F.struct("equal", (-F.col("a")).alias("col2"))).alias("m"))
-    core = stage(core.select((-F.col("m.col2")).alias("a"), "b"), "core")
-    mixed = ball.groupBy("a").agg(F.min("comp").alias("least"), F.max("comp").alias("most")).where(F.col("least") < F.col("most")).select("a")
-    blocks = core.join(mixed, "a").groupBy("a").agg(F.ceil(F.count(F.lit(1)) / CORE_BLOCK).cast("int").alias("blocks"))
-    own = core.join(blocks, "a").join(ball.select("a", "b", "comp"), ["a", "b"])
-    own = own.select(F.xxhash64("a", F.pmod(F.xxhash64("b"), F.col("blocks")).cast("int")).alias("group"), F.lit(0).alias("core"), F.col("b").alias("nid"), "comp")
-    others = ball.join(blocks, "a").withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    others = others.select(F.xxhash64("a", "block").alias("group"), F.lit(1).alias("core"), F.col("b").alias("nid"), "comp")
-    rows = own.unionByName(others).join(sigs, "nid").join(sets, "nid")
-    forest.link(stage(compare_cores(rows, percent), "core-links"))
-    return core.select(F.col("b").alias("nid"))
+        before, self.table = self.table, stage(moved.unionByName(new), "forest")
+        discard(before, found, links)
+
+
+def _blocks(groups: DataFrame, forest: _Forest) -> DataFrame:
+    """The cells that compare each group (group, nid, pivot) exhaustively: of a pair in two components, one is held that is not
+    in the pivot's."""
+    rows = forest.of(forest.of(groups, "nid", "comp"), "pivot", "main")
+    rows = stage(rows.select("group", "nid", "comp", (F.col("comp") != F.col("main")).alias("out")), "members")
+    return made_of(cells(rows.where("out"), rows), rows)
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: int = SMALL, depth: int = DEPTH) -> DataFrame:
@@ -408,51 +375,77 @@ def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: in
     """
     docs = docs.select("doc_id", "text")
     sketch = stage(sketches(docs, size), "sketches")
+    again = repeats(sketch)
     nodes = sketch.where(F.col("n_shingles") > 0).groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min("sig").alias("sig"))
     nodes = stage(nodes.withColumn("nid", F.monotonically_increasing_id()), "nodes")
     sigs = nodes.select("nid", "sig")
     forest, sets = _Forest(docs.sparkSession), None
+
+    def with_sets(wanted: DataFrame) -> DataFrame:
+        """nid and set: what is there, and the wanted (nid) that aren't yet."""
+        if sets is not None:
+            wanted = stage(wanted.join(sets.select("nid"), "nid", "left_anti"), "wanted")
+            if wanted.isEmpty():
+                return sets
+        found = full_sets(docs, wanted.join(nodes, "nid").select("nid", "rep", "digest"), size)
+        found = stage(found.dropDuplicates(["nid"]) if again else found, "sets")
+        return found if sets is None else made_of(sets.unionByName(found), sets, found)
+
     rows = roots(nodes)
     for level in range(1, depth + 1):
         rows = stage(rows, "paths")
+        if level > 1:
+            discard(left)
         seen = forest.of(rows, "nid", "comp") if level > 1 else rows.withColumn("comp", F.col("nid"))
-        met = seen.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("nid").alias("pivot"), F.sum(F.xxhash64("nid").cast("decimal(20,0)")).alias("sum"), F.min("comp").alias("least"), F.max("comp").alias("most"))
-        met = stage(met.where((F.col("n") > 1) & (F.col("least") < F.col("most"))).select("key", "n", "pivot", "sum"), "met")
-        if met.isEmpty():
+        # another order of the documents each time, so that one without close ones doesn't lead for ever
+        first = F.min("nid") if level == 1 else F.min_by("nid", F.xxhash64("nid", F.lit(level)))
+        met = seen.groupBy("key").agg(F.count(F.lit(1)).alias("n"), first.alias("pivot"), F.bit_xor(F.xxhash64("nid")).alias("sum"), F.min("comp").alias("least"), F.max("comp").alias("most"))
+        met = met.where((F.col("n") > 1) & (F.col("least") < F.col("most"))).select("key", "n", "pivot", "sum")
+        seen = stage(seen.join(met, "key"), "met")
+        discard(rows)
+        if seen.isEmpty():
             break
-        is_small = F.lit(True) if level == depth else F.col("n") <= small
-        few = met.where(is_small).dropDuplicates(["n", "pivot", "sum"]).select("key")  # the same documents may meet in many trees
-        near = compare_nodes(seen.join(few, "key").join(sigs, "nid"))
-        heads = met.where(~is_small)
-        many = stage(seen.join(heads.select("key", "pivot"), "key"), "large")
+        few = seen.where(F.col("n") <= small)
+        once = few.groupBy("n", "pivot", "sum").agg(F.min("key").alias("key")).select("key")  # the same documents may meet in many trees
+        near = compare_nodes(few.join(once, "key").join(sigs, "nid"))
+        last = level == depth
+        many = seen.where(F.col("n") > small).select(F.col("key").alias("group") if last else F.col("pivot").alias("group"), "pivot", "nid").distinct()
+        many = stage(many, "large")
         stars = many.where(F.col("nid") != F.col("pivot")).select(F.col("pivot").alias("a"), F.col("nid").alias("b")).distinct()
         stars = stars.join(sigs.select(F.col("nid").alias("a"), F.col("sig").alias("sig_a")), "a").join(sigs.select(F.col("nid").alias("b"), F.col("sig").alias("sig_b")), "b")
         stars = stage(compare_pairs(stars), "stars")
-        pairs = stage(near.unionByName(stars).dropDuplicates(["a", "b"]), "pairs")
-        if sets is None:
-            wanted = pairs.select(F.explode(F.array("a", "b")).alias("nid")).unionByName(many.select("nid")).distinct()
-            sets = stage(full_sets(docs, wanted.join(nodes, "nid").select("nid", "rep", "digest"), size).dropDuplicates(["nid"]), "sets")
-        _confirmed(pairs, sets, forest, percent)
-        if level == depth or heads.isEmpty():
+        pairs = stage(near.unionByName(stars).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "pairs")
+        sets = with_sets(pairs.select(F.explode(F.array("a", "b")).alias("nid")).unionByName(many.select("nid")).distinct())
+        forest.link(stage(confirm(pairs, sets, percent), "confirmed"))
+        dense = many.select("group").distinct()
+        if not last:
+            close = stars.where(F.col("equal") >= CLOSE).groupBy("a").agg(F.count(F.lit(1)).alias("close"))
+            dense = many.groupBy("group").agg(F.count(F.lit(1)).alias("n")).join(close, F.col("group") == F.col("a"))
+            dense = stage(dense.where((F.col("close") >= small) & (F.col("close") * DENSE >= F.col("n"))).select("group"), "dense")
+        if not dense.isEmpty():
+            compared = _blocks(many.join(dense, "group"), forest)
+            forest.link(stage(compare_blocks(compared.join(sets, "nid"), percent), "group-links"))
+            discard(compared)
+        discard(pairs, many, stars)
+        if last:
             break
-        ball = _balls(heads, stars, sigs)
-        wanted = stage(ball.select(F.col("b").alias("nid")).distinct().join(sets.select("nid"), "nid", "left_anti"), "wanted")
-        if not wanted.isEmpty():  # the trees have not put them together with anyone
-            sets = sets.unionByName(stage(full_sets(docs, wanted.join(nodes, "nid").select("nid", "rep", "digest"), size).dropDuplicates(["nid"]), "sets"))
-        done = _cores(ball, sigs, sets, forest, percent)
-        left = forest.of(many.select("key", "nid").join(done, "nid", "left_anti"), "nid", "comp")
-        going = left.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("comp").alias("least"), F.max("comp").alias("most")).where(F.col("least") < F.col("most")).select("key", "n")
-        left = stage(left.join(going, "key").select("key", "nid", "n"), "left")
-        rows = descend(left.where(F.col("n") > small).join(sigs, "nid")).unionByName(left.where(F.col("n") <= small).select("key", "nid"))
+        left = seen.where(F.col("n") > small).select("key", "nid", "pivot").join(dense, F.col("pivot") == F.col("group"), "left_anti")
+        left = stage(forest.of(left, "nid", "comp"), "left")
+        going = left.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("comp").alias("least"), F.max("comp").alias("most")).where(F.col("least") < F.col("most")).select("key")
+        discard(seen, dense)
+        rows = descend(left.join(going, "key").join(sigs, "nid"))
     named = forest.of(nodes.select("digest", "nid", "rep"), "nid", "root")
     least = named.groupBy("root").agg(F.min("rep").alias("component_id"))
     names = stage(named.join(least, "root").select("digest", "component_id"), "names")
+    discard(sets, nodes, forest.table)
     empty = sketch.where(F.col("n_shingles") == 0).select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
     return sketch.where(F.col("n_shingles") > 0).join(names, "digest").select("doc_id", "n_shingles", "component_id").unionByName(empty)
 
 
 def keep_one(docs: DataFrame, **how) -> DataFrame:
     """docs, one document of each component: the one with the smallest doc_id. A row that is there twice stays once."""
-    named = near_duplicates(docs, **how).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__doc")).distinct()
-    kept = docs.join(named, F.col("doc_id").eqNullSafe(F.col("__doc"))).drop("__doc")
-    return kept.withColumn("__text", F.xxhash64("text")).dropDuplicates(["doc_id", "__text"]).drop("__text")
+    named = near_duplicates(docs, **how)
+    again = repeats(named)
+    named = named.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__doc"))
+    kept = docs.join(named.distinct() if again else named, F.col("doc_id").eqNullSafe(F.col("__doc"))).drop("__doc")
+    return kept.withColumn("__text", F.xxhash64("text")).dropDuplicates(["doc_id", "__text"]).drop("__text") if again else kept

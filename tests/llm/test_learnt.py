@@ -83,16 +83,28 @@ def test_near_duplicates_of_drifting_versions(make):
     assert sorted(map(tuple, got)) == components_by_hand(texts)
 
 
-def test_balls_hold_all_that_share_enough_tokens(spark):
-    rng = np.random.default_rng(3)
-    own = rng.integers(0, 6, size=(7, 64), dtype=np.uint32)
-    sigs = np.concatenate([own, rng.integers(0, 6, size=(300, 64), dtype=np.uint32)])
-    frame = spark.createDataFrame([(i, bytes(s.tobytes())) for i, s in enumerate(sigs)], "nid bigint, sig binary")
-    want = {(a, b, n) for a in range(7) for b in range(len(sigs)) if (n := int((sigs[a] == sigs[b]).sum())) >= near_dedup.BALL}
-    assert near_dedup.BALL <= near_dedup.CORE + near_dedup.EQUAL - near_dedup.COORDINATES
-    for at_once in (2, 100):
-        assert {tuple(r) for r in near_dedup.balls(frame.where("nid < 7"), frame, at_once=at_once).collect()} == want
-
+@pytest.mark.parametrize(("block", "chunk"), [(3, 4), (256, 8192)])
+def test_cells_join_what_all_pairs_join(spark, block, chunk):
+    rng = random.Random(9)
+    base = list(range(40))
+    sets = [sorted({*rng.sample(base, rng.randrange(20, 41)), *rng.sample(range(100, 130), rng.randrange(9))}) for _ in range(60)]
+    held, passing = [i for i in range(60) if i % 3], [i for i in range(60) if i % 2]
+    rows = lambda ids, g: [(g, i, i) for i in ids]
+    frame = lambda ids: spark.createDataFrame(rows(ids, 1) + rows(ids[:5], 2), "group bigint, nid bigint, comp bigint")
+    full = spark.createDataFrame([(i, np.array(s, dtype=np.uint64).tobytes()) for i, s in enumerate(sets)], "nid bigint, set binary")
+    got = near_dedup.compare_blocks(near_dedup.cells(frame(held), frame(passing), block, chunk).join(full, "nid"), 75).collect()
+    links = {(i, j) for i in held for j in passing if i != j and 100 * len({*sets[i]} & {*sets[j]}) >= 75 * len({*sets[i]} | {*sets[j]})}
+    assert {(r.a, r.b) for r in got} <= links and links
+
+    def joined(pairs):
+        root = list(range(60))
+        find = lambda x: x if root[x] == x else find(root[x])
+        for x, y in pairs:
+            a, b = find(x), find(y)
+            root[max(a, b)] = min(a, b)
+        return [find(x) for x in range(60)]
+
+    assert joined((r.a, r.b) for r in got) == joined(links)
 
 
 def test_near_duplicates_of_nothing_and_of_repeated_rows(make):
