@@ -10,6 +10,7 @@ import bisect
 import itertools
 import os
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,37 +25,87 @@ END = 1
 #: Words whose ids a worker keeps.
 CACHED_WORDS = 400_000
 
-_encoders: dict[str, tuple] = {}
+#: Characters that are encoded at once.
+TEXT_CHARS = 2_000_000
 
+_encoders: dict[str, _Encoder] = {}
 
-def _encoder(path: str):
-    """text -> ids by the tokenizer, of which each worker has one, with the ids of words that it has seen.
+
+class _Encoder:
+    """Texts to ids by the tokenizer, of which each worker has one, with the ids of words that it has seen.
 
     Words are what str.split() gives. The tokenizer neither joins nor changes anything across white space, so the ids of a
     text are those of its words in turn; texts with the four control characters that str.split() alone takes for
-    white space are encoded whole."""
-    if path not in _encoders:
+    white space are encoded whole. New words are encoded together: the tokenizer ends each run of letters, and each run of marks,
+    with an id of its own kind, by which the ids of words that are letters, or letters and a mark, are told apart."""
+
+    def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        _encoders[path] = (Tokenizer.from_file(path), {})
-    tokenizer, known = _encoders[path]
-    odd = ("\x1c", "\x1d", "\x1e", "\x1f")
+        self.tokenizer, self.known = Tokenizer.from_file(path), {}
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=False)
+        self.ends = np.zeros(max(vocabulary.values()) + 1, dtype=bool)
+        self.ends[[i for w, i in vocabulary.items() if w.endswith("</w>")]] = True
+
+    def one_by_one(self, words: list[str]) -> dict[str, bytes]:
+        return {w: array("I", e.ids).tobytes() for w, e in zip(words, self.tokenizer.encode_batch_fast(words, add_special_tokens=False), strict=True)}
+
+    def encode_words(self, words: list[str]) -> dict[str, bytes]:
+        plain, runs, rest = [], [], []
+        for w in words:
+            low = w.lower()
+            if low.isalpha():
+                plain.append(w)
+                runs.append(1)
+            elif low[-1] in ".,;:!?" and low[:-1].isalpha():
+                plain.append(w)
+                runs.append(2)
+            else:
+                rest.append(w)
+        out = self.one_by_one(rest)
+        if plain:
+            ids = np.array(self.tokenizer.encode(" ".join(plain), add_special_tokens=False).ids, dtype="<u4")
+            ends = (np.flatnonzero(self.ends[ids[ids < len(self.ends)]]) + 1) * 4
+            if ids.max(initial=0) >= len(self.ends) or len(ends) != sum(runs):  # a tokenizer of another kind
+                return out | self.one_by_one(plain)
+            to, raw = ends[np.cumsum(runs) - 1].tolist(), ids.tobytes()
+            out |= {w: raw[a:b] for w, a, b in zip(plain, [0, *to], to, strict=False)}
+        return out
+
+    def __call__(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text, as little-endian 32-bit numbers."""
+        known, odd = self.known, ("\x1c", "\x1d", "\x1e", "\x1f")
+        whole = {i: array("I", self.tokenizer.encode(t, add_special_tokens=False).ids).tobytes() for i, t in enumerate(texts) if any(c in t for c in odd)}
+        words = [[] if i in whole else t.split() for i, t in enumerate(texts)]
+        parts = [list(map(known.get, x)) for x in words]
+        gaps = [i for i, p in enumerate(parts) if None in p]
+        new = {w for i in gaps for w, p in zip(words[i], parts[i], strict=True) if p is None}
+        got = self.encode_words(list(new))
+        for i in gaps:
+            parts[i] = [got[w] if p is None else p for w, p in zip(words[i], parts[i], strict=True)]
+        if len(known) < CACHED_WORDS:
+            known.update((w, b) for w, b in got.items() if len(w) < 64)
+        return [whole[i] if i in whole else b"".join(p) for i, p in enumerate(parts)]
+
+
+def _encoder(path: str) -> _Encoder:
+    if path not in _encoders:
+        _encoders[path] = _Encoder(path)
+    return _encoders[path]
 
-    def encode(text: str) -> np.ndarray:
-        if any(c in text for c in odd):
-            return np.asarray(tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4")
-        words = text.split()
-        parts = list(map(known.get, words))
-        if None in parts:
-            new = list({w for w, p in zip(words, parts, strict=True) if p is None})
-            got = {w: np.asarray(e.ids, dtype="<u4").tobytes() for w, e in zip(new, tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True)}
-            if len(known) < CACHED_WORDS:
-                known.update((w, b) for w, b in got.items() if len(w) < 64)
-            parts = [got[w] if p is None else p for w, p in zip(words, parts, strict=True)]
-        return np.frombuffer(b"".join(parts), dtype="<u4")
 
-    return encode
+def _portions(texts: list[str]) -> Iterator[list[str]]:
+    """The texts in turn, so many at once as have TEXT_CHARS, one at least."""
+    some, chars = [], 0
+    for text in texts:
+        if some and chars + len(text) > TEXT_CHARS:
+            yield some
+            some, chars = [], 0
+        some.append(text)
+        chars += len(text)
+    if some:
+        yield some
 
 
 PIECES = "doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint"
@@ -67,16 +118,18 @@ def tokenise(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end: int
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = _encoder(tokenizer)
-        last = np.array([end], dtype="<u4")
+        last = np.array([end], dtype="<u4").tobytes()
         for batch in batches:
             rows, ids = [], []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                whole = np.concatenate([encode(text or ""), last])
-                for n, at in enumerate(range(0, len(whole), capacity)):
-                    part = whole[at : at + capacity]
-                    rows.append((doc_id, n, at, len(part), zlib.crc32(part.tobytes())))
+            texts = [x or "" for x in batch.column(1).to_pylist()]
+            encoded = (x for portion in _portions(texts) for x in encode(portion))
+            for doc_id, whole in zip(batch.column(0).to_pylist(), encoded, strict=True):
+                whole += last
+                for n, at in enumerate(range(0, len(whole), 4 * capacity)):
+                    part = whole[at : at + 4 * capacity]
+                    rows.append((doc_id, n, at // 4, len(part) // 4, zlib.crc32(part)))
                     if with_ids:
-                        ids.append(part.astype(np.int32))
+                        ids.append(np.frombuffer(part, dtype="<u4").astype(np.int32))
             types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()]
             columns = [pa.array([r[i] for r in rows], t) for i, t in enumerate(types)]
             if with_ids:
