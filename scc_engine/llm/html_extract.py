@@ -5,17 +5,24 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>"']|"[^"]*"|'[^']*')*)>""", re.S)
+#: A tag as it should be, and one that ends at the next angle bracket, for pages on which the first way fails LENIENT times.
+_START = r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][a-zA-Z0-9:-]*+)"""
+TOKEN = re.compile(_START + r"""((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>""", re.S)
+LOOSE = re.compile(_START + r"""([^<>]*+)>?""", re.S)
+OPENING = re.compile(r"<(?:[!?]|/?[a-zA-Z])")
+LENIENT = 50
 NAMES = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 HIDDEN = re.compile(r"""(?:^|\s)hidden(?:\s|=|$)|aria-hidden\s*=\s*["']?true|display\s*:\s*none""", re.I)
 
 #: Elements whose content is no markup.
 RAW = {"script", "style", "textarea", "title", "xmp", "noembed", "noframes", "iframe"}
+RAW_ENDS = {tag: re.compile(rf"</{tag}\s*>", re.I) for tag in RAW}
 VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "param", "source", "track", "wbr"}
 BLOCK = {"address", "article", "aside", "blockquote", "body", "caption", "center", "dd", "details", "dialog", "dir", "div", "dl", "dt", "fieldset", "figcaption", "figure", "footer", "form", "h1", "h2", "h3", "h4", "h5", "h6", "head", "header", "hgroup", "hr", "html", "legend", "li", "main", "menu", "nav", "ol", "p", "pre", "section", "summary", "table", "tbody", "td", "tfoot", "th", "thead", "tr", "ul"}
 #: A start tag on the left ends an open element on the right.
@@ -24,7 +31,7 @@ ENDS = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td",
 WALLS = {"table", "ul", "ol", "dl", "article", "section", "div", "main", "body", "td", "th", "blockquote", "aside", "nav", "footer", "header", "form"}
 
 #: Elements that are never main text.
-NOISE = {"nav", "footer", "aside", "form", "button", "select", "option", "noscript", "template", "svg", "canvas", "object", "audio", "video", "dialog", "menu", "head", "input", "label", "math", *RAW}
+NOISE = {"nav", "footer", "aside", "form", "button", "select", "option", "noscript", "template", "svg", "canvas", "object", "audio", "video", "dialog", "menu", "head", "input", *RAW}
 #: Words in class, id or role that mark what isn't main text; those ending in * also as beginnings.
 MARKS = "ad ads adv advert* adsense banner* promo* sponsor* sidebar* menu* nav navbar* navigation breadcrumb* footer* header masthead* cookie* consent* gdpr* notice* popup* modal* overlay* newsletter* subscri* signup* login* share* sharing* social* related* recommend* comment* disqus* respons* widget* pager* pagination* copyright* legal* toolbar* skip outbrain* taboola* alert* search* complementary contentinfo".split()
 EXACT = {m for m in MARKS if m[-1] != "*"}
@@ -38,15 +45,24 @@ STRONG, LINKED = 140, 0.33
 #: Words there that speak for main text.
 GOOD = {"article", "articlebody", "content", "main", "body", "post", "entry", "story", "text", "maincontent", "blog"}
 CONTAINERS = {"article", "main", "section", "div", "body", "td", "blockquote", "html", "figure", "li", "ul", "ol", "table", "center"}
+#: Containers around a paragraph that get points from it; what is farther away would get less than a hundredth of them.
+CLIMB = 34
 PARAGRAPHS = {"p", "pre", "td", "blockquote", "li", "h1", "h2", "h3", "h4", "h5", "h6", "dd", "dt"}
 
 
 class Node:
-    __slots__ = ("tag", "names", "ids", "hidden", "parent", "parts", "score", "said", "linked", "headed", "unmarked")
+    """An element. place: its number, parents before children. inside: whether an article or the main element is around it.
+    holder: the next of CONTAINERS around it. article: whether an article or the main element is in it. most: whether it has over
+    half of the page's text outside links."""
+
+    __slots__ = ("tag", "names", "ids", "hidden", "parent", "parts", "score", "said", "linked", "headed", "unmarked", "place", "inside", "holder", "article", "most")
 
     def __init__(self, tag: str, attributes: str = "", parent: Node | None = None):
         self.tag, self.parent, self.parts, self.score = tag, parent, [], 0.0
         self.said, self.linked, self.headed, self.unmarked = 0, 0, False, False
+        self.place, self.article, self.most = 0, False, False
+        self.inside = parent is not None and (parent.inside or parent.tag in ("article", "main"))
+        self.holder = parent if parent is None or parent.tag in CONTAINERS else parent.holder
         self.names, self.ids = [], []
         if "=" in attributes:
             for kind, *found in NAMES.findall(attributes):
@@ -62,24 +78,19 @@ class Node:
         if self.tag in ("body", "html", "article", "main"):
             return False
         if self.tag == "header":
-            return not self.within()
+            return not self.inside
         if self.unmarked or not (marks := [w for w in self.names if w not in LAYOUT and (w in EXACT or w.startswith(STARTS))]):
             return False
-        if self.tag in HEADINGS and self.within():
+        if (self.article or self.most) and not any(w.startswith(("comment", "disqus")) for w in marks):  # a layout's name
+            return False
+        if self.tag in HEADINGS and self.inside:
             return False
-        if self.tag == "section" and self.ids and self.within():  # anchors are made of titles
+        if self.tag == "section" and self.ids and self.inside:  # anchors are made of titles
             marks = [w for w in marks if w not in self.ids]
         if not all(w in SOFT or w.startswith("widget") for w in marks):
             return True
         return bool(marks) and (self.linked > LINKED * self.said or not (self.said >= STRONG or self.headed))
 
-    def within(self) -> bool:
-        """Whether an article or the main element is around it."""
-        up = self.parent
-        while up is not None and up.tag not in ("article", "main"):
-            up = up.parent
-        return up is not None
-
 
 def weigh(nodes: list[Node]) -> None:
     """Characters and linked ones below each node, and whether a heading is there; parents come before children."""
@@ -96,25 +107,56 @@ def weigh(nodes: list[Node]) -> None:
             node.parent.said += node.said
             node.parent.linked += node.linked
             node.parent.headed |= node.headed
+            node.parent.article |= node.article or node.tag in ("article", "main")
+    whole = nodes[0].said - nodes[0].linked
+    for node in nodes:
+        node.most = 2 * (node.said - node.linked) > whole
+
+
+def _tokens(page: str) -> Iterator[re.Match]:
+    """Tags, comments and the like, by LOOSE after LENIENT failures of TOKEN or where no > follows; text lies between them. After the
+    start tag of an element in RAW its content is passed over."""
+    at, fails, last = 0, 0, page.rfind(">")
+    while found := OPENING.search(page, at):
+        m = TOKEN.match(page, found.start()) if found.start() < last and fails < LENIENT else None
+        if m is None:
+            fails += found.start() < last
+            m = LOOSE.match(page, found.start())
+        at = m.end()
+        yield m
+        if m[2] and not m[1] and (tag := m[2].lower()) in RAW:
+            end = RAW_ENDS[tag].search(page, at)
+            at = end.end() if end else len(page)
 
 
 def parse(page: str, marked: bool = True) -> Node:
     """The tree of a page, ends of elements being implied where they are left out; if not marked, marks count for nothing."""
     root = now = Node("html")
     nodes = [root]
+    is_open: Counter = Counter()  # how many elements of each name are around `now`
     at = 0
 
-    def close(tags: set[str], walls: set[str]) -> None:
+    def leave(node: Node) -> None:
+        """`now` is the parent of node from here."""
         nonlocal now
+        while now is not node:
+            is_open[now.tag] -= 1
+            now = now.parent
+        is_open[node.tag] -= 1
+        now = node.parent
+
+    def close(tags: set[str], walls: set[str]) -> None:
+        if not any(is_open[t] for t in tags):
+            return
         node = now
         while node is not root and node.tag not in tags:
             if node.tag in walls:
                 return
             node = node.parent
         if node is not root:
-            now = node.parent
+            leave(node)
 
-    while m := TOKEN.search(page, at):
+    for m in _tokens(page):
         if m.start() > at:
             now.parts.append(page[at : m.start()])
         at = m.end()
@@ -132,8 +174,8 @@ def parse(page: str, marked: bool = True) -> Node:
         if tag == "html":
             continue
         if tag == "body":
-            while now is not root:
-                now = now.parent
+            is_open.clear()
+            now = root
         elif tag in BLOCK:
             close({"p"}, WALLS)
         if tag in ENDS:
@@ -142,14 +184,15 @@ def parse(page: str, marked: bool = True) -> Node:
             now.parts.append("\n")
             continue
         node = Node(tag, m[3], now)
-        node.unmarked = not marked
+        node.unmarked, node.place = not marked, len(nodes)
         nodes.append(node)
         now.parts.append(node)
         if tag in RAW:
-            end = re.compile(rf"</{tag}\s*>", re.I).search(page, at)
+            end = RAW_ENDS[tag].search(page, at)
             at = end.end() if end else len(page)
         elif tag not in VOID and not m[3].endswith("/"):
             now = node
+            is_open[tag] += 1
     if at < len(page):
         now.parts.append(page[at:])
     weigh(nodes)
@@ -165,8 +208,8 @@ def blocks(nodes: list[Node]) -> Iterator[tuple[Node, str, int]]:
     run: list[str] = []
     links: list[str] = []
     owner = nodes[0] if nodes else None
-    stack: list = [(n, False) for n in reversed(nodes)]
-    in_link = 0
+    stack: list = [(n, None) for n in reversed(nodes)]  # an element is there again, with the owner around it, for its end
+    tops, in_link = set(nodes), 0
 
     def flush() -> Iterator[tuple[Node, str, int]]:
         if run and (text := clean("".join(run))):
@@ -175,25 +218,26 @@ def blocks(nodes: list[Node]) -> Iterator[tuple[Node, str, int]]:
         links.clear()
 
     while stack:
-        item, leaving = stack.pop()
+        item, around = stack.pop()
         if isinstance(item, str):
             run.append(item)
             if in_link:
                 links.append(item)
-        elif leaving:
+        elif around is not None:
             if item.tag in BLOCK:
                 yield from flush()
-                owner = item.parent or item
-                while owner.tag not in BLOCK and owner.parent is not None:
-                    owner = owner.parent
+                owner = around
             in_link -= item.tag == "a"
         elif not item.noisy():
+            outer = owner
             if item.tag in BLOCK:
                 yield from flush()
                 owner = item
+                if item in tops:
+                    outer = item.parent or item
             in_link += item.tag == "a"
-            stack.append((item, True))
-            stack += [(p, False) for p in reversed(item.parts)]
+            stack.append((item, outer))
+            stack += [(p, None) for p in reversed(item.parts)]
     yield from flush()
 
 
@@ -204,30 +248,34 @@ def main_text(page: str | None) -> str:
 
 
 def _main_text(root: Node) -> str:
+    containers: dict[int, Node] = {}
     text: dict[int, list[float]] = {}
-    scored: list[Node] = []
     for owner, said, linked in blocks([root]):
-        up, node = 0, owner
         points = (1 + said.count(",") + min(len(said) / 100, 3)) * (1 - linked / len(said))
-        if owner.tag in PARAGRAPHS:
-            node = owner.parent or owner
-        while node is not None:
-            if node.tag in CONTAINERS:
-                if id(node) not in text:
-                    text[id(node)] = [0.0, 0.0]
-                    scored.append(node)
+        node = owner.parent or owner if owner.tag in PARAGRAPHS else owner
+        node = node if node.tag in CONTAINERS else node.holder
+        sums = text.setdefault(node.place, [0.0, 0.0])
+        sums[0] += len(said)
+        sums[1] += linked
+        up = 0
+        while node is not None and (up < CLIMB or node.place not in containers):
+            containers[node.place] = node
+            if up < CLIMB:
                 node.score += points / (1 if up == 0 else 2 if up == 1 else 3 * up)
-                text[id(node)][0] += len(said)
-                text[id(node)][1] += linked
-                up += 1
-            node = node.parent
+            up += 1
+            node = node.holder
+    scored = [containers[place] for place in sorted(containers, reverse=True)]
     if not scored:
         return ""
-    for node in scored:
-        whole, linked = text[id(node)]
+    for node in scored:  # children before parents
+        whole, linked = text[node.place]
+        if node.holder is not None:
+            sums = text.setdefault(node.holder.place, [0.0, 0.0])
+            sums[0] += whole
+            sums[1] += linked
         bonus = {"article": 25.0, "main": 20.0}.get(node.tag, 0.0) + (10.0 if GOOD & {*node.names} else 0.0)
         node.score = (node.score + bonus) * (1 - linked / whole)
-    best = max(scored, key=lambda n: n.score)
+    best = max(reversed(scored), key=lambda n: n.score)
     kept = [best]
     if best.parent is not None and best.tag not in ("body", "html"):
         least = max(10.0, 0.2 * best.score)
