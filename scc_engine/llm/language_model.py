@@ -77,6 +77,7 @@ class Sent:
     class_tokens: np.ndarray
     class_words: np.ndarray
     discount: float
+    flat: float
     table: np.ndarray | None = None
 
     def lookup(self) -> tuple[dict[bytes, int], np.ndarray]:
@@ -89,10 +90,31 @@ class Sent:
         out = np.zeros(len(self.words) + 1)
         cls = np.array([word_class(w) for w in self.words[self.own :]], dtype=np.int64)
         if len(cls):
-            out[self.own : -1] = np.log10((self.counts[self.own :] - self.discount) / self.class_tokens[cls])
+            out[self.own : -1] = np.log10(share(self.counts[self.own :], self.class_tokens[cls], self.class_words[cls], self.discount, self.flat))
         return out
 
 
+def share(c, tokens, types, discount: float, flat: float, unseen: float = 1 / CLASSES):
+    """The share of a word with count c, 0 of unseen ones together, among so many tokens and types: discounted counts and, by the
+    weight `flat`, as much for each word, unseen ones together having `unseen` of that. Columns or arrays."""
+    both = lambda kept, even: kept * (1 - flat) + even * flat
+    seen, other = both((c - discount) / tokens, 1 / (types + unseen)), both(types * discount / tokens, unseen / (types + unseen))
+    return F.when(c > 0, seen).otherwise(other) if isinstance(c, Column) else np.where(c > 0, seen, other)
+
+
+def flatness(groups: list[tuple[int, int]], discount: float) -> float:
+    """The weight of even shares that makes each token likeliest from all others; groups: (tokens, words) of like count."""
+    tokens, words = np.array([g for g in groups if g[0] > 0 and g[1] > 0], dtype=float).reshape(-1, 2).T
+    n, v, weight = tokens.sum(), words.sum(), 0.5
+    if n < 2:
+        return weight
+    left = tokens / words - 1
+    kept, even = (share(left, n - 1, v, discount, f, 1.0) for f in (0.0, 1.0))
+    for _ in range(200):
+        weight = float((tokens * (weight * even / (weight * even + (1 - weight) * kept))).sum() / n)
+    return weight
+
+
 _kept: dict[str, tuple] = {}
 
 
@@ -142,10 +164,11 @@ def pair_counts(docs: DataFrame, key: str, sent) -> DataFrame:
     return docs.select("text").mapInArrow(run, "pair int, n bigint").groupBy("pair").agg(F.sum("n").alias("n"))
 
 
-def train_network(pairs: np.ndarray, width: int = 48, noise: float = 50.0, epochs: int = 40, batch: int = 256, rate: float = 0.02, seed: int = 0) -> np.ndarray:
+def train_network(pairs: np.ndarray, width: int = 48, noise: float = 50.0, epochs: int = 40, batch: int = 256, rate: float = 0.02, decay: float = 30.0, seed: int = 0) -> np.ndarray:
     """log10 p(word | word before) for all pairs, from counts of pairs (a square matrix).
 
-    The score of w after c is (r_c C) . r_w + b_w. Each step takes the contexts of a batch and, for each, all words
+    The score of w after c is (r_c C) . r_w + b_w. Half of `decay` times the square of what differs from plain shares is added to the loss
+    of all pairs: it keeps chance pairs from counting where pairs are few, and fades as they get many. Each step takes the contexts of a batch and, for each, all words
     as its noise at their expected number (noise times the context's count, by the unigram shares)."""
     size = len(pairs)
     rng = np.random.default_rng(seed)
@@ -153,6 +176,7 @@ def train_network(pairs: np.ndarray, width: int = 48, noise: float = 50.0, epoch
     share = (pairs.sum(axis=0) + 0.5) / (pairs.sum() + 0.5 * size)
     log_noise = np.log(noise * share).astype(np.float32)
     params = [rng.normal(0, 0.1, (size, width)).astype(np.float32), np.eye(width, dtype=np.float32), np.log(share).astype(np.float32)]
+    plain, pull = [np.float32(0), np.eye(width, dtype=np.float32), params[2].copy()], np.float32(decay / max(1.0, pairs.sum()))
     first, second = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params]
     step, steps = 0, epochs * -(-size // batch)
     for _ in range(epochs):
@@ -170,7 +194,8 @@ def train_network(pairs: np.ndarray, width: int = 48, noise: float = 50.0, epoch
             np.add.at(grads[0], rows, gq @ c.T)
             step += 1
             now = rate * (1 - 0.95 * step / steps) * math.sqrt(1 - 0.999**step) / (1 - 0.9**step)
-            for x, d, m, v in zip(params, grads, first, second, strict=True):
+            for x, d, m, v, at_rest in zip(params, grads, first, second, plain, strict=True):
+                d = d + pull * (x - at_rest)
                 m += 0.1 * (d - m)
                 v += 0.001 * (d * d - v)
                 x -= np.float32(now) * m / (np.sqrt(v) + 1e-10)
@@ -240,12 +265,11 @@ class LanguageModel:
         rare = rows.select("row", F.explode(F.arrays_zip("rare", "times")).alias("w")).select("row", F.col("w.rare").alias("word"), F.col("w.times").alias("times"))
         rare = rare.join(self.counts, "word", "left").withColumn("c", F.coalesce("c", F.lit(0)))
         rare = rare.withColumn("class", F.crc32(F.substring("word", -2, 2)) % CLASSES).join(F.broadcast(classes), "class")  # CLASSES rows
-        d = F.lit(self.sent.discount)
-        share = F.when(F.col("c") > 0, (F.col("c") - d) / F.col("class_tokens")).when(F.col("class_words") > 0, d * F.col("class_words") / F.col("class_tokens")).otherwise(1.0)
+        own = F.when(F.col("class_words") > 0, share(F.col("c"), F.col("class_tokens"), F.col("class_words"), self.sent.discount, self.sent.flat)).otherwise(1.0)
         more = rare.groupBy("row").agg(
             F.sum(F.when(F.col("c") > 0, F.col("times")).otherwise(0)).alias("more_known"),
             F.sum(F.col("times") * F.log10(F.col("c") + 1)).alias("more_base"),
-            F.sum(F.col("times") * F.log10(share)).alias("more_score"),
+            F.sum(F.col("times") * F.log10(own)).alias("more_score"),
         )
         rows = rows.drop("rare", "times").join(more, "row", "left")
         with_more = lambda c: F.col(c[0]) + F.coalesce(F.col(c[1]), F.lit(0))
@@ -280,7 +304,13 @@ def train(docs: DataFrame, own_words: int = WORDS, sent_words: int = SENT) -> La
         if c:
             class_tokens[word_class(w)] -= c
             class_words[word_class(w)] -= 1
-    sent = Sent([w for w, _ in all_sent], np.array([c for _, c in all_sent], dtype=np.int64), len(top), class_tokens, class_words, discount)
+    like = F.when(F.col("c") < 64, F.col("c")).otherwise(F.floor(F.log2("c") * 8) + 64)  # some 500 groups at most
+    groups = {r["like"]: [r["t"], r["v"]] for r in counts.groupBy(like.alias("like")).agg(F.sum("c").alias("t"), F.count(F.lit(1)).alias("v")).collect()}
+    for _, c in top:
+        group = groups.get(c if c < 64 else math.floor(math.log2(c) * 8) + 64, [0, 0])
+        group[0], group[1] = group[0] - c, group[1] - 1
+    flat = flatness(list(groups.values()), discount)
+    sent = Sent([w for w, _ in all_sent], np.array([c for _, c in all_sent], dtype=np.int64), len(top), class_tokens, class_words, discount, flat)
     size = sent.own + CLASSES
     found = pair_counts(docs, f"pairs-{id(sent)}-{whole['n']}", spark.sparkContext.broadcast(sent)).toArrow()  # size * size rows at most
     pairs = np.zeros(size * size)
