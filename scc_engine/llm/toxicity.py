@@ -13,13 +13,17 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from scc_engine.llm.common import stage
+
 TOKEN = re.compile(r"[^\W_]+")
 BITS = 20
 #: Labelled rows that training reads at most.
 SAMPLE = 8000
+#: Bytes of their features that go to the driver at most, 4 for each different one of a text.
+FEATURE_BYTES = 128 << 20
 THRESHOLD = 0.7
 
 
@@ -154,9 +158,9 @@ def held_out(doc_id: Column) -> Column:
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, rates: Rates = Rates(), bits: int = BITS) -> ToxicityModel:
-    """A model of labels.toxic from at most about `sample` rows that are labelled and not held out.
+    """A model of labels.toxic from at most about `sample` documents that are labelled and not held out, and FEATURE_BYTES of features.
 
-    A doc_id with several labels counts as toxic if any says so; labels without a document and documents without a label
+    A doc_id with several labels counts as toxic if any says so; of several rows of one doc_id one is learnt from; labels without a document and documents without a label
     are passed over, as are null labels. Without any labelled row every score is 0.5."""
     marks = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     marks = marks.groupBy("doc_id").agg(F.max("toxic").alias("toxic")).withColumn("order", F.xxhash64("doc_id"))
@@ -172,7 +176,12 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, rates: Rates
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.binary()), batch.column(2)], ["doc_id", "features", "toxic"])
 
     taken = rows.select("doc_id", "text", F.col("toxic").cast("int").alias("toxic")).mapInArrow(run, "doc_id bigint, features binary, toxic int")
-    frame: pd.DataFrame = taken.toPandas()
+    # one row of each doc_id, and no more bytes than FEATURE_BYTES, by the order of learning
+    taken = taken.groupBy("doc_id").agg(F.max("features").alias("features"), F.first("toxic").alias("toxic"))
+    taken = stage(taken.withColumn("order", F.crc32(F.col("doc_id").cast("string"))), "labelled")
+    so_far = F.sum(F.octet_length("features")).over(Window.orderBy("order", "doc_id"))  # a small multiple of `sample` rows
+    held = taken.select("doc_id", "order", F.octet_length("features").alias("features")).withColumn("so_far", so_far.cast("long"))
+    frame: pd.DataFrame = taken.join(held.where(F.col("so_far") <= FEATURE_BYTES).select("doc_id"), "doc_id").toPandas()
     frame["order"] = [zlib.crc32(b"%d" % x) for x in frame["doc_id"]]
     frame = frame.sort_values(["order", "doc_id"])
     examples = [np.frombuffer(x, dtype=np.uint32) for x in frame["features"]]
