@@ -1,7 +1,11 @@
 """From raw documents to packed sequences: five stages, each by an operator of scc_engine.llm.
 
 A stage takes (spark, docs, sf_dir) and returns a DataFrame, which is written and read again as the next one's docs.
-All but the last return the columns of documents; the last returns the pieces of packed sequences."""
+All but the last return the columns of documents; the last returns the pieces of packed sequences.
+
+Edge cases, for every stage: a null text counts as empty and stays so, or becomes empty in line_dedup; a null source is a source; rows of one doc_id
+are rows of their own until near_dedup, which keeps a repeated row once; mixing may repeat a document; an empty table gives an empty one; further
+columns pass through all stages but the last, whatever their names."""
 
 from __future__ import annotations
 
@@ -26,7 +30,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_common_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Without lines that many documents share. A document that loses all its lines stays, with an empty text."""
-    return _with_text(docs, line_dedup.line_dedup(docs).withColumnRenamed("kept_text", "text"))
+    return _with_text(docs, line_dedup.drop_common(docs))
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
