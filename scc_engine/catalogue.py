@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -11,8 +12,9 @@ from scc_engine import graphs
 from scc_engine.functions.register import register_all
 from scc_engine.model import Graph
 from scc_engine.operators import baselines, condense, csr, local, metrics, numbering, reach, replay, rng, trim
-from scc_engine.operators.decompose import Config, decompose
+from scc_engine.operators.decompose import Config, decompose, partition_once
 from scc_engine.operators.prefix import compact, prefix_sum
+from scc_engine.plans import sampling
 from scc_engine.plans.scratch import stage
 from scc_engine.sources import synthetic
 from scc_engine.streaming import events as streams
@@ -112,7 +114,7 @@ _CSR_SQL = f"""{_with("copurchase")}, g AS (SELECT v, count(e.src) AS degree FRO
   r AS (SELECT v, degree, CAST(sum(degree) OVER (ORDER BY v) - degree AS BIGINT) AS row_start FROM g)"""
 _add("csr_row_offsets", lambda s, d: csr.build_csr(_graph(s, d, "copurchase")).rows, f"{_CSR_SQL} SELECT v, row_start, degree FROM r")
 _add("csr_columns", lambda s, d: csr.build_csr(_graph(s, d, "copurchase")).columns, f"{_CSR_SQL} SELECT r.row_start + row_number() OVER (PARTITION BY e.src ORDER BY e.dst) - 1 AS pos, e.dst FROM e JOIN r ON e.src = r.v")
-_add("csr_column_slice", lambda s, d: csr.neighbours(csr.build_csr(_graph(s, d, "copurchase")), s.range(0, 2000, 50).select(F.col("id").alias("v"))), f"{_with('copurchase')} SELECT src AS v, dst FROM e WHERE src % 50 = 0 AND src < 2000")
+_add("csr_column_slice", lambda s, d: csr.neighbours(csr.build_csr(_graph(s, d, "copurchase")), _sources(_graph(s, d, "copurchase"), 50)), f"{_with('copurchase')} SELECT src AS v, dst FROM e WHERE src % 50 = 0")
 _add("transpose_edges", lambda s, d: _graph(s, d, "copurchase").transpose().edges, f"{_with('copurchase')} SELECT dst AS src, src AS dst FROM e")
 _add(
     "adjacency_chunks",
@@ -122,10 +124,10 @@ _add(
 for _kind, _frame in (("inclusive", "sum(degree) OVER (ORDER BY v)"), ("exclusive", "sum(degree) OVER (ORDER BY v) - degree")):
     _add(
         f"prefix_{_kind}",
-        lambda s, d, k=_kind: prefix_sum(metrics.degrees(_graph(s, d, "thin1")).select(F.col("id").alias("v"), F.col("out_degree").alias("degree")), "v", "degree", k == "inclusive"),
-        f"{_with('thin1')}, g AS (SELECT v, count(e.src) AS degree FROM vs LEFT JOIN e ON vs.v = e.src GROUP BY v) SELECT v, degree, CAST({_frame} AS BIGINT) AS running FROM g",
+        lambda s, d, k=_kind: prefix_sum(metrics.degrees(_graph(s, d, "copurchase")).select(F.col("id").alias("v"), F.col("out_degree").alias("degree")), "v", "degree", k == "inclusive"),
+        f"{_with('copurchase')}, g AS (SELECT v, count(e.src) AS degree FROM vs LEFT JOIN e ON vs.v = e.src GROUP BY v) SELECT v, degree, CAST({_frame} AS BIGINT) AS running FROM g",
     )
-_add("compact_flags", lambda s, d: compact(_graph(s, d, "thin1").vertices.withColumn("flag", F.col("id") % 3 == 0), "id", "flag").select("id", "slot"), f"{_with('thin1')} SELECT v AS id, row_number() OVER (ORDER BY v) - 1 AS slot FROM vs WHERE v % 3 = 0")
+_add("compact_flags", lambda s, d: compact(_graph(s, d, "copurchase").vertices.withColumn("flag", F.col("id") % 3 == 0), "id", "flag").select("id", "slot"), f"{_with('copurchase')} SELECT v AS id, row_number() OVER (ORDER BY v) - 1 AS slot FROM vs WHERE v % 3 = 0")
 
 # --- random numbers -------------------------------------------------------------------------------------------------------
 
@@ -161,18 +163,18 @@ _add("sample_by_value", lambda s, d: rng.draw_sources(rng.lcg_step(_states(s, 20
 # --- election and numbering -----------------------------------------------------------------------------------------------
 
 for _rule in ("min", "max"):
-    _add(f"elect_{_rule}", lambda s, d, r=_rule: numbering.elect_sources(_labels(_graph(s, d, "thin1")), r), f"{_labels_sql('thin1')} SELECT label AS sub, {_rule}(v) AS winner FROM l GROUP BY 1")
-_add("elect_degree", lambda s, d: numbering.elect_sources(_labels(_graph(s, d, "thin1")), "degree", degrees=metrics.degrees(_graph(s, d, "thin1")).select(F.col("id").alias("v"), (F.col("out_degree") * F.col("in_degree")).alias("product"))), f"{_labels_sql('thin1')}, g AS (SELECT v, label, (SELECT count(*) FROM e WHERE e.src = l.v) * (SELECT count(*) FROM e WHERE e.dst = l.v) AS p FROM l) SELECT label AS sub, arg_min(v, -p * 1000000 + v) AS winner FROM g GROUP BY 1")
-_WINNERS = f"{_labels_sql('thin1')}, w AS (SELECT label * 3 AS sub, min(v) AS winner FROM l GROUP BY 1)"
+    _add(f"elect_{_rule}", lambda s, d, r=_rule: numbering.elect_sources(_labels(_graph(s, d, "copurchase")), r), f"{_labels_sql('copurchase')} SELECT label AS sub, {_rule}(v) AS winner FROM l GROUP BY 1")
+_add("elect_degree", lambda s, d: numbering.elect_sources(_labels(_graph(s, d, "copurchase")), "degree", degrees=metrics.degrees(_graph(s, d, "copurchase")).select(F.col("id").alias("v"), (F.col("out_degree") * F.col("in_degree")).alias("product"))), f"{_labels_sql('copurchase')}, g AS (SELECT v, label, (SELECT count(*) FROM e WHERE e.src = l.v) * (SELECT count(*) FROM e WHERE e.dst = l.v) AS p FROM l) SELECT label AS sub, arg_min(v, -p * 1000000 + v) AS winner FROM g GROUP BY 1")
+_WINNERS = f"{_labels_sql('copurchase')}, w AS (SELECT label * 3 AS sub, min(v) AS winner FROM l GROUP BY 1)"
 for _kind, _slot in (("dense", "row_number() OVER (ORDER BY sub) - 1"), ("slot", "winner"), ("counter", "row_number() OVER (ORDER BY sub) - 1")):
     _add(
         f"numbering_{_kind}",
-        lambda s, d, k=_kind: numbering.NUMBERINGS[k](numbering.elect_sources(_labels(_graph(s, d, "thin1")).withColumn("label", F.col("label") * 3), "min"), 5)[0].select("sub", "winner", "slot", "new_id", "increment"),
+        lambda s, d, k=_kind: numbering.NUMBERINGS[k](numbering.elect_sources(_labels(_graph(s, d, "copurchase")).withColumn("label", F.col("label") * 3), "min"), 5)[0].select("sub", "winner", "slot", "new_id", "increment"),
         f"{_WINNERS}, k AS (SELECT sub, winner, {_slot} AS slot FROM w) SELECT sub, winner, slot, slot + 5 AS new_id, slot + 5 - sub AS increment FROM k",
     )
-_add("numbering_ternary", lambda s, d: numbering.ternary_ids(_labels(_graph(s, d, "thin1")), _graph(s, d, "thin1").vertices.select(F.col("id").alias("v"), (F.col("id") % 3 + 1).alias("branch"))), f"{_labels_sql('thin1')} SELECT v, label * 3 + v % 3 + 1 AS label FROM l")
-_add("compact_ids", lambda s, d: numbering.compact_ids(_labels(_graph(s, d, "thin1")).withColumn("label", F.col("label") * 5 - 5)), f"{_labels_sql('thin1')}, m AS (SELECT v, label * 5 - 5 AS label FROM l), r AS (SELECT label, row_number() OVER (ORDER BY label) - 1 AS k FROM (SELECT DISTINCT label FROM m WHERE label >= 0)) SELECT v, CASE WHEN m.label < 0 THEN m.label ELSE k END AS label FROM m LEFT JOIN r ON m.label = r.label")
-_add("numbering_report", lambda s, d: numbering.numbering_report(_labels(_graph(s, d, "thin1")).withColumn("label", F.col("label") * 5)), f"{_labels_sql('thin1')} SELECT count(DISTINCT label) AS used, max(label) * 5 AS highest, max(label) * 5 + 1 - count(DISTINCT label) AS gaps FROM l")
+_add("numbering_ternary", lambda s, d: numbering.ternary_ids(_labels(_graph(s, d, "copurchase")), _graph(s, d, "copurchase").vertices.select(F.col("id").alias("v"), (F.col("id") % 3 + 1).alias("branch"))), f"{_labels_sql('copurchase')} SELECT v, label * 3 + v % 3 + 1 AS label FROM l")
+_add("compact_ids", lambda s, d: numbering.compact_ids(_labels(_graph(s, d, "copurchase")).withColumn("label", F.col("label") * 5 - 5)), f"{_labels_sql('copurchase')}, m AS (SELECT v, label * 5 - 5 AS label FROM l), r AS (SELECT label, row_number() OVER (ORDER BY label) - 1 AS k FROM (SELECT DISTINCT label FROM m WHERE label >= 0)) SELECT v, CASE WHEN m.label < 0 THEN m.label ELSE k END AS label FROM m LEFT JOIN r ON m.label = r.label")
+_add("numbering_report", lambda s, d: numbering.numbering_report(_labels(_graph(s, d, "copurchase")).withColumn("label", F.col("label") * 5)), f"{_labels_sql('copurchase')} SELECT count(DISTINCT label) AS used, max(label) * 5 AS highest, max(label) * 5 + 1 - count(DISTINCT label) AS gaps FROM l")
 
 # --- reachability ---------------------------------------------------------------------------------------------------------
 
@@ -263,15 +265,17 @@ def _scc(name: str, **how) -> Query:
     return lambda s, d: _vc(decompose(_graph(s, d, name), Config(**how)).components)
 
 
-for _name in ("copurchase", "machine", "trade", "talk", "copies"):
+for _name in ("copurchase", "machine", "trade", "talk", "copies", "uniform"):
     _add(f"scc_main_{_name}", _scc(_name), _components_sql(_name))
-for _name in ("thin1", "thin2", "thin8", "flow", "flowthin", "words", "basket", "machine_day", "nearest", "site"):
+for _name in ("thin1", "thin2", "thin8", "flow", "flowthin", "words", "basket", "machine_day", "nearest", "site", "rmat", "rmat_skewed", "clique"):
     _add(f"scc_hybrid_{_name}", _scc(_name, finish="local"), _components_sql(_name))
 for _kind, _how in {
     "nopartition": {"partition": False},
     "split_labels": {"labelling": "split"},
     "label_isolation": {"isolation": "label"},
     "ternary": {"partition": False, "split": "ternary"},
+    "ternary_numbers": {"partition": False, "split": "ternary", "numbering": "ternary"},
+    "ternary_renumbered": {"partition": False, "split": "ternary", "numbering": "ternary", "overflow": 40},
     "trim_first": {"trim": "full"},
     "coarse": {"expansion": "coarse"},
     "hybrid_expansion": {"expansion": "hybrid", "block": 8},
@@ -289,19 +293,19 @@ for _kind, _how in {
     "k_adaptive": {"k": "adaptive"},
     "k_fixed": {"k": 3},
 }.items():
-    _add(f"scc_{_kind}_copies", _scc("copies", **_how), _components_sql("copies"))
+    # several rounds on a graph that takes them, then the rest in tasks
+    _add(f"scc_{_kind}_trade", _scc("trade", **{"finish": "local", "finish_after": 3} | _how), _components_sql("trade"))
 for _method in local.METHODS:
     _add(f"scc_{_method}_words", lambda s, d, m=_method: local.sequential_components(_graph(s, d, "words"), m), _components_sql("words"))
     _add(f"scc_{_method}_thin1", lambda s, d, m=_method: local.sequential_components(_graph(s, d, "thin1"), m), _components_sql("thin1"))
-_add("scc_coloring_copies", lambda s, d: baselines.coloring(_graph(s, d, "copies")), _components_sql("copies"))
-_add("scc_fb_copies", lambda s, d: _vc(baselines.forward_backward(_graph(s, d, "copies"), "binary").components), _components_sql("copies"))
-_add("scc_fb_trim_copies", lambda s, d: _vc(baselines.forward_backward_trim(_graph(s, d, "copies")).components), _components_sql("copies"))
-_add("scc_sliced_copies", lambda s, d: baselines.sliced_elimination(_graph(s, d, "copies")), _components_sql("copies"))
-_add("scc_closure_copies", lambda s, d: baselines.closure_components(_graph(s, d, "copies")), _components_sql("copies"))
+_add("scc_coloring_trade", lambda s, d: baselines.coloring(_graph(s, d, "trade")), _components_sql("trade"))
+_add("scc_fb_trade", lambda s, d: _vc(baselines.forward_backward(_graph(s, d, "trade"), "binary").components), _components_sql("trade"))
+_add("scc_fb_trim_trade", lambda s, d: _vc(baselines.forward_backward_trim(_graph(s, d, "trade")).components), _components_sql("trade"))
+_add("scc_sliced_trade", lambda s, d: baselines.sliced_elimination(_graph(s, d, "trade")), _components_sql("trade"))
 _add("scc_closure_trade", lambda s, d: baselines.closure_components(_graph(s, d, "trade")), _components_sql("trade"))
 _add("scc_transposed_thin1", lambda s, d: _vc(decompose(_graph(s, d, "thin1").transpose(), Config(finish="local")).components), _components_sql("thin1"))
 
-_add("trim_once", lambda s, d: trim.trim_once(_graph(s, d, "thin1")).vertices.select(F.col("id").alias("v")), f"{_with('thin1')} SELECT src AS v FROM e INTERSECT SELECT dst FROM e")
+_add("trim_once", lambda s, d: trim.trim_once(_graph(s, d, "copurchase")).vertices.select(F.col("id").alias("v")), f"{_with('copurchase')} SELECT src AS v FROM e INTERSECT SELECT dst FROM e")
 _CORE = "core AS (SELECT component FROM components GROUP BY 1 HAVING count(*) > 1), seeds AS (SELECT v FROM components WHERE component IN (SELECT component FROM core)), down AS (SELECT v FROM seeds UNION SELECT e.dst FROM down JOIN e ON down.v = e.src), up AS (SELECT v FROM seeds UNION SELECT e.src FROM up JOIN e ON up.v = e.dst)"
 for _name in ("thin1", "flowthin", "site"):
     _add(f"trim_fixpoint_{_name}", lambda s, d, n=_name: trim.trim(_graph(s, d, n))[0].vertices.select(F.col("id").alias("v")), _components_sql(_name, f", {_CORE} SELECT down.v FROM down JOIN up ON down.v = up.v"))
@@ -331,10 +335,7 @@ def _no_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
     for name in ("flowthin", "nearest"):
         graph = _graph(spark, sf_dir, name)
-        labels = graph.vertices.select(F.col("id").alias("v"), F.lit(0).cast("bigint").alias("label"))
-        sources = graph.vertices.where(F.col("id") % 7 == 0).select(F.col("id").alias("v"), F.lit(1).cast("bigint").alias("new_id"), F.lit(0).cast("bigint").alias("old_id"))
-        after = reach.commit(labels, reach.closure(graph.edges, sources, labels))
-        spread = _answer(spark, sf_dir, name).join(after, "v").groupBy("component").agg(F.countDistinct("label").alias("n"))
+        spread = _answer(spark, sf_dir, name).join(partition_once(graph)[1], "v").groupBy("component").agg(F.countDistinct("label").alias("n"))
         rows = spread.agg(F.lit(name).alias("graph"), F.count(F.lit(1)).alias("components"), F.count_if(F.col("n") > 1).alias("cut_components"))
         out = rows if out is None else out.unionByName(rows)
     return out.select("graph", "components", "cut_components")
@@ -343,21 +344,36 @@ def _no_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
 _add("partition_no_cut", _no_cut, " UNION ALL ".join(f"SELECT '{n}' AS graph, c AS components, 0 AS cut_components FROM ({_components_sql(n, 'SELECT count(DISTINCT component) AS c FROM components')})" for n in ("flowthin", "nearest")))
 
 
-def _traced(spark: SparkSession, sf_dir: str):
-    graph = _graph(spark, sf_dir, "copies")
-    return graph, decompose(graph, Config(traced=True))
+def _traced(spark: SparkSession, sf_dir: str, **how):
+    graph = _graph(spark, sf_dir, "trade")
+    return graph, decompose(graph, Config(traced=True, finish="local", finish_after=3, **how))
 
 
 def _bound(spark: SparkSession, sf_dir: str) -> DataFrame:
     graph, result = _traced(spark, sf_dir)
-    return metrics.work_bound(result, graph.edges.count()).agg(F.min(F.col("within").cast("int")).alias("all_within"))
+    m = graph.edges.count()
+    return metrics.work_bound(result, m).agg(F.lit(m).cast("bigint").alias("edges"), F.min(F.col("within").cast("int")).alias("all_within"))
 
 
-_add("work_bound", _bound, "SELECT 1 AS all_within")
-_add("label_traffic", lambda s, d: metrics.label_traffic(_traced(s, d)[1], 20))
+def _both_labellings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.label_traffic({kind: _traced(spark, sf_dir, labelling=kind)[1] for kind in ("fused", "split")})
+
+
+def _saved(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What a closure saves in writes with fused labels, from the counts of two runs; whether reads fall by as much at least."""
+    rows = stage(_both_labellings(spark, sf_dir), "traffic")
+    of = lambda kind, c: F.max(F.when(F.col("labelling") == kind, F.col(c)))
+    writes, reads = (of("split", c) - of("fused", c) for c in ("writes", "reads"))
+    return rows.agg((of("split", "accepted") - of("fused", "accepted")).alias("accepted_apart"), (writes / of("fused", "closures")).cast("bigint").alias("writes_saved"), (reads >= writes).cast("int").alias("reads_too"))
+
+
+_add("work_bound", _bound, f"{_with('trade')} SELECT count(*) AS edges, 1 AS all_within FROM e")
+_add("label_traffic", _both_labellings)
+_add("label_traffic_saved", _saved, f"{_with('trade')} SELECT 0 AS accepted_apart, 2 * count(*) AS writes_saved, 1 AS reads_too FROM vs")
 _add("run_trace", lambda s, d: _traced(s, d)[1].trace_frame())
+_add("launches", lambda s, d: metrics.launches(_traced(s, d)[1]))
 _add("space_report", lambda s, d: metrics.space_report(_graph(s, d, "copurchase")), f"{_with('copurchase')}, c AS (SELECT (SELECT count(*) FROM vs) AS n, (SELECT count(*) FROM e) AS m) SELECT 2 * (n + 1 + m) AS csr_entries, 2 * m AS queue_entries, n AS label_entries FROM c")
-_add("depth_by_degree", lambda s, d: replay.sweep_degree({n: _graph(s, d, n) for n in ("thin1", "thin2", "thin4", "thin8", "copurchase")}))
+_add("depth_by_degree", lambda s, d: replay.sweep_degree({n: _graph(s, d, n) for n in ("thin1", "thin2", "thin3", "thin4", "thin6", "thin8", "copurchase")}))
 _add("depth_by_k", lambda s, d: replay.sweep_k("thin1", _graph(s, d, "thin1")))
 
 
@@ -377,7 +393,57 @@ def _depth_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _add("depth_claims", _depth_claims, "SELECT 1 AS never_deeper, 1 AS quarter_at_low_degree, 1 AS falls_with_degree, 1 AS kinds")
 _add("split_quality", lambda s, d: metrics.split_quality(_labels(_graph(s, d, "thin1"), 3), _labels(_graph(s, d, "thin1"), 6)).select("sub", "n", "reached"), f"{_labels_sql('thin1', 3)} SELECT label AS sub, count(*) AS n, count(*) FILTER (WHERE v % 6 <> label) AS reached FROM l GROUP BY 1")
-_add("speedup_table", lambda s, d: metrics.timed({n: _graph(s, d, n) for n in ("trade", "machine")}, ["main", "main_hybrid", "forward_backward_trim"]))
+_add("split_quality_of_partition", lambda s, d: metrics.split_quality(*partition_once(_graph(s, d, "flowthin"))))
+
+
+def _depth_engine(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rounds of the engine itself with the split from many sources and without."""
+    rows = [(name, metrics.depth(_graph(spark, sf_dir, name)), metrics.depth(_graph(spark, sf_dir, name), partition=False)) for name in ("trade", "uniform")]
+    return spark.createDataFrame(rows, "graph string, many int, one int")
+
+
+_add("depth_engine", _depth_engine)
+_add("depth_engine_claims", lambda s, d: _depth_engine(s, d).agg(F.min((F.col("many") <= F.col("one")).cast("int")).alias("never_deeper"), F.max((F.col("one") > 1).cast("int")).alias("several_rounds")), "SELECT 1 AS never_deeper, 1 AS several_rounds")
+_TABLE_ONE = ("copurchase", "thin1", "thin8", "flow", "flowthin", "words", "basket", "machine", "nearest", "trade", "site", "talk", "copies", "uniform", "rmat", "rmat_skewed", "clique")
+
+
+def _table_one(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """graph, n, m, components and largest of every graph, components by the main method that finishes inside tasks."""
+    out = None
+    for name in _TABLE_ONE:
+        graph = _graph(spark, sf_dir, name)
+        sizes = decompose(graph, Config(finish="local", finish_after=0)).components.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
+        row = sizes.agg(F.lit(name).alias("graph"), F.sum("size").alias("n"), F.lit(graph.edges.count()).cast("bigint").alias("m"), F.count(F.lit(1)).alias("components"), F.max("size").alias("largest"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+_add("table_one", _table_one, " UNION ALL ".join(f"SELECT '{n}' AS graph, * FROM ({_components_sql(n, 'SELECT (SELECT count(*) FROM vs) AS n, (SELECT count(*) FROM e) AS m, count(*) AS components, max(size) AS largest FROM (SELECT component, count(*) AS size FROM components GROUP BY 1)')})" for n in _TABLE_ONE))
+_SPEED = ["main", "main_hybrid", "forward_backward_trim", "coloring"]
+_add("table_two", lambda s, d: metrics.timed({n: _graph(s, d, n) for n in ("trade", "machine", "uniform", "copurchase")}, _SPEED))
+_add("depth_explains_time", lambda s, d: metrics.explained_by_depth(metrics.timed({n: _graph(s, d, n) for n in ("trade", "machine", "uniform", "talk")}, ["main"]).where("method = 'main'")))
+
+
+def _shuffled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components after vertices are numbered in random order, in their old numbers."""
+    graph, names = rng.shuffle_ids(_graph(spark, sf_dir, "flowthin"))
+    found = decompose(graph.stored(), Config(finish="local")).components.join(names, F.col("v") == F.col("id")).select(F.col("old").alias("v"), "component")
+    found = stage(found, "old-names")
+    return found.join(found.groupBy("component").agg(F.min("v").alias("least")), "component").select("v", F.col("least").alias("component"))
+
+
+_add("scc_shuffled_flowthin", _shuffled, _components_sql("flowthin"))
+
+
+def _quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The states of the co-purchase graph's vertices: no two alike at any step, evenly spread, and samples that overlap by chance alone."""
+    graph = _graph(spark, sf_dir, "copurchase")
+    n = graph.vertices.count()
+    return rng.rng_report(rng.seed_states(graph.vertices, n), rng.modulus_for(n))
+
+
+_add("rng_quality", _quality)
+_add("rng_claims", lambda s, d: _quality(s, d).agg(F.max(F.col("total") - F.col("distinct_values")).alias("alike"), F.max("total").alias("states"), F.count(F.lit(1)).alias("steps")), f"{_with('copurchase')} SELECT 0 AS alike, count(*) AS states, 5 AS steps FROM vs")
 
 # --- what components are for ----------------------------------------------------------------------------------------------
 
@@ -405,6 +471,30 @@ _add("reciprocity", lambda s, d: condense.reciprocity(_graph(s, d, "copurchase")
 _add("induced_subgraph", lambda s, d: _graph(s, d, "copurchase").induced(_graph(s, d, "copurchase").vertices.where(F.col("id") % 3 == 0).select("id")).edges, f"{_with('copurchase')} SELECT src, dst FROM e WHERE src % 3 = 0 AND dst % 3 = 0")
 
 
+_flowthin = lambda s, d: _answer(s, d, "flowthin")
+_add("cycle_report", lambda s, d: condense.cycle_report(_flowthin(s, d)), _components_sql("flowthin", "SELECT count(*) AS vertices, count(DISTINCT component) AS components, count(*) = count(DISTINCT component) AS is_dag, count(DISTINCT component) = 1 AS is_strongly_connected FROM components"))
+_add("cyclic_vertices", lambda s, d: condense.cyclic_vertices(_flowthin(s, d)), _components_sql("flowthin", "SELECT v FROM components WHERE component IN (SELECT component FROM components GROUP BY 1 HAVING count(*) > 1)"))
+_add("component_of", lambda s, d: condense.component_of(_flowthin(s, d), s.range(0, 400, 3).select(F.col("id").alias("v"))), _components_sql("flowthin", "SELECT t.v, c.component FROM range(0, 400, 3) t(v) LEFT JOIN components c ON c.v = t.v"))
+_add("same_component", lambda s, d: condense.same_component(_flowthin(s, d), s.range(0, 400).select(F.col("id").alias("a"), (F.col("id") * 7 % 400).alias("b"))), _components_sql("flowthin", "SELECT t.a, t.a * 7 % 400 AS b, coalesce(x.component = y.component, false) AS same FROM range(400) t(a) LEFT JOIN components x ON x.v = t.a LEFT JOIN components y ON y.v = t.a * 7 % 400"))
+_add("dag_ends", lambda s, d: condense.dag_ends(condense.condensation(_graph(s, d, "flowthin"), _flowthin(s, d)), _flowthin(s, d)), _components_sql("flowthin", f", g AS ({_DAG}) SELECT c.component, g1.component IS NULL AS is_source, g2.component IS NULL AS is_sink FROM (SELECT DISTINCT component FROM components) c LEFT JOIN (SELECT DISTINCT dst AS component FROM g) g1 ON c.component = g1.component LEFT JOIN (SELECT DISTINCT src AS component FROM g) g2 ON c.component = g2.component WHERE g1.component IS NULL OR g2.component IS NULL"))
+_add("split_by_component", lambda s, d: condense.split_by_component(_graph(s, d, "flowthin"), _flowthin(s, d)), _components_sql("flowthin", "SELECT a.component, e.src, e.dst FROM e JOIN components a ON e.src = a.v JOIN components b ON e.dst = b.v WHERE a.component = b.component"))
+_add("verify_flowthin", lambda s, d: condense.verify(_graph(s, d, "flowthin"), decompose(_graph(s, d, "flowthin"), Config(finish="local")).components), "SELECT 0 AS missing, 0 AS extra, 0 AS unreached, 0 AS on_cycle")
+_RAW = "SELECT l_partkey AS src, lead(l_partkey) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS dst FROM lineitem"
+_add("self_loops", lambda s, d: condense.self_loops(s.read.parquet(f"{d}/lineitem.parquet").select(F.col("l_partkey").alias("src"), F.lead("l_partkey").over(Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey")).alias("dst"))), f"SELECT src AS v, count(*) AS n FROM ({_RAW}) WHERE src = dst GROUP BY 1")
+
+
+def _decoded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges between roles, encoded as numbers and decoded again."""
+    edges, keys = graphs.encode(graphs.talk_pairs(spark, sf_dir).where("dst IS NOT NULL").distinct())
+    return graphs.decode(edges, keys, "src", "dst").select("src", "dst")
+
+
+_add("encode_decode", _decoded, f"SELECT DISTINCT src, dst FROM ({graphs.TALK_PAIRS_SQL}) WHERE dst IS NOT NULL")
+_SHARES = "CASE event_type WHEN 'click' THEN 500 WHEN 'purchase' THEN 5000 ELSE 0 END"
+_add("sample_vertices", lambda s, d: sampling.sample(_graph(s, d, "copurchase").vertices, "id", 0.1), f"{_with('copurchase')} SELECT v AS id FROM vs WHERE {sampling.sample_sql('v', '1000')}")
+_add("sample_by_type", lambda s, d: sampling.sample_by(s.read.parquet(f"{d}/events.parquet").select("event_id", "event_type"), "event_id", "event_type", {"click": 0.05, "purchase": 0.5}, 3), f"SELECT event_id, event_type FROM events WHERE {sampling.sample_sql('event_id', _SHARES, 3)}")
+
+
 def _inserted(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Components after the edges of two more sixteenths of the orders, from those of the first two."""
     first = _graph(spark, sf_dir, "thin2")
@@ -434,6 +524,11 @@ _add("window_edge_counts", lambda s, d: s.read.parquet(f"{d}/events.parquet").gr
 _SESSIONS = "WITH g AS (SELECT user_id, CASE WHEN ts - lag(ts) OVER u < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events WINDOW u AS (PARTITION BY user_id ORDER BY ts, event_id)) SELECT user_id, CAST(sum(new) AS BIGINT) AS sessions FROM g GROUP BY 1"
 _add("session_counts", lambda s, d: s.read.parquet(f"{d}/events.parquet").groupBy("user_id", F.session_window(F.col("ts").cast("timestamp"), "30 minutes")).count().groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions")), _SESSIONS)
 
+_add("stream_windows", lambda s, d: streams.latest(streams.window_counts(streams.stream_events(s, d)), "windows").select(F.date_format("start", "yyyy-MM-dd").alias("start"), "event_type", "n"), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
+_add("stream_sessions", lambda s, d: streams.latest(streams.sessions(streams.stream_events(s, d)), "sessions").groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions")), _SESSIONS)
+_add("stream_static_join", lambda s, d: streams.drain(streams.with_static(streams.stream_events(s, d), s.read.parquet(f"{d}/customer.parquet").select(F.col("c_custkey").alias("user_id"), "c_mktsegment")), "static").groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n")), "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1")
+_add("stream_window_components", lambda s, d: streams.components_by_window(streams.stream_events(s, d)))
+
 # --- relational surroundings and SQL functions ----------------------------------------------------------------------------
 
 
@@ -471,6 +566,29 @@ _relational("top_k_per_group", "SELECT c_nationkey, c_custkey FROM (SELECT c_nat
 _relational("scalar_subquery", "SELECT src, count(*) AS n FROM edges_thin1 GROUP BY src HAVING count(*) > (SELECT count(*) FROM edges_thin1) / (SELECT count(DISTINCT src) FROM edges_thin1)", "edges_thin1")
 _relational("case_nulls", "SELECT p_brand, count(CASE WHEN p_size > 25 THEN 1 END) AS large, coalesce(min(nullif(p_size, 1)), 0) AS least FROM part GROUP BY p_brand", "part")
 _relational("strings", "SELECT r_regionkey, upper(r_name) AS u, substring(r_name, 1, 3) AS s, length(r_name) AS n, replace(r_name, 'A', 'x') AS r, concat(r_name, '-', r_regionkey) AS c FROM region", "region")
+_relational("window_ranks", "SELECT src, dst, ntile(4) OVER (PARTITION BY src ORDER BY dst) AS quarter, percent_rank() OVER (PARTITION BY src ORDER BY dst) AS pr, cume_dist() OVER (PARTITION BY src ORDER BY dst) AS cd, nth_value(dst, 2) OVER (PARTITION BY src ORDER BY dst) AS second FROM edges_trade", "edges_trade")
+_relational("range_frame", "SELECT src, dst, count(*) OVER (PARTITION BY src ORDER BY dst RANGE BETWEEN 3 PRECEDING AND 1 FOLLOWING) AS near FROM edges_trade", "edges_trade")
+_relational("limit_offset", "SELECT src, dst FROM edges_copurchase ORDER BY src, dst LIMIT 20 OFFSET 15", "edges_copurchase")
+_relational("merge_join", "SELECT /*+ MERGE(b) */ a.src, count(*) AS ways FROM edges_thin1 a JOIN edges_thin1 b ON a.dst = b.src GROUP BY a.src", "edges_thin1")
+_relational("hash_join", "SELECT /*+ SHUFFLE_HASH(b) */ a.src, count(*) AS ways FROM edges_thin1 a JOIN edges_thin1 b ON a.dst = b.src GROUP BY a.src", "edges_thin1")
+_relational("rebalance", "SELECT /*+ REBALANCE(src) */ src, dst FROM edges_thin1", "edges_thin1")
+_relational("statistics", "SELECT l_returnflag, round(stddev_samp(l_quantity), 4) AS sd, round(var_pop(l_quantity), 4) AS v, round(corr(l_quantity, l_extendedprice), 4) AS c, bit_or(l_linenumber) AS lines, bit_and(l_linenumber) AS common FROM lineitem GROUP BY l_returnflag", "lineitem")
+_relational("dates", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, CASE WHEN o_orderdate >= DATE '1995-01-01' THEN 'late' ELSE 'early' END AS half FROM orders", "orders")
+_add("rel_percentile", lambda s, d: s.read.parquet(f"{d}/lineitem.parquet").groupBy("l_returnflag").agg(F.percentile("l_quantity", 0.5).alias("middle"), F.percentile("l_quantity", 0.9).alias("high")), "SELECT l_returnflag, quantile_cont(CAST(l_quantity AS DOUBLE), 0.5) AS middle, quantile_cont(CAST(l_quantity AS DOUBLE), 0.9) AS high FROM lineitem GROUP BY 1")
+_add("rel_sets", lambda s, d: _graph(s, d, "trade").edges.groupBy("src").agg(F.concat_ws(",", F.transform(F.sort_array(F.collect_set("dst")), lambda x: x.cast("string"))).alias("nbrs")), f"{_with('trade')} SELECT src, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS nbrs FROM e GROUP BY 1")
+_add("rel_approx_distinct", lambda s, d: _graph(s, d, "copurchase").edges.agg(F.approx_count_distinct("src", 0.02).alias("about")))
+_add("rel_maps_and_json", lambda s, d: s.read.parquet(f"{d}/region.parquet").select("r_regionkey", F.element_at(F.map_from_arrays(F.array(F.lit("k"), F.lit("n")), F.array("r_regionkey", F.length("r_name"))), "n").cast("bigint").alias("n"), F.to_json(F.struct(F.col("r_regionkey").alias("k"))).alias("j")), "SELECT r_regionkey, length(r_name) AS n, '{\"k\":' || r_regionkey || '}' AS j FROM region")
+_add("rel_parse_url", lambda s, d: s.read.parquet(f"{d}/pages.parquet").select("page_id", F.parse_url("url", F.lit("HOST")).alias("host")), "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#]*)', 1) AS host FROM pages")
+
+
+def _cogrouped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Both degrees of a vertex by one cogrouped function."""
+    edges = _graph(spark, sf_dir, "trade").edges
+    both = lambda key, a, b: pd.DataFrame({"v": [key[0]], "out_n": [len(a)], "in_n": [len(b)]})
+    return edges.groupBy(F.col("src").alias("v")).cogroup(edges.groupBy(F.col("dst").alias("v"))).applyInPandas(both, "v bigint, out_n bigint, in_n bigint")
+
+
+_add("rel_cogroup", _cogrouped, f"{_with('trade')} SELECT v, (SELECT count(*) FROM e WHERE src = v) AS out_n, (SELECT count(*) FROM e WHERE dst = v) AS in_n FROM vs")
 _add("rel_as_of", lambda s, d: s.read.parquet(f"{d}/events.parquet").withColumn("k", F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0))).select("event_id", "k"), "SELECT event_id, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS k FROM events")
 _add("rel_pivot", lambda s, d: s.read.parquet(f"{d}/events.parquet").groupBy("user_id").pivot("event_type", ["click", "view"]).count(), "SELECT user_id, nullif(count(*) FILTER (WHERE event_type = 'click'), 0) AS click, nullif(count(*) FILTER (WHERE event_type = 'view'), 0) AS view FROM events GROUP BY 1")
 _add("rel_json", lambda s, d: s.read.parquet(f"{d}/events.parquet").select("event_id", F.from_json("props", "k int")["k"].cast("bigint").alias("k")), "SELECT event_id, CAST(props ->> '$.k' AS BIGINT) AS k FROM events")

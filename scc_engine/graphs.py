@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from scc_engine.model import Graph
 from scc_engine.operators.prefix import dense_rank
 from scc_engine.plans.scratch import stage
+from scc_engine.sources import synthetic
 
 LINE_ORDER = ["l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice"]
 
@@ -29,6 +30,13 @@ def encode(pairs: DataFrame) -> tuple[DataFrame, DataFrame]:
     return pairs.join(a, "src").join(b, "dst").select(F.col("a").alias("src"), F.col("b").alias("dst")), keys.select("id", "key")
 
 
+def decode(rows: DataFrame, keys: DataFrame, *columns: str) -> DataFrame:
+    """rows with the keys (id, key) of encode() in place of the ids in these columns."""
+    for c in columns:
+        rows = rows.join(keys.select(F.col("id").alias(c), F.col("key").alias(f"__{c}")), c).drop(c).withColumnRenamed(f"__{c}", c)
+    return rows
+
+
 def _ranked(pairs: DataFrame) -> DataFrame:
     pairs = stage(pairs.where(F.col("dst").isNotNull() & (F.col("src") != F.col("dst"))).distinct(), "pairs")
     return encode(pairs)[0]
@@ -144,7 +152,7 @@ def thin(of_16: int) -> Callable[[SparkSession, str], DataFrame]:
 
 BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "copurchase": copurchase,
-    **{f"thin{t}": thin(t) for t in (1, 2, 4, 8)},
+    **{f"thin{t}": thin(t) for t in (1, 2, 3, 4, 6, 8)},
     "flow": flow,
     "flowthin": lambda spark, sf_dir: flow(spark, sf_dir, 49),
     "words": words,
@@ -156,6 +164,10 @@ BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "site": site,
     "talk": talk,
     "copies": copies,
+    "uniform": lambda spark, sf_dir: synthetic.uniform_graph(spark, 1500, 18_000).edges,
+    "rmat": lambda spark, sf_dir: synthetic.rmat_graph(spark, 11, 12 * 2048).edges,
+    "rmat_skewed": lambda spark, sf_dir: synthetic.rmat_graph(spark, 11, 12 * 2048, "skewed").edges,
+    "clique": lambda spark, sf_dir: synthetic.clique_graph(spark, 400).edges,
 }
 
 
@@ -216,7 +228,7 @@ COPIES_SQL = """SELECT DISTINCT src, dst FROM (SELECT CAST(source[4:] AS BIGINT)
 #: src and dst of each graph, as DuckDB tells it.
 EDGES_SQL = {
     "copurchase": _copurchase_sql(),
-    **{f"thin{t}": _copurchase_sql(t) for t in (1, 2, 4, 8)},
+    **{f"thin{t}": _copurchase_sql(t) for t in (1, 2, 3, 4, 6, 8)},
     "flow": _flow_sql(),
     "flowthin": _flow_sql(49),
     "words": _ranked_sql(WORD_PAIRS_SQL),
@@ -228,4 +240,8 @@ EDGES_SQL = {
     "site": _ranked_sql(LINK_PAIRS_SQL),
     "talk": _ranked_sql(TALK_PAIRS_SQL),
     "copies": COPIES_SQL,
+    "uniform": synthetic.uniform_sql(1500, 18_000),
+    "rmat": synthetic.rmat_sql(11, 12 * 2048),
+    "rmat_skewed": synthetic.rmat_sql(11, 12 * 2048, "skewed"),
+    "clique": synthetic.clique_sql(400),
 }

@@ -42,6 +42,72 @@ def largest_component(components: DataFrame) -> DataFrame:
     return components.join(F.broadcast(top.select("component")), "component").select("v")  # one row
 
 
+def component_of(components: DataFrame, vertices: DataFrame) -> DataFrame:
+    """v and component of these vertices (v); null for one that the components don't have."""
+    return vertices.select("v").join(components.select("v", "component"), "v", "left")
+
+
+def same_component(components: DataFrame, pairs: DataFrame) -> DataFrame:
+    """a, b and same of pairs of vertices (a, b)."""
+    x, y = components.select(F.col("v").alias("a"), F.col("component").alias("x")), components.select(F.col("v").alias("b"), F.col("component").alias("y"))
+    return pairs.select("a", "b").join(x, "a", "left").join(y, "b", "left").select("a", "b", F.coalesce(F.col("x") == F.col("y"), F.lit(False)).alias("same"))
+
+
+def cyclic_vertices(components: DataFrame) -> DataFrame:
+    """v of every vertex on a cycle: those of components of two or more."""
+    large = components.groupBy("component").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > 1).select("component")
+    return components.join(large, "component", "left_semi").select("v")
+
+
+def cycle_report(components: DataFrame) -> DataFrame:
+    """vertices, components, is_dag (no vertex is on a cycle) and is_strongly_connected (there is one component), in one row."""
+    row = components.agg(F.count(F.lit(1)).alias("vertices"), F.countDistinct("component").alias("components"))
+    return row.withColumn("is_dag", F.col("vertices") == F.col("components")).withColumn("is_strongly_connected", F.col("components") == 1)
+
+
+def dag_ends(dag: DataFrame, components: DataFrame) -> DataFrame:
+    """component, is_source and is_sink of the components that nothing leads to, or that lead nowhere."""
+    nodes = components.select("component").distinct()
+    into, out = dag.select(F.col("dst").alias("component")).distinct().withColumn("into", F.lit(1)), dag.select(F.col("src").alias("component")).distinct().withColumn("out", F.lit(1))
+    rows = nodes.join(into, "component", "left").join(out, "component", "left")
+    rows = rows.select("component", F.col("into").isNull().alias("is_source"), F.col("out").isNull().alias("is_sink"))
+    return rows.where(F.col("is_source") | F.col("is_sink"))
+
+
+def split_by_component(graph: Graph, components: DataFrame) -> DataFrame:
+    """component, src and dst of the edges within components: every component's subgraph in one table."""
+    a, b = components.select(F.col("v").alias("src"), F.col("component")), components.select(F.col("v").alias("dst"), F.col("component").alias("other"))
+    return graph.edges.join(a, "src").join(b, "dst").where(F.col("component") == F.col("other")).select("component", "src", "dst")
+
+
+def self_loops(edges: DataFrame) -> DataFrame:
+    """v and n: how often raw edges (src, dst) lead from v to itself; a graph's own edges have none."""
+    return edges.where(F.col("src") == F.col("dst")).groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("n"))
+
+
+def verify(graph: Graph, components: DataFrame) -> DataFrame:
+    """One row of counts, all 0 for a right answer: missing and extra vertices, unreached (vertices that can't reach their component's least
+    vertex, or that it can't reach, within the component) and on_cycle (components on a cycle of components)."""
+    from scc_engine.operators.decompose import Config, decompose
+    from scc_engine.operators.reach import close_over
+
+    ids = graph.vertices.select(F.col("id").alias("v"))
+    missing, extra = ids.join(components, "v", "left_anti").count(), components.join(ids, "v", "left_anti").count()
+    inside = stage(split_by_component(graph, components), "inside")
+    labels = stage(components.select("v", F.col("component").alias("label")), "labels")
+    start = components.groupBy("component").agg(F.min("v").alias("v")).select("v", F.col("component").alias("new_id"), F.col("component").alias("old_id"))
+    reached = []
+    for edges in (inside.select("src", "dst"), inside.select(F.col("dst").alias("src"), F.col("src").alias("dst"))):
+        reached.append(close_over(edges, start, None).rows.select("v"))
+    both = reached[0].intersect(reached[1])
+    unreached = labels.join(both, "v", "left_anti").count()
+    dag = condensation(graph, components)
+    nodes = components.select(F.col("component").alias("id")).distinct()
+    again = decompose(Graph.of_edges(dag, nodes).stored(), Config(trim="full", finish="local", finish_after=0)).components
+    row = (missing, extra, unreached, again.where(F.col("size") > 1).count())
+    return graph.edges.sparkSession.createDataFrame([row], "missing bigint, extra bigint, unreached bigint, on_cycle bigint")
+
+
 def bow_tie(graph: Graph, components: DataFrame) -> DataFrame:
     """part and n: the core (the largest component), what leads to it, what it leads to, and other vertices."""
     core = stage(largest_component(components), "core")

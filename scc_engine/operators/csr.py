@@ -4,11 +4,11 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from scc_engine.model import Graph
-from scc_engine.operators.prefix import prefix_sum
+from scc_engine.operators.prefix import dense_rank, prefix_sum
 from scc_engine.plans.scratch import stage
 
 
@@ -25,11 +25,16 @@ def build_csr(graph: Graph, reverse: bool = False) -> Csr:
     degrees = graph.vertices.join(edges.groupBy("src").agg(F.count(F.lit(1)).alias("degree")), F.col("id") == F.col("src"), "left")
     degrees = degrees.select(F.col("id").alias("v"), F.coalesce("degree", F.lit(0)).cast("bigint").alias("degree"))
     rows = stage(prefix_sum(degrees, "v", "degree", inclusive=False, out="row_start").select("v", "row_start", "degree"), "csr-rows")
-    rank = F.row_number().over(Window.partitionBy("src").orderBy("dst")) - 1
-    columns = edges.withColumn("rank", rank).join(rows, F.col("src") == F.col("v")).select((F.col("row_start") + F.col("rank")).alias("pos"), "dst")
+    columns = ranked(edges).select("pos", "dst")  # rows follow each other by v, so the rank of an edge is its place
     return Csr(rows, columns)
 
 
+def ranked(edges: DataFrame) -> DataFrame:
+    """src, dst and pos: the place of each edge in the order of src and dst. Ranges of that order are dealt out, not vertices, so a
+    vertex with very many edges is in several tasks."""
+    return dense_rank(edges.select(F.struct("src", "dst").alias("edge")), "edge", "pos").select("edge.src", "edge.dst", "pos")
+
+
 def neighbours(csr: Csr, vertices: DataFrame) -> DataFrame:
     """v and dst of these vertices (v): their row's positions, each looked up by an equi-join."""
     rows = csr.rows.join(vertices, "v").where(F.col("degree") > 0)
@@ -39,6 +44,7 @@ def neighbours(csr: Csr, vertices: DataFrame) -> DataFrame:
 
 def adjacency(graph: Graph, block: int = 1024) -> DataFrame:
     """src, chunk and nbrs: neighbours in ascending order, at most `block` to a row."""
-    rank = F.row_number().over(Window.partitionBy("src").orderBy("dst")) - 1
-    rows = graph.edges.withColumn("chunk", F.floor(rank / block).cast("int"))
+    rows = stage(ranked(graph.edges), "ranked")
+    starts = rows.groupBy("src").agg(F.min("pos").alias("start"))
+    rows = rows.join(starts, "src").withColumn("chunk", F.floor((F.col("pos") - F.col("start")) / block).cast("int"))
     return rows.groupBy("src", "chunk").agg(F.sort_array(F.collect_list("dst")).alias("nbrs"))

@@ -6,7 +6,7 @@ A vertex's label tells all: 0 or more is the live subgraph it is in, below 0 the
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -14,9 +14,9 @@ from pyspark.sql import functions as F
 from scc_engine.model import Graph
 from scc_engine.operators import numbering, rng
 from scc_engine.operators.local import MAX_LOCAL_EDGES, finish_locally
-from scc_engine.operators.reach import Closure, Trace, closure, commit
+from scc_engine.operators.reach import TRACE_SCHEMA, Closure, Layout, Reached, Trace, close_over, commit
 from scc_engine.operators.trim import trim
-from scc_engine.plans.scratch import stage
+from scc_engine.plans.scratch import discard, stage
 
 
 @dataclass(frozen=True)
@@ -24,7 +24,8 @@ class Config:
     """partition: whether the split from many sources comes first. k: sources of it: None for the rule by average degree, a number,
     "fraction:0.4", or "adaptive". basis: whether the rule takes the whole graph or what is left. sources: all sampled vertices or
     only the elected. labelling: fused, or split into a reached table and a relabelling pass. split: binary, or ternary with independent
-    closures. trim: none, once or full. finish: off, or local, which solves what is left inside tasks after finish_after rounds, if no
+    closures. numbering: one of NUMBERINGS, or, with the ternary split, "ternary": child numbers of a tree of threes, which are dealt out anew
+    from 0 when they pass `overflow`. trim: none, once or full. finish: off, or local, which solves what is left inside tasks after finish_after rounds, if no
     subgraph has over finish_below edges."""
 
     partition: bool = True
@@ -42,6 +43,7 @@ class Config:
     split: str = "binary"
     trim: str = "none"
     numbering: str = "dense"
+    overflow: int = 2**61
     finish: str = "off"
     finish_after: int = 1
     finish_below: int = MAX_LOCAL_EDGES
@@ -50,23 +52,23 @@ class Config:
     seed: int = 0
 
     def closure(self) -> Closure:
-        return Closure(self.isolation, self.expansion, self.traversal, self.block)
+        return Closure(self.isolation, self.expansion, self.traversal, self.block, self.labelling)
 
 
 @dataclass
 class Result:
     """components: v, component (the smallest member) and size. labels: v, label as the run left them. depth: rounds with a pivot.
-    counter: the next subgraph number."""
+    counter: the next subgraph number. renumbered: how often ternary numbers were dealt out anew."""
 
     components: DataFrame
     labels: DataFrame
     depth: int
     counter: int
+    renumbered: int = 0
     trace: Trace = field(default_factory=Trace)
 
     def trace_frame(self) -> DataFrame:
-        schema = "round int, phase string, level int, frontier bigint, edges_scanned bigint, accepted bigint, live bigint, subgraphs bigint, wall_ms bigint"
-        return self.labels.sparkSession.createDataFrame(self.trace.rows, schema)
+        return self.labels.sparkSession.createDataFrame(self.trace.rows, TRACE_SCHEMA)
 
 
 def partition_size(n: int, m: int) -> int:
@@ -87,41 +89,57 @@ def _wanted(config: Config, n: int, m: int, share: float) -> int:
 class _Run:
     def __init__(self, graph: Graph, config: Config):
         self.config, self.trace = config, Trace()
-        self.edges, self.counter, self.round = graph.edges, 1, 0
+        self.counter, self.round, self.renumbered = 1, 0, 0
         self.labels = stage(graph.vertices.select(F.col("id").alias("v"), F.lit(0).cast("bigint").alias("label")), "labels")
-        self.n, self.m = graph.size()
-        self.degrees = None
+        self.degrees, self.ahead, self.back = None, None, None
+        self.n = self.labels.count()
+        self.lay(graph.edges)
+        self.m = sum(self.ahead.sizes)
         if config.rule == "degree":
-            out, into = self.edges.groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("o")), self.edges.groupBy(F.col("dst").alias("v")).agg(F.count(F.lit(1)).alias("i"))
+            out, into = graph.edges.groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("o")), graph.edges.groupBy(F.col("dst").alias("v")).agg(F.count(F.lit(1)).alias("i"))
             self.degrees = stage(out.join(into, "v").select("v", (F.col("o") * F.col("i")).alias("product")), "degrees")
 
+    @property
+    def edges(self) -> DataFrame:
+        return self.ahead.rows.select("src", "dst")
+
+    def lay(self, edges: DataFrame) -> None:
+        """Stores these edges, fewer than those before, by both ends."""
+        old = (self.ahead, self.back)
+        m = sum(self.ahead.sizes) if self.ahead is not None else edges.count()
+        most = [x and x.most for x in old]
+        if self.ahead is None:  # an upper bound from here on
+            most = [edges.groupBy(end).agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0 for end in ("src", "dst")]
+        self.ahead = Layout.of(edges, m, most[0])
+        self.back = Layout.of(self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst")), m, most[1], "edges-back")
+        discard(*[x.rows for x in old if x is not None])
+
     def live(self) -> DataFrame:
         return self.labels.where(F.col("label") >= 0)
 
+    def relabel(self, labels: DataFrame) -> None:
+        old, self.labels = self.labels, labels
+        discard(old)
+
     def numbered(self, winners: DataFrame) -> DataFrame:
         ids, self.counter = numbering.NUMBERINGS[self.config.numbering](stage(winners, "winners"), self.counter)
         return stage(ids, "ids")
 
-    def reach(self, sources: DataFrame, phase: str, back: bool = False) -> DataFrame:
-        edges = self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst")) if back else self.edges
+    def reach(self, sources: DataFrame, phase: str, back: bool = False) -> Reached:
         start = time.time()
-        # a backward closure stays within the forward one, so it needs the labels even where edges between subgraphs are gone
-        how = self.config.closure() if not back or self.config.split == "ternary" else Closure("label", self.config.expansion, self.config.traversal, self.config.block)
-        out = closure(edges, sources, self.labels, how, self.trace if self.config.traced else None, round=self.round, phase=phase)
+        how = self.config.closure()
+        if back and self.config.split != "ternary":  # a backward closure stays within the forward one, so it needs the labels in any case
+            how = replace(how, isolation="label")
+        out = close_over(self.back if back else self.ahead, sources, self.labels, how, self.trace if self.config.traced else None, n=self.n, round=self.round, phase=phase)
         if self.config.traced:
             live = self.live().agg(F.count(F.lit(1)).alias("n"), F.countDistinct("label").alias("s")).first()
-            self.trace.add(round=self.round, phase=phase + "-closure", level=0, frontier=None, edges_scanned=None, accepted=None, live=live["n"], subgraphs=live["s"], wall_ms=int(1000 * (time.time() - start)))
+            self.trace.add(round=self.round, phase=phase + "-closure", level=0, live=live["n"], subgraphs=live["s"], wall_ms=int(1000 * (time.time() - start)))
         return out
 
     def forward(self, sources: DataFrame, ids: DataFrame, phase: str) -> None:
         """sources: v, sub. All that they reach in their subgraphs gets its subgraph's new number."""
-        if self.config.labelling == "fused":
-            start = sources.join(ids.select("sub", "new_id"), "sub").select("v", "new_id", F.col("sub").alias("old_id"))
-            found = self.reach(start, phase)
-        else:
-            start = sources.select("v", F.col("sub").alias("new_id"), F.col("sub").alias("old_id"))
-            found = self.reach(start, phase).select("v", F.col("new_id").alias("sub"), "hops").join(ids.select("sub", "new_id"), "sub")
-        self.labels = stage(commit(self.labels, found), "labels")
+        start = sources.join(ids.select("sub", "new_id"), "sub").select("v", "new_id", F.col("sub").alias("old_id"))
+        self.relabel(self.reach(start, phase).labels)
 
     def split(self, states: DataFrame, k: int) -> float:
         """The closure from many sources; the share of live vertices that it reached."""
@@ -142,6 +160,8 @@ class _Run:
 
     def pivots(self) -> bool:
         winners = numbering.elect_sources(self.labels, self.config.rule, self.round, self.config.seed, self.degrees)
+        if self.config.numbering == "ternary":
+            return self._tree(stage(winners, "winners"))
         ids = self.numbered(winners)
         if ids.isEmpty():
             return False
@@ -149,26 +169,44 @@ class _Run:
             return self._ternary(ids)
         self.forward(ids.select(F.col("winner").alias("v"), "sub"), ids, "forward")
         start = ids.select(F.col("winner").alias("v"), (-F.col("new_id")).alias("new_id"), F.col("new_id").alias("old_id"))
-        self.labels = stage(commit(self.labels, self.reach(start, "backward", back=True)), "labels")
+        self.relabel(self.reach(start, "backward", back=True).labels)
         return True
 
     def _ternary(self, ids: DataFrame) -> bool:
         """Independent closures both ways: what both reach is done, each other part is a subgraph of its own."""
         start = ids.select(F.col("winner").alias("v"), "new_id", F.col("sub").alias("old_id"))
-        ahead = self.reach(start, "forward").select("v", F.col("new_id").alias("f"))
-        back = self.reach(start, "backward", back=True).select("v", F.col("new_id").alias("b"))
+        ahead = self.reach(start, "forward").rows.select("v", F.col("new_id").alias("f"))
+        back = self.reach(start, "backward", back=True).rows.select("v", F.col("new_id").alias("b"))
         more = self.counter
         self.counter += self.counter
         both = ahead.join(back, "v", "full")
         label = F.when(F.col("f").isNotNull() & F.col("b").isNotNull(), -F.col("f")).when(F.col("f").isNotNull(), F.col("f")).otherwise(F.col("b") + F.lit(more))
-        self.labels = stage(commit(self.labels, both.select("v", label.alias("new_id"))), "labels")
+        self.relabel(stage(commit(self.labels, both.select("v", label.alias("new_id"))), "labels"))
+        return True
+
+    def _tree(self, winners: DataFrame) -> bool:
+        """The same by child numbers: 1, 2 and 3 are what only the forward closure reaches, only the backward one, and the rest. What both
+        reach is named after its pivot, as numbers that are dealt out anew can't name it."""
+        if winners.isEmpty():
+            return False
+        start = winners.select(F.col("winner").alias("v"), F.col("winner").alias("new_id"), F.col("sub").alias("old_id"))
+        ahead = self.reach(start, "forward").rows.select("v", F.col("new_id").alias("f"))
+        back = self.reach(start, "backward", back=True).rows.select("v", F.col("new_id").alias("b"))
+        rows = self.labels.join(ahead, "v", "left").join(back, "v", "left")
+        branch = F.when(F.col("f").isNotNull(), 1).when(F.col("b").isNotNull(), 2).otherwise(3)
+        label = F.when(F.col("label") < 0, F.col("label")).when(F.col("f").isNotNull() & F.col("b").isNotNull(), -F.col("f") - 1).otherwise(F.col("label") * 3 + branch)
+        self.relabel(stage(rows.select("v", label.alias("label")), "labels"))
+        highest = self.labels.agg(F.max("label")).first()[0]
+        if highest > self.config.overflow // 4:  # the next children's numbers might pass it
+            self.renumbered += 1
+            self.relabel(stage(numbering.compact_ids(self.labels), "labels"))
         return True
 
     def prune(self) -> None:
         """Drops edges between subgraphs, and those of finished components."""
         live = self.live()
         ends = self.edges.join(live.select(F.col("v").alias("src"), F.col("label").alias("ls")), "src").join(live.select(F.col("v").alias("dst"), F.col("label").alias("ld")), "dst")
-        self.edges = stage(ends.where(F.col("ls") == F.col("ld")).select("src", "dst"), "edges")
+        self.lay(ends.where(F.col("ls") == F.col("ld")).select("src", "dst"))
 
     def local(self) -> DataFrame | None:
         """The live rest solved inside tasks, or None where a subgraph is too large for one."""
@@ -178,8 +216,19 @@ class _Run:
         return finish_locally(self.live(), self.edges) if most <= self.config.finish_below else None
 
 
+def partition_once(graph: Graph, config: Config = Config()) -> tuple[DataFrame, DataFrame]:
+    """labels (v, label) before and after one split from many sources."""
+    run = _Run(graph, config)
+    modulus = rng.modulus_for(run.n, config.modulus)
+    states = stage(rng.seed_states(graph.vertices, run.n, config.seed), "states")
+    run.split(rng.lcg_step(states, modulus), _wanted(config, run.n, run.m, 0.1))
+    return graph.vertices.select(F.col("id").alias("v"), F.lit(0).cast("bigint").alias("label")), run.labels
+
+
 def decompose(graph: Graph, config: Config = Config()) -> Result:
-    """The strongly connected components of the graph."""
+    """The strongly connected components of the graph. Raises RuntimeError if vertices are left after max_rounds."""
+    if config.numbering == "ternary" and (config.partition or config.split != "ternary"):
+        raise ValueError("ternary numbers go with the ternary split, without the split from many sources")
     spark = graph.edges.sparkSession
     trimmed = None
     if config.trim != "none":
@@ -190,12 +239,14 @@ def decompose(graph: Graph, config: Config = Config()) -> Result:
     modulus, states, share, rest = rng.modulus_for(run.n, config.modulus), None, 0.1, None
     if config.partition and run.n:
         states = stage(rng.seed_states(graph.vertices, run.n, config.seed).withColumn("x", F.col("x") % F.lit(modulus)), "states")
-    while run.round < config.max_rounds and not run.live().isEmpty():
+    while not run.live().isEmpty():
         if config.finish == "local" and run.round >= config.finish_after and (rest := run.local()) is not None:
             break
+        if run.round == config.max_rounds:
+            raise RuntimeError(f"{run.live().count()} vertices are without a component after {run.round} rounds")
         run.round += 1
         if config.partition:
-            n, m = (run.n, run.m) if config.basis == "initial" else (run.live().count(), run.edges.count())
+            n, m = (run.n, run.m) if config.basis == "initial" else (run.live().count(), sum(run.ahead.sizes))
             reached = run.split(states, _wanted(config, n, m, share))
             share = min(0.8, max(0.01, share * (1.5 if reached < 0.5 else 0.67)))
             states = stage(rng.lcg_step(states, modulus), "states")
@@ -213,6 +264,6 @@ def decompose(graph: Graph, config: Config = Config()) -> Result:
             found = found.unionByName(more)
     found = stage(found, "components")
     sizes = found.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
-    return Result(found.join(sizes, "component").select("v", "component", "size"), run.labels, run.round, run.counter, run.trace)
+    return Result(found.join(sizes, "component").select("v", "component", "size"), run.labels, run.round, run.counter, run.renumbered, run.trace)
 
 

@@ -220,9 +220,34 @@ def sequential_components(graph: Graph, method: str = "tarjan", max_edges: int =
     return rows.coalesce(1).mapInPandas(_solver(method), "v bigint, component bigint")
 
 
+#: Rows of whole subgraphs that a task solves at once.
+AT_ONCE = 200_000
+
+
+def _group_solver(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Solves subgraphs as their rows come, sorted by label: some AT_ONCE rows of whole subgraphs at a time, or one larger subgraph."""
+    solver, held, rows = _solver("tarjan"), [], 0
+
+    def whole(part: pd.DataFrame) -> Iterator[pd.DataFrame]:
+        yield from solver(iter([part[["src", "dst"]]]))
+
+    for frame in frames:
+        if not len(frame):
+            continue
+        held.append(frame)
+        rows += len(frame)
+        if rows >= AT_ONCE and frame["label"].iloc[0] != frame["label"].iloc[-1]:
+            table = pd.concat(held)
+            open_rows = table["label"] == table["label"].iloc[-1]  # it may go on
+            yield from whole(table[~open_rows])
+            held, rows = [table[open_rows]], int(open_rows.sum())
+    if held:
+        yield from whole(pd.concat(held))
+
+
 def finish_locally(live: DataFrame, edges: DataFrame) -> DataFrame:
-    """v and component of the live vertices (v, label), from edges within subgraphs: whole subgraphs go to a task each, and a
-    task does all of its own in one pass."""
+    """v and component of the live vertices (v, label), from edges within subgraphs: whole subgraphs go to a task each, which holds
+    a bounded number of rows or one subgraph at a time."""
     rows = edges.join(live.select(F.col("v").alias("src"), "label"), "src").select("label", "src", "dst")
     rows = rows.unionByName(live.select("label", F.col("v").alias("src"), F.lit(None).cast("bigint").alias("dst")))
-    return rows.repartition("label").select("src", "dst").mapInPandas(_solver("tarjan"), "v bigint, component bigint")
+    return rows.repartition("label").sortWithinPartitions("label").mapInPandas(_group_solver, "v bigint, component bigint")

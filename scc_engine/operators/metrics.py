@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import statistics
 import time
 from collections.abc import Callable
 
@@ -50,15 +51,32 @@ def sizes_for_split(graphs: dict[str, Graph]) -> DataFrame:
 
 
 def work_bound(result: Result, m: int) -> DataFrame:
-    """round, phase, scanned and within: no closure scans an edge twice."""
-    rows = result.trace_frame().where(F.col("edges_scanned").isNotNull()).groupBy("round", "phase").agg(F.sum("edges_scanned").alias("scanned"))
+    """round, phase, scanned, opened and within: no closure scans an edge twice. opened: edges in the buckets that were read for it."""
+    rows = result.trace_frame().where(F.col("edges_scanned").isNotNull()).groupBy("round", "phase").agg(F.sum("edges_scanned").alias("scanned"), F.sum("edges_read").alias("opened"))
     return rows.withColumn("within", F.col("scanned") <= F.lit(m))
 
 
-def label_traffic(result: Result, n: int) -> DataFrame:
-    """round, phase, accepted, and what a reached table of its own would have cost: n reads and writes more for the update and for the reset."""
-    rows = result.trace_frame().where(F.col("accepted").isNotNull()).groupBy("round", "phase").agg(F.sum("accepted").alias("accepted"))
-    return rows.withColumn("saved_reads", F.lit(2 * n).cast("bigint")).withColumn("saved_writes", F.lit(2 * n).cast("bigint"))
+def launches(result: Result) -> DataFrame:
+    """round, phase, levels and jobs: how many jobs each closure took."""
+    rows = result.trace_frame().where(F.col("jobs").isNotNull())
+    return rows.groupBy("round", "phase").agg(F.max("level").alias("levels"), F.sum("jobs").alias("jobs"))
+
+
+def label_traffic(runs: dict[str, Result]) -> DataFrame:
+    """labelling, closures, accepted, reads and writes: the vertices read from and written to the labels and, in a run that keeps it apart, to
+    the table of what was reached, its reset and its reading at the end included."""
+    out = None
+    for labelling, result in runs.items():
+        rows = result.trace_frame().where(F.col("state_reads").isNotNull())
+        row = rows.agg(
+            F.lit(labelling).alias("labelling"),
+            F.countDistinct(F.when(F.col("level") == 1, F.struct("round", "phase"))).alias("closures"),
+            F.coalesce(F.sum("accepted"), F.lit(0)).alias("accepted"),
+            F.sum("state_reads").alias("reads"),
+            F.sum("state_writes").alias("writes"),
+        )
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 def split_quality(before: DataFrame, after: DataFrame) -> DataFrame:
@@ -79,28 +97,34 @@ def depth(graph: Graph, **how) -> int:
 
 
 #: Ways to decompose that the experiments time against each other.
-CONTENDERS: dict[str, Callable[[Graph], DataFrame]] = {
-    "main": lambda g: decompose(g).components,
-    "main_hybrid": lambda g: decompose(g, Config(trim="once", finish="local")).components,
-    "single_source": lambda g: decompose(g, Config(partition=False)).components,
+CONTENDERS: dict[str, Callable[[Graph], DataFrame | Result]] = {
+    "main": lambda g: decompose(g),
+    "main_hybrid": lambda g: decompose(g, Config(trim="once", finish="local")),
+    "single_source": lambda g: decompose(g, Config(partition=False)),
     "sequential": sequential_components,
-    "forward_backward_trim": lambda g: forward_backward_trim(g).components,
+    "forward_backward_trim": lambda g: forward_backward_trim(g),
     "coloring": coloring,
 }
 
 
-def timed(graphs: dict[str, Graph], contenders: list[str], against: str = "sequential") -> DataFrame:
-    """graph, method, ms, edges_per_ms and speedup over `against`, each run once."""
+def timed(graphs: dict[str, Graph], contenders: list[str], against: str = "sequential", repeats: int = 1) -> DataFrame:
+    """graph, n, m, method, depth, ms, edges_per_ms and speedup over `against`: ms is the median of the repeats, depth is of methods with rounds."""
     rows = []
     for name, graph in graphs.items():
-        m, took = graph.edges.count(), {}
+        (n, m), took, deep = graph.size(), {}, {}
         for method in dict.fromkeys([against, *contenders]):
-            start = time.time()
-            CONTENDERS[method](graph).write.format("noop").mode("overwrite").save()
-            took[method] = 1000 * (time.time() - start)
-        rows += [(name, method, took[method], m / took[method], took[against] / took[method]) for method in contenders]
+            times = []
+            for _ in range(repeats):
+                start = time.time()
+                out = CONTENDERS[method](graph)
+                found = out.components if isinstance(out, Result) else out
+                found.write.format("noop").mode("overwrite").save()
+                times.append(1000 * (time.time() - start))
+                deep[method] = out.depth if isinstance(out, Result) else None
+            took[method] = statistics.median(times)
+        rows += [(name, n, m, method, deep[method], took[method], m / took[method], took[against] / took[method]) for method in dict.fromkeys([against, *contenders])]
     spark: SparkSession = next(iter(graphs.values())).edges.sparkSession
-    return spark.createDataFrame(rows, "graph string, method string, ms double, edges_per_ms double, speedup double")
+    return spark.createDataFrame(rows, "graph string, n bigint, m bigint, method string, depth bigint, ms double, edges_per_ms double, speedup double")
 
 
 def explained_by_depth(rows: DataFrame) -> DataFrame:

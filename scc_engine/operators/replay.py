@@ -51,10 +51,9 @@ def replay(src: np.ndarray, dst: np.ndarray, n: int, k: int = 0, seed: int = 0,
     rng, label, counter, depth, scanned = np.random.default_rng(seed), np.zeros(n, dtype=np.int64), 1, 0, 0
     q = modulus_for(n, modulus)
     x = rng.permutation(q)[:n].astype(np.int64)
-    while depth < max_rounds:
-        live = np.flatnonzero(label >= 0)
-        if not len(live):
-            break
+    while len(live := np.flatnonzero(label >= 0)):
+        if depth == max_rounds:
+            raise RuntimeError(f"{len(live)} vertices are without a component after {depth} rounds")
         if k:
             first = np.lexsort((np.arange(n), x))[:k]
             sample = first[label[first] >= 0]

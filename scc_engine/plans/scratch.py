@@ -21,11 +21,26 @@ def shared_dir(spark: SparkSession) -> str:
     return base
 
 
-def stage(df: DataFrame, name: str) -> DataFrame:
-    """Writes the rows and reads them again; the files go when the session's JVM ends."""
+def _files(spark: SparkSession, path: str):
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where, where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
+def stage(df: DataFrame, name: str, by: str | None = None) -> DataFrame:
+    """Writes the rows, in a folder for each value of `by`, and reads them again; the files go at discard(), or when the session's JVM ends."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    where, files = _files(spark, path)
+    files.deleteOnExit(where)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
+    staged = spark.read.schema(df.schema).parquet(path)
+    staged.__dict__["scratch"] = path
+    return staged
+
+
+def discard(*staged: DataFrame | None) -> None:
+    """Deletes tables that stage() wrote; nothing that is still to be computed may read them. Other frames are left alone."""
+    for df in staged:
+        if df is not None and (path := df.__dict__.pop("scratch", None)):
+            where, files = _files(df.sparkSession, path)
+            files.delete(where, True)

@@ -26,13 +26,14 @@ def read_edges(spark: SparkSession, path: str, fmt: str = "parquet", **options)
 
 def read_coordinate(spark: SparkSession, path: str) -> Graph:
     """A sparse matrix in coordinate text: comments, a line of sizes, then pairs from 1. Rows and columns are vertices from 0."""
-    lines = spark.read.text(path).where(~F.col("value").startswith("%") & (F.trim("value") != ""))
+    lines = spark.read.text(path).withColumn("at", F.monotonically_increasing_id()).where(~F.col("value").startswith("%") & (F.trim("value") != ""))
+    head = lines.orderBy("at").first()  # the sizes come before any pair
+    if head is None:
+        raise ValueError(f"{path} has no line of sizes")
+    n = max(map(int, head["value"].split()[:2]))
     parts = F.split(F.trim("value"), r"\s+")
-    rows = lines.select(parts[0].cast("bigint").alias("a"), parts[1].cast("bigint").alias("b"), F.size(parts).alias("n"), parts[2].alias("third"))
-    head = spark.read.text(path).where(~F.col("value").startswith("%")).first()["value"].split()
-    n = max(int(head[0]), int(head[1]))
-    same = (F.col("a") == int(head[0])) & (F.col("b") == int(head[1])) & (F.col("third") == head[2])
-    return Graph.of_edges(rows.where(~same | (F.col("n") < 3)).select((F.col("a") - 1).alias("src"), (F.col("b") - 1).alias("dst")), spark.range(n))
+    pairs = lines.where(F.col("at") != head["at"]).select((parts[0].cast("bigint") - 1).alias("src"), (parts[1].cast("bigint") - 1).alias("dst"))
+    return Graph.of_edges(pairs, spark.range(n))
 
 
 def save_graph(graph: Graph, name: str, buckets: int = 16) -> None:

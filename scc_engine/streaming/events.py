@@ -6,13 +6,15 @@ from __future__ import annotations
 import uuid
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from scc_engine.model import Graph
 from scc_engine.operators.decompose import Config, decompose
+from scc_engine.operators.local import solve
 from scc_engine.plans.scratch import shared_dir
 
 
@@ -66,6 +68,37 @@ def drain(rows: DataFrame, name: str, mode: str = "append") -> DataFrame:
     return spark.read.schema(rows.schema).parquet(f"{path}/rows")
 
 
+def latest(rows: DataFrame, name: str) -> DataFrame:
+    """What an aggregate of a stream has come to: each batch's whole result takes the place of the one before."""
+    spark = rows.sparkSession
+    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    query = rows.writeStream.outputMode("complete").foreachBatch(lambda batch, number: batch.write.mode("overwrite").parquet(f"{path}/rows"))
+    query.option("checkpointLocation", f"{path}/log").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(rows.schema).parquet(f"{path}/rows")
+
+
+def with_static(events: DataFrame, static: DataFrame, key: str = "user_id") -> DataFrame:
+    """Events with the columns of a table that doesn't change; those without a row there go."""
+    return events.join(static, key)
+
+
+def components_by_window(events: DataFrame, width: str = "1 day") -> DataFrame:
+    """start, state and component (its least state) of the graph of each window's successors, from all that a stream has now. A window's
+    graph is solved in one task: its vertices are states, whose number is bounded."""
+    spark = events.sparkSession
+    rows = events.select(F.window("ts", width)["start"].alias("start"), "user_id", "ts", "event_id", state_name().alias("state"))
+    rows = drain(rows, "windows")
+    pairs = rows.select("start", F.col("state").alias("src"), F.lead("state").over(Window.partitionBy("start", "user_id").orderBy("ts", "event_id")).alias("dst")).where("dst IS NOT NULL").distinct()
+
+    def solved(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+        names = sorted({*frame["src"], *frame["dst"]})
+        place = {name: i for i, name in enumerate(names)}
+        ids, comp = solve(frame["src"].map(place).to_numpy(), frame["dst"].map(place).to_numpy(), np.arange(len(names)), "tarjan")
+        return pd.DataFrame({"start": key[0], "state": [names[i] for i in ids], "component": [names[i] for i in comp]})
+
+    return pairs.groupBy("start").applyInPandas(solved, "start timestamp, state string, component string")
+
+
 def components_by_batch(edges: DataFrame, path: str) -> None:
     """Decomposes each batch's edges (src, dst as numbers) into path/batch=n; a batch that comes again overwrites its own."""
 
