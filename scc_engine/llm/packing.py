@@ -23,10 +23,10 @@ from scc_engine.llm.common import stage
 CAPACITY = 4096
 END = 1
 #: Words whose ids a worker keeps.
-CACHED_WORDS = 400_000
+CACHED_WORDS = 800_000
 
 #: Characters that are encoded at once.
-TEXT_CHARS = 2_000_000
+TEXT_CHARS = 4_000_000
 
 _encoders: dict[str, _Encoder] = {}
 
@@ -36,42 +36,32 @@ class _Encoder:
 
     Words are what str.split() gives. The tokenizer neither joins nor changes anything across white space, so the ids of a
     text are those of its words in turn; texts with the four control characters that str.split() alone takes for
-    white space are encoded whole. New words are encoded together: the tokenizer ends each run of letters, and each run of marks,
-    with an id of its own kind, by which the ids of words that are letters, or letters and a mark, are told apart."""
+    white space are encoded whole. New words are encoded together, with a mark between them whose id tells them apart."""
+
+    MARK = "\x01"
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer, self.known = Tokenizer.from_file(path), {}
-        vocabulary = self.tokenizer.get_vocab(with_added_tokens=False)
-        self.ends = np.zeros(max(vocabulary.values()) + 1, dtype=bool)
-        self.ends[[i for w, i in vocabulary.items() if w.endswith("</w>")]] = True
+        ids = self.tokenizer.encode(self.MARK, add_special_tokens=False).ids
+        self.mark = ids[0] if len(ids) == 1 else None
 
     def one_by_one(self, words: list[str]) -> dict[str, bytes]:
         return {w: array("I", e.ids).tobytes() for w, e in zip(words, self.tokenizer.encode_batch_fast(words, add_special_tokens=False), strict=True)}
 
     def encode_words(self, words: list[str]) -> dict[str, bytes]:
-        plain, runs, rest = [], [], []
-        for w in words:
-            low = w.lower()
-            if low.isalpha():
-                plain.append(w)
-                runs.append(1)
-            elif low[-1] in ".,;:!?" and low[:-1].isalpha():
-                plain.append(w)
-                runs.append(2)
-            else:
-                rest.append(w)
-        out = self.one_by_one(rest)
-        if plain:
-            ids = np.array(self.tokenizer.encode(" ".join(plain), add_special_tokens=False).ids, dtype="<u4")
-            ends = (np.flatnonzero(self.ends[ids[ids < len(self.ends)]]) + 1) * 4
-            if ids.max(initial=0) >= len(self.ends) or len(ends) != sum(runs):  # a tokenizer of another kind
-                return out | self.one_by_one(plain)
-            to, raw = ends[np.cumsum(runs) - 1].tolist(), ids.tobytes()
-            out |= {w: raw[a:b] for w, a, b in zip(plain, [0, *to], to, strict=False)}
-        return out
+        if not words:
+            return {}
+        text = f" {self.MARK} ".join(words)
+        if self.mark is None or text.count(self.MARK) >= len(words):
+            return self.one_by_one(words)
+        ids = np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, dtype="<u4")
+        marks, raw = (np.flatnonzero(ids == self.mark) * 4).tolist(), ids.tobytes()
+        if len(marks) != len(words) - 1:
+            return self.one_by_one(words)
+        return {w: raw[a:b] for w, a, b in zip(words, [0, *[x + 4 for x in marks]], [*marks, len(raw)], strict=True)}
 
     def __call__(self, texts: list[str]) -> list[bytes]:
         """The ids of each text, as little-endian 32-bit numbers."""
