@@ -25,16 +25,37 @@ class DigestIndex:
     Edge cases: a null text counts as empty; all empty texts are one group; a null doc_id loses ties to any
     other; rows with one doc_id and texts of one length and digest are one document, so both are kept;
     an empty batch gives no rows; further columns of the batch are ignored.
+
+    buckets: by default as many as spark.sql.shuffle.partitions. It is recorded beside the digests, and an index that is continued keeps
+    its own; rebuilt() gives one with more, for when buckets have grown too large for a task.
     """
 
-    def __init__(self, spark: SparkSession, path: str | None = None, buckets: int = 16):
-        self.spark, self.path, self.buckets = spark, path or scratch_path(spark, "digests"), buckets
+    def __init__(self, spark: SparkSession, path: str | None = None, buckets: int | None = None):
+        self.spark, self.path = spark, path or scratch_path(spark, "digests")
+        self.buckets = self._recorded(buckets or int(spark.conf.get("spark.sql.shuffle.partitions")))
         self.table = f"digest_index_{uuid.uuid4().hex}"
         spark.sql(
             f"CREATE TABLE {self.table} (digest STRING, keep_id BIGINT, keep_chars BIGINT, group_size BIGINT) USING parquet "
-            f"CLUSTERED BY (digest) SORTED BY (digest) INTO {int(buckets)} BUCKETS LOCATION '{self.path}'"
+            f"CLUSTERED BY (digest) SORTED BY (digest) INTO {int(self.buckets)} BUCKETS LOCATION '{self.path}'"
         )
 
+    def _recorded(self, buckets: int) -> int:
+        """The number in the name of a marker file, which is made with this one where there is none."""
+        jvm, conf = self.spark.sparkContext._jvm, self.spark.sparkContext._jsc.hadoopConfiguration()
+        files = jvm.org.apache.hadoop.fs.Path(self.path).getFileSystem(conf)
+        found = files.globStatus(jvm.org.apache.hadoop.fs.Path(f"{self.path}/_buckets-*"))
+        if found:
+            return int(found[0].getPath().getName().split("-")[1])
+        files.create(jvm.org.apache.hadoop.fs.Path(f"{self.path}/_buckets-{buckets}")).close()
+        return buckets
+
+    def rebuilt(self, buckets: int, path: str | None = None) -> DigestIndex:
+        """The same digests in another number of buckets, in a folder of their own."""
+        new = DigestIndex(self.spark, path, buckets)
+        self.rows().repartition(buckets, "digest").write.insertInto(new.table)
+        self.spark.catalog.refreshTable(new.table)
+        return new
+
     def rows(self) -> DataFrame:
         return self.spark.table(self.table)
 
