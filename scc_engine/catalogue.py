@@ -268,7 +268,7 @@ def _scc(name: str, **how) -> Query:
 for _name in ("copurchase", "machine", "trade", "talk", "copies", "uniform"):
     _add(f"scc_main_{_name}", _scc(_name), _components_sql(_name))
 for _name in ("thin1", "thin2", "thin8", "flow", "flowthin", "words", "basket", "machine_day", "nearest", "site", "rmat", "rmat_skewed", "clique"):
-    _add(f"scc_hybrid_{_name}", _scc(_name, finish="local"), _components_sql(_name))
+    _add(f"scc_hybrid_{_name}", _scc(_name, finish="local", gather=local.GATHERED), _components_sql(_name))
 for _kind, _how in {
     "nopartition": {"partition": False},
     "split_labels": {"labelling": "split"},
@@ -403,6 +403,7 @@ def _depth_engine(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _add("depth_engine", _depth_engine)
+_add("gathered_closure", lambda s, d: reach.reachable(reach.Layout.of(_graph(s, d, "thin4").edges, 0), _sources(_graph(s, d, "thin4"), 50), how=reach.Closure(gather=local.GATHERED)), _HOPS.format(w=_with("thin4"), n=50, most=60))
 _add("depth_engine_claims", lambda s, d: _depth_engine(s, d).agg(F.min((F.col("many") <= F.col("one")).cast("int")).alias("never_deeper"), F.max((F.col("one") > 1).cast("int")).alias("several_rounds")), "SELECT 1 AS never_deeper, 1 AS several_rounds")
 _TABLE_ONE = ("copurchase", "thin1", "thin8", "flow", "flowthin", "words", "basket", "machine", "nearest", "trade", "site", "talk", "copies", "uniform", "rmat", "rmat_skewed", "clique")
 

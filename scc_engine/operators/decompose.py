@@ -26,7 +26,7 @@ class Config:
     only the elected. labelling: fused, or split into a reached table and a relabelling pass. split: binary, or ternary with independent
     closures. numbering: one of NUMBERINGS, or, with the ternary split, "ternary": child numbers of a tree of threes, which are dealt out anew
     from 0 when they pass `overflow`. trim: none, once or full. finish: off, or local, which solves what is left inside tasks after finish_after rounds, if no
-    subgraph has over finish_below edges."""
+    subgraph has over finish_below edges. gather: a closure over no more edges and vertices is walked in one task."""
 
     partition: bool = True
     k: int | str | None = None
@@ -47,12 +47,13 @@ class Config:
     finish: str = "off"
     finish_after: int = 1
     finish_below: int = MAX_LOCAL_EDGES
+    gather: int = 0
     max_rounds: int = 10_000
     traced: bool = False
     seed: int = 0
 
     def closure(self) -> Closure:
-        return Closure(self.isolation, self.expansion, self.traversal, self.block, self.labelling)
+        return Closure(self.isolation, self.expansion, self.traversal, self.block, self.labelling, self.gather)
 
 
 @dataclass

@@ -13,6 +13,8 @@ from scc_engine.model import Graph
 
 #: Edges that one task may hold.
 MAX_LOCAL_EDGES = 20_000_000
+#: Edges and vertices of a closure that is walked in one task: some 100 bytes each there.
+GATHERED = 2_000_000
 
 
 def _rows(src: np.ndarray, dst: np.ndarray, n: int) -> tuple[list[int], list[int]]:
@@ -251,3 +253,52 @@ def finish_locally(live: DataFrame, edges: DataFrame) -> DataFrame:
     rows = edges.join(live.select(F.col("v").alias("src"), "label"), "src").select("label", "src", "dst")
     rows = rows.unionByName(live.select("label", F.col("v").alias("src"), F.lit(None).cast("bigint").alias("dst")))
     return rows.repartition("label").sortWithinPartitions("label").mapInPandas(_group_solver, "v bigint, component bigint")
+
+
+def _reach(src: np.ndarray, dst: np.ndarray, v: np.ndarray, new: np.ndarray, old: np.ndarray, ids: np.ndarray, label: np.ndarray | None, max_levels: int) -> pd.DataFrame:
+    """Level by level, as in reach.close_over(): of several sources that reach a vertex at once the one with the least new_id has it."""
+    every = np.unique(np.concatenate([src, dst, v, ids]))
+    order = np.argsort(src, kind="stable")
+    start = np.searchsorted(src[order], np.append(every, every[-1] + 1 if len(every) else 0))
+    to = np.searchsorted(every, dst[order])
+    known = np.full(len(every), np.iinfo(np.int64).min)
+    if label is not None:
+        known[np.searchsorted(every, ids)] = label
+    hops, given, was = np.full(len(every), -1), np.zeros(len(every), dtype=np.int64), np.zeros(len(every), dtype=np.int64)
+    at = np.searchsorted(every, v)
+    hops[at], given[at], was[at] = 0, new, old
+    frontier, level = np.unique(at), 0
+    while len(frontier) and level < max_levels:
+        level += 1
+        size = start[frontier + 1] - start[frontier]
+        place = np.repeat(start[frontier] - np.r_[0, np.cumsum(size)[:-1]], size) + np.arange(size.sum())
+        of, b = np.repeat(frontier, size), to[place]
+        fine = hops[b] < 0
+        if label is not None:
+            fine &= known[b] == was[of]
+        of, b = of[fine], b[fine]
+        order = np.lexsort((given[of], b))
+        frontier, first = np.unique(b[order], return_index=True)
+        of = of[order][first]
+        hops[frontier], given[frontier], was[frontier] = level, given[of], was[of]
+    found = hops >= 0
+    return pd.DataFrame({"v": every[found], "new_id": given[found], "hops": hops[found].astype(np.int32)})
+
+
+def reach_in_task(edges: DataFrame, sources: DataFrame, labels: DataFrame | None, max_levels: int = 10**6) -> DataFrame:
+    """v, new_id and hops of a closure that is walked in one task, which holds the edges and labels: for graphs of a checked size."""
+    checked = labels is not None
+    rows = edges.select(F.lit(0).alias("kind"), F.col("src").alias("a"), F.col("dst").alias("b"), F.lit(0).cast("bigint").alias("c"))
+    rows = rows.unionByName(sources.select(F.lit(1).alias("kind"), F.col("v").alias("a"), F.col("new_id").cast("bigint").alias("b"), F.col("old_id").cast("bigint").alias("c")))
+    if checked:
+        rows = rows.unionByName(labels.select(F.lit(2).alias("kind"), F.col("v").alias("a"), F.col("label").alias("b"), F.lit(0).cast("bigint").alias("c")))
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        parts = [f for f in frames if len(f)]
+        if parts:
+            whole = pd.concat(parts)
+            kind, a, b, c = (whole[x].to_numpy() for x in ("kind", "a", "b", "c"))
+            e, s, n = kind == 0, kind == 1, kind == 2
+            yield _reach(a[e], b[e], a[s], b[s], c[s], a[n], b[n] if checked else None, max_levels)
+
+    return rows.coalesce(1).mapInPandas(run, "v bigint, new_id bigint, hops int")

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from scc_engine.model import Graph
 from scc_engine.operators.baselines import coloring, forward_backward_trim
 from scc_engine.operators.decompose import Config, Result, decompose, partition_size
-from scc_engine.operators.local import sequential_components
+from scc_engine.operators.local import GATHERED, sequential_components
 
 
 def degrees(graph: Graph) -> DataFrame:
@@ -99,7 +99,7 @@ def depth(graph: Graph, **how) -> int:
 #: Ways to decompose that the experiments time against each other.
 CONTENDERS: dict[str, Callable[[Graph], DataFrame | Result]] = {
     "main": lambda g: decompose(g),
-    "main_hybrid": lambda g: decompose(g, Config(trim="once", finish="local")),
+    "main_hybrid": lambda g: decompose(g, Config(trim="once", finish="local", gather=GATHERED)),
     "single_source": lambda g: decompose(g, Config(partition=False)),
     "sequential": sequential_components,
     "forward_backward_trim": lambda g: forward_backward_trim(g),

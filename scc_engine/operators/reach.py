@@ -7,6 +7,7 @@ from dataclasses import dataclass, field, replace
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
+from scc_engine.operators.local import reach_in_task
 from scc_engine.plans.joins import BROADCAST_ROWS, small
 from scc_engine.plans.scratch import discard, stage
 
@@ -36,13 +37,15 @@ class Closure:
     expansion: fine takes edges as rows; coarse takes lists in chunks of about `block`; hybrid takes lists of `block` or more as chunks and
     the others as rows. traversal: frontier expands what was new; scan passes all reached vertices over all edges each time. labelling:
     fused takes the labels themselves as the test of what was reached, by writing the new ones during the closure; split keeps a
-    table of what was reached, which is reset before the closure and read after it to change the labels."""
+    table of what was reached, which is reset before the closure and read after it to change the labels. gather: a closure over no more
+    edges and vertices is walked in one task, whatever else is set; 0 for never."""
 
     isolation: str = "label"
     expansion: str = "fine"
     traversal: str = "frontier"
     block: int = 1024
     labelling: str = "fused"
+    gather: int = 0
 
 
 #: Edges that a bucket should have, and how many buckets there may be: their set is a bit mask.
@@ -151,6 +154,9 @@ def close_over(edges: DataFrame | Layout, sources: DataFrame, labels: DataFrame
     is written into the labels whenever it comes to an eighth of the vertices (n), so a few times a closure, and is compared with
     apart until then."""
     layout, spark = laid_out(edges), sources.sparkSession
+    if how.gather and layout.sizes is not None and sum(layout.sizes) + (n or 0) <= how.gather and (labels is None or n is not None):
+        rows = stage(reach_in_task(layout.rows, sources, labels, max_levels), "gathered")
+        return Reached(rows, None if labels is None else stage(commit(labels, rows), "labels"))
     expand, jobs = _Expander(layout, how), _Counter(spark, trace is not None)
     fused = how.labelling == "fused" and labels is not None
     opens = F.expr(f"bit_or(shiftleft(1L, CAST(pmod(xxhash64(v), {layout.buckets}) AS INT)))")
@@ -183,7 +189,8 @@ def close_over(edges: DataFrame | Layout, sources: DataFrame, labels: DataFrame
         tested = found
         if state is not None and (how.isolation == "label" or done):  # the labels tell subgraphs apart, and what they know to be reached
             found = state.join(small(found, bound), "v").where(F.col("label") == F.col("old_id")).drop("label")
-        found = found.join(small(_all(open_parts).select("v"), open_rows), "v", "left_anti")
+        if open_parts:
+            found = found.join(small(_all(open_parts).select("v"), open_rows), "v", "left_anti")
         before = many
         frontier, many, mask = taken(found, level)
         total, open_rows, writes = total + many, open_rows + many, writes + many
