@@ -211,7 +211,8 @@ class _Run:
 
     def local(self) -> DataFrame | None:
         """The live rest solved inside tasks, or None where a subgraph is too large for one."""
-        self.prune()
+        if self.config.isolation != "prune" and self.round:
+            self.prune()
         sized = self.edges.join(self.live().withColumnRenamed("v", "src"), "src").groupBy("label").agg(F.count(F.lit(1)).alias("n"))
         most = sized.agg(F.max("n")).first()[0] or 0
         return finish_locally(self.live(), self.edges) if most <= self.config.finish_below else None
