@@ -16,6 +16,7 @@ from scc_engine.operators import numbering, rng
 from scc_engine.operators.local import MAX_LOCAL_EDGES, finish_locally
 from scc_engine.operators.reach import TRACE_SCHEMA, Closure, Layout, Reached, Trace, close_over, commit
 from scc_engine.operators.trim import trim
+from scc_engine.plans.manifest import last_round, load_manifest, save_manifest
 from scc_engine.plans.scratch import discard, stage
 
 
@@ -209,6 +210,20 @@ class _Run:
         ends = self.edges.join(live.select(F.col("v").alias("src"), F.col("label").alias("ls")), "src").join(live.select(F.col("v").alias("dst"), F.col("label").alias("ld")), "dst")
         self.lay(ends.where(F.col("ls") == F.col("ld")).select("src", "dst"))
 
+    def save(self, path: str, share: float) -> None:
+        """The manifest comes last: without it the round counts as not done."""
+        self.labels.write.mode("overwrite").parquet(f"{path}/labels")
+        save_manifest(self.labels.sparkSession, f"{path}/manifest", round=self.round, counter=self.counter, renumbered=self.renumbered, share=share)
+
+    def restore(self, path: str) -> float:
+        spark = self.labels.sparkSession
+        state = load_manifest(spark, f"{path}/manifest")
+        self.relabel(stage(spark.read.schema(self.labels.schema).parquet(f"{path}/labels"), "labels"))
+        self.round, self.counter, self.renumbered = state["round"], state["counter"], state["renumbered"]
+        if self.config.isolation == "prune":
+            self.prune()
+        return state["share"]
+
     def local(self) -> DataFrame | None:
         """The live rest solved inside tasks, or None where a subgraph is too large for one."""
         if self.config.isolation != "prune" and self.round:
@@ -227,8 +242,10 @@ def partition_once(graph: Graph, config: Config = Config()) -> tuple[DataFrame,
     return graph.vertices.select(F.col("id").alias("v"), F.lit(0).cast("bigint").alias("label")), run.labels
 
 
-def decompose(graph: Graph, config: Config = Config()) -> Result:
-    """The strongly connected components of the graph. Raises RuntimeError if vertices are left after max_rounds."""
+def decompose(graph: Graph, config: Config = Config(), save_to: str | None = None) -> Result:
+    """The strongly connected components of the graph. Raises RuntimeError if vertices are left after max_rounds.
+
+    save_to: a folder in which each round's labels are kept; a run of the same graph and configuration goes on from the last round there."""
     if config.numbering == "ternary" and (config.partition or config.split != "ternary"):
         raise ValueError("ternary numbers go with the ternary split, without the split from many sources")
     spark = graph.edges.sparkSession
@@ -241,6 +258,12 @@ def decompose(graph: Graph, config: Config = Config()) -> Result:
     modulus, states, share, rest = rng.modulus_for(run.n, config.modulus), None, 0.1, None
     if config.partition and run.n:
         states = stage(rng.seed_states(graph.vertices, run.n, config.seed).withColumn("x", F.col("x") % F.lit(modulus)), "states")
+    if save_to is not None and (at := last_round(spark, save_to)) is not None:
+        share = run.restore(f"{save_to}/round-{at}")
+        if states is not None:
+            for _ in range(at):
+                states = rng.lcg_step(states, modulus)
+            states = stage(states, "states")
     while not run.live().isEmpty():
         if config.finish == "local" and run.round >= config.finish_after and (rest := run.local()) is not None:
             break
@@ -259,6 +282,8 @@ def decompose(graph: Graph, config: Config = Config()) -> Result:
             break
         if config.isolation == "prune":
             run.prune()
+        if save_to is not None:
+            run.save(f"{save_to}/round-{run.round}", share)
     done = run.labels.where(F.col("label") < 0)
     found = done.join(done.groupBy("label").agg(F.min("v").alias("component")), "label").select("v", "component")
     for more in (rest, trimmed):

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import json
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,6 +10,7 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from scc_engine.model import Graph
 from scc_engine.operators.decompose import Result
+from scc_engine.plans.manifest import load_manifest, save_manifest  # noqa: F401
 
 EDGE_SCHEMA = "src bigint, dst bigint"
 
@@ -96,12 +96,3 @@ def register_graph_source(spark: SparkSession) -> None:
 def plan_of(df: DataFrame) -> str:
     """The physical plan as text, for tests of what was pushed down and joined how."""
     return df._jdf.queryExecution().explainString(df.sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
-
-
-def save_manifest(spark: SparkSession, path: str, **state) -> None:
-    """A run's driver-side state, one JSON line, to resume from."""
-    spark.createDataFrame([(json.dumps(state),)], "value string").coalesce(1).write.mode("overwrite").text(path)
-
-
-def load_manifest(spark: SparkSession, path: str) -> dict:
-    return json.loads(spark.read.text(path).first()["value"])

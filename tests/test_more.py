@@ -52,6 +52,15 @@ def test_rounds_past_the_limit_are_an_error(graph):
         decompose(graph, Config(max_rounds=1, partition=False))
 
 
+def test_a_run_goes_on_from_its_last_round(graph, tmp_path):
+    how = Config(k=3)
+    with pytest.raises(RuntimeError, match="without a component"):
+        decompose(graph, replace(how, max_rounds=1), save_to=str(tmp_path))
+    (tmp_path / "round-7" / "labels").mkdir(parents=True)  # a round that was not finished
+    went_on, at_once = decompose(graph, how, save_to=str(tmp_path)), decompose(graph, how)
+    assert went_on.depth == at_once.depth > 1 and rows(went_on.labels) == rows(at_once.labels)
+
+
 def test_smallest_states(spark):
     states = spark.range(5000).select(F.col("id").alias("v"), (F.col("id") * 7919 % 613).alias("x"))
     order = sorted((r.x, r.v) for r in states.collect())
