@@ -2,12 +2,11 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from scc_engine.plans.scratch import discard, made_of, scratch_path, stage  # noqa: F401
+
 #: The six ASCII characters that count as white space.
 BLANKS = " \t\n\x0b\x0c\r"
 #: The same as a class of regular expressions, and its complement.
@@ -29,51 +28,3 @@ def text_of(column: str = "text") -> Column:
 def lower_ascii(text: Column) -> Column:
     """A-Z in lower case, all else as it is; the quick way where there is nothing but ASCII."""
     return F.when(F.octet_length(text) == F.char_length(text), F.lower(text)).otherwise(F.translate(text, UPPER, UPPER.lower()))
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """A folder that the driver and all executors see: spark.checkpoint.dir; where it is unset,
-    a temporary folder if everything runs on this machine, else one in the warehouse."""
-    if base := spark.conf.get("spark.checkpoint.dir", None):
-        return base.rstrip("/")
-    if base := spark.conf.get("spark.scc_engine.scratch", None):
-        return base
-    if spark.sparkContext.master.split("[")[0] == "local":
-        base = "file://" + tempfile.mkdtemp(prefix="scc_engine_")
-    else:
-        base = spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_scratch"
-    spark.conf.set("spark.scc_engine.scratch", base)
-    return base
-
-
-def scratch_path(spark: SparkSession, name: str) -> str:
-    """A fresh path in the shared folder, deleted when the session's JVM ends."""
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    jvm = spark.sparkContext._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
-    return path
-
-
-def stage(df: DataFrame, name: str) -> DataFrame:
-    """Writes the rows to the shared folder and reads them again: cuts lineage, and outlives lost executors."""
-    spark = df.sparkSession
-    path = scratch_path(spark, name)
-    df.write.parquet(path)
-    staged = spark.read.schema(df.schema).parquet(path)
-    staged.__dict__["scratch"] = [path]
-    return staged
-
-
-def made_of(df: DataFrame, *staged: DataFrame) -> DataFrame:
-    """df, whose discard() deletes the tables of all staged ones, from which it is made."""
-    df.__dict__["scratch"] = [path for x in staged for path in x.__dict__.get("scratch", [])]
-    return df
-
-
-def discard(*staged: DataFrame | None) -> None:
-    """Deletes the tables that stage() wrote for these; nothing that is still to be computed may read them. Other frames are left alone."""
-    for df in staged:
-        for path in [] if df is None else df.__dict__.pop("scratch", []):
-            where = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(where, True)
