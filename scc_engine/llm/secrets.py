@@ -5,6 +5,7 @@ propagates constants (`a = "..."; password = a + "..."`) and scores each literal
 
 from __future__ import annotations
 
+import itertools
 import math
 import re
 from collections import Counter
@@ -42,8 +43,6 @@ OPERAND = re.compile(
 BARE = 6
 PLUS = re.compile(r"[ \t]*(?:\+|\.\.|\|\|)[ \t]*")
 NAME = re.compile(r"[A-Za-z_]\w*\Z", re.A)
-#: Different literals that a constant is followed back to.
-MOST_PIECES = 64
 PARTS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])|\d+", re.A)
 
 
@@ -57,11 +56,6 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(spans)
 
 
-def entropy(value: str) -> float:
-    """Shannon entropy in bits a character."""
-    return -sum(n / len(value) * math.log2(n / len(value)) for n in Counter(value).values()) if value else 0.0
-
-
 def name_score(name: str) -> float:
     """How much a target's name calls for secrecy: the heaviest of its parts, as camel case and separators divide it."""
     flat = re.sub(r"[\W_]", "", name).lower()
@@ -69,66 +63,160 @@ def name_score(name: str) -> float:
     return max([w for k, w in SENSITIVE.items() if k in parts or (len(k) > 5 and k in flat)], default=0.0)
 
 
+class Summary:
+    """What a value's score needs to know of it: its head, length, characters, blanks and brackets. The summary of values joined is
+    made of theirs."""
+
+    __slots__ = ("head", "length", "counts", "blank", "brackets")
+    HEAD = 12
+
+    def __init__(self, value: str = ""):
+        self.head, self.length, self.counts, self.blank = value[: self.HEAD], len(value), Counter(value), bool(re.search(r"\s", value))
+        self.brackets = []  # of braces and of angles: the first, the last, and whether one that opens is closed next
+        for opens, closes in ("{}", "<>"):
+            found = [c for c in value if c == opens or c == closes] if opens in self.counts or closes in self.counts else []
+            self.brackets.append((found[0], found[-1], (opens, closes) in itertools.pairwise(found)) if found else None)
+
+    def copy(self) -> Summary:
+        other = Summary.__new__(Summary)
+        other.head, other.length, other.counts, other.blank, other.brackets = self.head, self.length, self.counts.copy(), self.blank, list(self.brackets)
+        return other
+
+    def add(self, other: Summary) -> None:
+        """What follows."""
+        if len(self.head) < self.HEAD:
+            self.head = (self.head + other.head)[: self.HEAD]
+        self.length += other.length
+        for c, n in other.counts.items():
+            self.counts[c] += n
+        self.blank |= other.blank
+        for i, (opens, closes) in enumerate(("{}", "<>")):
+            a, b = self.brackets[i], other.brackets[i]
+            self.brackets[i] = (a[0], b[1], a[2] or b[2] or (a[1] == opens and b[0] == closes)) if a and b else a or b
+
+    def entropy(self) -> float:
+        """Shannon entropy in bits a character."""
+        return -sum(n / self.length * math.log2(n / self.length) for n in self.counts.values())
+
+    def score(self) -> float:
+        """How much the value looks like a secret: entropy, mixed classes of characters, length; 0 for placeholders and prose."""
+        if self.length < 8 or len(self.counts) < 5 or self.blank or any(x and x[2] for x in self.brackets):
+            return 0.0
+        if (self.length < self.HEAD and self.head.lower() in PLACEHOLDERS) or re.match(r"[${<]|https?:", self.head):
+            return 0.0
+        characters = "".join(self.counts)
+        classes = sum(bool(re.search(c, characters)) for c in ("[a-z]", "[A-Z]", "[0-9]", r"[^\w]"))
+        if classes == 1:
+            return 0.0
+        return self.entropy() / 4 + 0.5 * classes + min(self.length, 40) / 40
+
+
 def literal_score(value: str) -> float:
-    """How much a literal looks like a secret: entropy, mixed classes of characters, length; 0 for placeholders and prose."""
-    if len(value) < 8 or value.lower() in PLACEHOLDERS or re.search(r"\s|^[${<]|\{[^{}]*\}|<[^<>]*>|^https?:", value) or len(set(value)) < 5:
-        return 0.0
-    classes = sum(bool(re.search(c, value)) for c in ("[a-z]", "[A-Z]", "[0-9]", r"[^\w]"))
-    if classes == 1:
-        return 0.0
-    return entropy(value) / 4 + 0.5 * classes + min(len(value), 40) / 40
+    return Summary(value).score()
 
 
 Piece = tuple[int, int, str]
 
 
-def assignments(text: str) -> Iterator[tuple[str, list[Piece]]]:
-    """(name, pieces of its value): each piece is start, end and value of a literal; names of earlier constants are
-    replaced by their pieces, and + joins them. A bare word that is no known constant is a literal itself. Each literal is
-    there once, however often a constant is joined with itself, and a constant has the first MOST_PIECES."""
-    known: dict[str, list[Piece]] = {}
-
-    def value_at(at: int) -> list[Piece]:
-        pieces: dict[Piece, None] = {}
+class Value:
+    """The literals that an assigned value is made of: pieces, and values of earlier constants (not one alone), which are not copied.
+    However often a piece is met on the way, it counts once, where it is met first."""
+
+    __slots__ = ("operands", "first", "last", "known")
+
+    def __init__(self, operands: list[Piece | Value]):
+        self.operands, self.known = operands, None
+        if len(operands) == 1:
+            self.first = self.last = operands[0][0]
+        else:
+            self.first = min(x.first if isinstance(x, Value) else x[0] for x in operands)
+            self.last = max(x.last if isinstance(x, Value) else x[0] for x in operands)
+
+    def pieces(self, done: set[int] | None = None) -> list[Piece]:
+        """All of them, but for those of values in `done`, to which all values met are added."""
+        seen, found, left = set() if done is None else done, {}, [self]
+        while left:
+            x = left.pop()
+            if not isinstance(x, Value):
+                found[x] = None
+            elif id(x) not in seen:
+                seen.add(id(x))
+                left.extend(reversed(x.operands))
+        return list(found)
+
+    def _apart(self) -> bool:
+        """Whether no piece can be in two operands, as each has a part of the text of its own."""
+        reach = sorted((x.first, x.last) if isinstance(x, Value) else (x[0], x[0]) for x in self.operands)
+        return all(a[1] < b[0] for a, b in itertools.pairwise(reach))
+
+    def summary(self) -> Summary:
+        """Of all pieces joined. Values on the way keep theirs."""
+        left = [self]
+        while left:
+            x = left[-1]
+            parts = x.operands if x.known is None and x._apart() else None
+            if parts and (todo := [p for p in parts if isinstance(p, Value) and p.known is None]):
+                left += todo
+                continue
+            left.pop()
+            if x.known is None:
+                parts = x.pieces() if parts is None else parts
+                x.known = parts[0].known.copy() if isinstance(parts[0], Value) else Summary(parts[0][2])
+                for p in parts[1:]:
+                    x.known.add(p.known if isinstance(p, Value) else Summary(p[2]))
+        return self.known
+
+
+def assignments(text: str) -> Iterator[tuple[str, Value]]:
+    """(name, value): its pieces are start, end and value of a literal; names of earlier constants stand for their values, and +
+    joins them. A bare word that is no known constant is a literal itself."""
+    known: dict[str, Value] = {}
+
+    def value_at(at: int) -> Value | None:
+        operands: dict[Piece | Value, None] = {}
         while o := OPERAND.match(text, at):
             group = o.lastindex
             value = o[group] if group else ""
-            if group == BARE and value.lstrip("$") in known:
-                pieces.update(dict.fromkeys(known[value.lstrip("$")]))
-            elif group != BARE or not pieces:
-                pieces[o.start(group or 0), o.end(group or 0), value] = None
-            if len(pieces) >= MOST_PIECES or not (p := PLUS.match(text, o.end())):
+            if group == BARE and (earlier := known.get(value.lstrip("$"))):
+                operands[earlier] = None
+            elif group != BARE or not operands:
+                operands[o.start(group or 0), o.end(group or 0), value] = None
+            if not (p := PLUS.match(text, o.end())):
                 break
             at = p.end()
-        return list(pieces)[:MOST_PIECES]
+        parts = list(operands)
+        return (parts[0] if len(parts) == 1 and isinstance(parts[0], Value) else Value(parts)) if parts else None
 
     for m in TARGET.finditer(text):
         starts = [m.end()]
         if m[0].rstrip()[-1] == ":" and (typed := TYPE.match(text, m.end())):
             starts.append(typed.end())  # beside the first, as `a: b=c` may have a type or a value there
         for at in starts:
-            if pieces := value_at(at):
+            if value := value_at(at):
                 if NAME.match(m[1]):
-                    known[m[1]] = pieces
-                yield m[1], pieces
+                    known[m[1]] = value
+                yield m[1], value
     if "\n" in text:
         for m in ABOVE.finditer(text):
-            if pieces := value_at(m.end()):
-                yield m[1], pieces
+            if value := value_at(m.end()):
+                yield m[1], value
     if "<" in text:
         for pattern in (ELEMENT, ATTRIBUTES):
             for m in pattern.finditer(text):
-                yield m[1], [(m.start(2), m.end(2), m[2])]
+                yield m[1], Value([(m.start(2), m.end(2), m[2])])
 
 
 def lexed_spans(text: str, least: float = 4.5) -> list[tuple[int, int, int]]:
     """(start, kind, end) of the literals that end up in a sensitive name and score at least `least` with it."""
     if "=" not in text and ":" not in text and "</" not in text:
         return []
-    found = set()
-    for name, pieces in assignments(text):
-        if (of_name := name_score(name)) and of_name + literal_score("".join(v for _, _, v in pieces)) >= max(least, of_name + 0.01):
-            found |= {(a, KINDS.index("lexed"), b) for a, b, _ in pieces if b > a}
+    found, done, held, names = set(), set(), [], {}
+    for name, value in assignments(text):
+        if (of_name := names.get(name)) is None:
+            of_name = names[name] = name_score(name)
+        if of_name and of_name + value.summary().score() >= max(least, of_name + 0.01):
+            held.append(value)  # so that its id is not another's later
+            found |= {(a, KINDS.index("lexed"), b) for a, b, _ in value.pieces(done) if b > a}
     return sorted(found)
 
 

@@ -37,6 +37,18 @@ def test_lexer_leaves_others_alone(text):
     assert secrets.lexed_spans(text) == []
 
 
+def test_lexer_follows_a_constant_to_all_its_literals():
+    text = 'x = "aB3$"\n' + "".join(f'y{i} = "k9Z{i}!"\nx = x + y{i}\n' for i in range(300)) + "password = x"
+    found = [text[a:b] for a, _, b in secrets.lexed_spans(text)]
+    assert found == ["aB3$", *(f"k9Z{i}!" for i in range(300))]
+
+
+def test_lexer_scores_all_literals_of_one_value():
+    literals = " + ".join(f'"k9Z{i}!"' for i in range(100))
+    assert len(secrets.lexed_spans(f"password = {literals}")) == 100
+    assert secrets.lexed_spans(f'password = {literals} + "{{" + "a" + "}}"') == []  # a template, which the first pieces don't show
+
+
 def test_base_spans_against_a_scan_from_every_place():
     rng = random.Random(4)
     bits = ["password", "API_KEY", "apikey", "token", '"', "'", " ", "=", ":", "AKIA", "ABCDEF0123456789", "deadbeef", "0123456789abcdef", "x", "é", "\n", "Secret", "+/_.-"]
@@ -67,6 +79,8 @@ def test_base_spans_against_a_scan_from_every_place():
         "a: b[" * 200_000,
         "<a " * 300_000,
         "password" * 130_000,
+        "".join(f"password = password + 'S3cret{i}'\n" for i in range(25_000)),
+        "x='aB3$'\ny='k9Z!'\n" + "x = x + y\ny = y + x\n" * 20_000 + "password=x",
     ],
 )
 def test_lexer_is_quick_on_hostile_text(text):
