@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from scc_engine.llm.common import stage
+from scc_engine.llm.common import kept, stage
 
 #: Words of the network's own vocabulary, the end of a text among them, and classes of other words.
 WORDS, CLASSES = 1984, 64
@@ -115,15 +115,9 @@ def flatness(groups: list[tuple[int, int]], discount: float) -> float:
     return weight
 
 
-_kept: dict[str, tuple] = {}
-
-
 def _prepared(key: str, sent: Sent) -> tuple:
     """Made once a worker; only the latest is kept."""
-    if key not in _kept:
-        _kept.clear()
-        _kept[key] = (*sent.lookup(), sent.within(), np.append(np.log10(sent.counts + 1.0), 0.0))
-    return _kept[key]
+    return kept(f"language_model {key}", lambda: (*sent.lookup(), sent.within(), np.append(np.log10(sent.counts + 1.0), 0.0)))
 
 
 def _ids(found: list[bytes], places: dict[bytes, int], ids: np.ndarray, own: int) -> tuple[np.ndarray, np.ndarray, list[bytes]]:

@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from scc_engine.llm.common import discard, made_of, stage
+from scc_engine.llm.common import discard, kept, made_of, stage
 from scc_engine.llm.linking import components
 
 COORDINATES = 64
@@ -45,7 +45,6 @@ CLOSE, DENSE = 44, 16
 HELD, PASSING = 256, 8192
 
 _mult = np.random.default_rng(7).integers(1, 2**63, size=COORDINATES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-_words: dict[bytes, int] = {}
 
 
 def _mix(h: np.ndarray) -> np.ndarray:
@@ -59,7 +58,7 @@ def shingles(text: bytes | None, size: int = 5) -> np.ndarray:
     found = (text or b"").lower().split()
     if not found:
         return np.empty(0, dtype=np.uint64)
-    known = _words
+    known: dict[bytes, int] = kept("near_dedup", dict)
     got = list(map(known.get, found))
     if None in got:
         for i, h in enumerate(got):

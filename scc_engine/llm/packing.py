@@ -18,17 +18,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from scc_engine.llm.common import stage
+from scc_engine.llm.common import give_back, kept, stage
 
 CAPACITY = 4096
 END = 1
 #: Words whose ids a worker keeps.
-CACHED_WORDS = 800_000
+CACHED_WORDS = 500_000
 
-#: Characters that are encoded at once.
-TEXT_CHARS = 4_000_000
-
-_encoders: dict[str, _Encoder] = {}
+#: Characters of texts that are encoded at once, and of new words; the tokenizer takes some 200 bytes for each of the latter meanwhile.
+TEXT_CHARS, WORD_CHARS = 1_000_000, 100_000
 
 
 class _Encoder:
@@ -71,7 +69,9 @@ class _Encoder:
         parts = [list(map(known.get, x)) for x in words]
         gaps = [i for i, p in enumerate(parts) if None in p]
         new = {w for i in gaps for w, p in zip(words[i], parts[i], strict=True) if p is None}
-        got = self.encode_words(list(new))
+        got = {}
+        for some in _portions(list(new), WORD_CHARS):
+            got |= self.encode_words(some)
         for i in gaps:
             parts[i] = [got[w] if p is None else p for w, p in zip(words[i], parts[i], strict=True)]
         if len(known) < CACHED_WORDS:
@@ -80,16 +80,14 @@ class _Encoder:
 
 
 def _encoder(path: str) -> _Encoder:
-    if path not in _encoders:
-        _encoders[path] = _Encoder(path)
-    return _encoders[path]
+    return kept(f"packing {path}", lambda: _Encoder(path))
 
 
-def _portions(texts: list[str]) -> Iterator[list[str]]:
-    """The texts in turn, so many at once as have TEXT_CHARS, one at least."""
+def _portions(texts: list[str], most: int = TEXT_CHARS) -> Iterator[list[str]]:
+    """The texts in turn, so many at once as have that many characters, one at least."""
     some, chars = [], 0
     for text in texts:
-        if some and chars + len(text) > TEXT_CHARS:
+        if some and chars + len(text) > most:
             yield some
             some, chars = [], 0
         some.append(text)
@@ -125,6 +123,7 @@ def tokenise(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end: int
             if with_ids:
                 columns.append(pa.array(ids, pa.list_(pa.int32())))
             yield pa.RecordBatch.from_arrays(columns, [x.split()[0] for x in schema.split(", ")])
+            give_back()
 
     schema = PIECES + (", ids array<int>" if with_ids else "")
     return docs.select("doc_id", "text").mapInArrow(run, schema)

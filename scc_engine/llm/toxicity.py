@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from scc_engine.llm.common import stage
+from scc_engine.llm.common import kept, stage
 
 TOKEN = re.compile(r"[^\W_]+")
 BITS = 20
@@ -38,13 +38,10 @@ class Rates:
     epochs: int = 10
 
 
-_hashes: dict[str, int] = {}
-
-
 def features(text: str, bits: int = BITS) -> np.ndarray:
     """Hashes of the words, of pairs of neighbours and of pairs with one word between, repeats included."""
     words = TOKEN.findall(text.lower())
-    known = _hashes
+    known: dict[str, int] = kept("toxicity", dict)
     got = list(map(known.get, words))
     if None in got:
         for i, h in enumerate(got):
