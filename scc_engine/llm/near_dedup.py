@@ -5,8 +5,9 @@ node picks coordinates, and its documents go down one branch for each choice, to
 nodes are compared exhaustively. A large node compares all its documents with one of them, its pivot, and goes on down,
 unless all are linked by then. Independent trees make it all but certain that a pair of the wanted similarity meets.
 
-Documents close to each other would go down together for ever. Where those close to the pivot are a fair share of its nodes,
-the pivot's group (all documents of the nodes that it leads) is therefore compared exhaustively as well, and goes no further. Of a
+Documents that share much would go down together for ever, each level making BRANCHES rows of every one. A pivot's group (all
+documents of the nodes that it leads) is therefore compared exhaustively as well, and goes no further, where that makes no more rows
+than one level, or where those close to the pivot are a fair share of it. Of a
 pair in two components one is outside the pivot's own, so only those are held, in blocks, and the group passes by; each block's sets
 are counted against a passing one all at once.
 
@@ -43,6 +44,8 @@ EQUAL = 28
 CLOSE, DENSE = 44, 16
 #: Documents that a task holds, and those that pass by them, in a comparison by blocks.
 HELD, PASSING = 256, 8192
+#: A group with no more documents is compared exhaustively: each of them is held once and passes by all blocks, BRANCHES rows at most.
+WHOLE = (BRANCHES - 1) * HELD
 
 _mult = np.random.default_rng(7).integers(1, 2**63, size=COORDINATES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -364,7 +367,7 @@ def _blocks(groups: DataFrame, forest: _Forest) -> DataFrame:
     return made_of(cells(rows.where("out"), rows), rows)
 
 
-def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: int = SMALL, depth: int = DEPTH) -> DataFrame:
+def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: int = SMALL, depth: int = DEPTH, whole: int = WHOLE) -> DataFrame:
     """doc_id, n_shingles and component_id of each row: components by links of at least `percent` Jaccard similarity
     between sets of runs of `size` words, each named by its smallest doc_id.
 
@@ -419,8 +422,9 @@ def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: in
         dense = many.select("group").distinct()
         if not last:
             close = stars.where(F.col("equal") >= CLOSE).groupBy("a").agg(F.count(F.lit(1)).alias("close"))
-            dense = many.groupBy("group").agg(F.count(F.lit(1)).alias("n")).join(close, F.col("group") == F.col("a"))
-            dense = stage(dense.where((F.col("close") >= small) & (F.col("close") * DENSE >= F.col("n"))).select("group"), "dense")
+            dense = many.groupBy("group").agg(F.count(F.lit(1)).alias("n")).join(close, F.col("group") == F.col("a"), "left")
+            fair = (F.col("close") >= small) & (F.col("close") * DENSE >= F.col("n"))
+            dense = stage(dense.where((F.col("n") <= whole) | fair).select("group"), "dense")
         if not dense.isEmpty():
             compared = _blocks(many.join(dense, "group"), forest)
             forest.link(stage(compare_blocks(compared.join(sets, "nid"), percent), "group-links"))
