@@ -15,3 +15,7 @@ def edgeless(spark, monkeypatch):
 
 def test_the_split_of_an_edgeless_graph_has_one_source(edgeless):
     assert [(n, m, k) for _, n, m, k in edgeless("partition_size_all")] == [(0, 0, 1)] * 5
+
+
+def test_a_graph_without_closures_is_within_the_bound(edgeless):
+    assert edgeless("work_bound") == [(0, 1)]
