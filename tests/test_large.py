@@ -19,3 +19,8 @@ def test_the_split_of_an_edgeless_graph_has_one_source(edgeless):
 
 def test_a_graph_without_closures_is_within_the_bound(edgeless):
     assert edgeless("work_bound") == [(0, 1)]
+
+
+def test_a_graph_without_closures_has_no_label_traffic(edgeless):
+    assert edgeless("label_traffic_saved") == [(0, 0, 1)]
+    assert edgeless("label_traffic") == [("fused", 0, 0, 0, 0), ("split", 0, 0, 0, 0)]
