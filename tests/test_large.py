@@ -1,8 +1,9 @@
 """What larger inputs bring: graphs that come out empty, and graphs past what one task holds."""
 
+import numpy as np
 import pytest
 
-from scc_engine import catalogue
+from scc_engine import catalogue, graphs
 from scc_engine.model import Graph
 
 
@@ -24,3 +25,27 @@ def test_a_graph_without_closures_is_within_the_bound(edgeless):
 def test_a_graph_without_closures_has_no_label_traffic(edgeless):
     assert edgeless("label_traffic_saved") == [(0, 0, 1)]
     assert edgeless("label_traffic") == [("fused", 0, 0, 0, 0), ("split", 0, 0, 0, 0)]
+
+
+def test_nearest_vectors_are_exact_whatever_the_groups(spark, monkeypatch):
+    from scc_engine.operators import nearest
+
+    draw = np.random.default_rng(3)
+    plain = draw.normal(size=(90, 5)).astype(np.float32)
+    vectors = [*plain.tolist(), *plain[:20].tolist(), *plain[:20].tolist(), *(2 * plain[:9]).tolist(), [0.0] * 5, [-0.0] * 5, *[None] * 5]
+    ids = draw.permutation(3 * len(vectors))[: len(vectors)].tolist()
+
+    def cosine(a, b):
+        if a is None or b is None:
+            return -2.0
+        x, y = np.array(a, dtype=float), np.array(b, dtype=float)
+        return float(x @ y / np.sqrt((x @ x) * (y @ y))) if x.any() and y.any() else 2.0
+
+    want = set()
+    for i, a in zip(ids, vectors, strict=True):
+        near = sorted((-round(cosine(a, b), 12), j) for j, b in zip(ids, vectors, strict=True) if j != i)
+        want |= {(i, j) for _, j in near[:3]}
+    monkeypatch.setattr(nearest, "GROUP", 20)  # several groups, each in pieces
+    rows = spark.createDataFrame(list(zip(ids, vectors, strict=True)), "vec_id bigint, embedding array<float>").repartition(3)
+    monkeypatch.setattr(graphs, "_table", lambda *a: rows)
+    assert {tuple(r) for r in graphs.nearest(spark, "").collect()} == want
