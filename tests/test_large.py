@@ -5,6 +5,7 @@ import pytest
 
 from scc_engine import catalogue, graphs
 from scc_engine.model import Graph
+from scc_engine.operators import replay
 
 
 @pytest.fixture
@@ -49,3 +50,30 @@ def test_nearest_vectors_are_exact_whatever_the_groups(spark, monkeypatch):
     rows = spark.createDataFrame(list(zip(ids, vectors, strict=True)), "vec_id bigint, embedding array<float>").repartition(3)
     monkeypatch.setattr(graphs, "_table", lambda *a: rows)
     assert {tuple(r) for r in graphs.nearest(spark, "").collect()} == want
+
+
+def test_a_replay_takes_graphs_of_any_number_of_edges(spark, monkeypatch):
+    monkeypatch.setattr(replay, "MAX_SENT_EDGES", 5, raising=False)
+    monkeypatch.setattr(replay, "PACK", 3, raising=False)
+    edges = [(7 * i, 7 * ((i + 1) % 20)) for i in range(20)] + [(140, 0), (0, 147), (147, 154)]
+    ring = Graph.of_edges(spark.createDataFrame(edges, "src bigint, dst bigint")).stored()
+    apart = Graph.of_edges(spark.createDataFrame([(1, 2), (2, 1)], "src bigint, dst bigint"), spark.range(6)).stored()
+    runs = [("ring", 0, 0), ("apart", 0, 0), ("ring", 4, 1), ("apart", 6, 1)]
+    found = {(r.graph, r.k): (r.n, r.m, r.components) for r in replay.sweep({"ring": ring, "apart": apart}, runs).collect()}
+    assert found == {("ring", 0): (23, 23, 4), ("ring", 4): (23, 23, 4), ("apart", 0): (6, 2, 5), ("apart", 6): (6, 2, 5)}
+
+
+def test_a_replay_goes_on_for_as_many_rounds_as_it_takes():
+    none, n = np.empty(0, dtype=np.int64), 100_050
+    alone, all_ = replay.replay(none, none, n), replay.replay(none, none, n, k=n)
+    assert alone["depth"] == all_["depth"] == alone["components"] == n and all_["ids"] == 1 + 2 * n
+
+
+def test_smallest_states_are_those_of_a_sort():
+    for n, q in ((1, 1), (5, 8), (700, 1024)):
+        states = replay._States(n, q, np.random.default_rng(2))
+        x = states.x.copy()
+        for _ in range(4):
+            assert all(states.first(k).tolist() == np.argsort(x)[:k].tolist() for k in (1, n // 3 + 1, n))
+            states.step()
+            x = (x * replay.MULTIPLIER + replay.INCREMENT) % q
