@@ -5,7 +5,7 @@ import pytest
 
 from scc_engine import catalogue, graphs
 from scc_engine.model import Graph
-from scc_engine.operators import replay
+from scc_engine.operators import local, replay
 
 
 @pytest.fixture
@@ -77,3 +77,17 @@ def test_smallest_states_are_those_of_a_sort():
             assert all(states.first(k).tolist() == np.argsort(x)[:k].tolist() for k in (1, n // 3 + 1, n))
             states.step()
             x = (x * replay.MULTIPLIER + replay.INCREMENT) % q
+
+
+@pytest.mark.parametrize("kind", ["near", "crossed"])
+def test_a_graph_past_what_a_task_holds_is_searched_by_parts(spark, kind):
+    draw = np.random.default_rng(4)
+    if kind == "near":
+        edges = [(i, i + int(j)) for i in range(60) for j in draw.integers(-3, 4, 2) if 0 <= i + j < 60] + [(int(a), int(b)) for a, b in draw.integers(0, 90, (30, 2))]
+    else:  # no range of ids holds a cycle of it
+        edges = [(i, 90 - i) for i in range(15)] + [(90 - i, i + 1) for i in range(15)] + [(15, 0)]
+    graph = Graph.of_edges(spark.createDataFrame(edges, "src bigint, dst bigint"), spark.range(100)).stored()
+    src, dst = np.array(edges).T
+    want = dict(zip(*(x.tolist() for x in local.solve(src, dst, np.arange(100))), strict=True))
+    rows = local.sequential_components(graph, "kosaraju", 60 if kind == "near" else 25).collect()
+    assert len(rows) == 100 and {r.v: r.component for r in rows} == want
