@@ -91,3 +91,8 @@ def test_a_graph_past_what_a_task_holds_is_searched_by_parts(spark, kind):
     want = dict(zip(*(x.tolist() for x in local.solve(src, dst, np.arange(100))), strict=True))
     rows = local.sequential_components(graph, "kosaraju", 60 if kind == "near" else 25).collect()
     assert len(rows) == 100 and {r.v: r.component for r in rows} == want
+
+
+def test_scc_path_words_takes_more_edges_than_a_task(spark):
+    graph = Graph.of_edges(spark.createDataFrame([(i, (i + 1) % 12) for i in range(12)] + [(3, 20), (20, 21), (21, 20)], "src bigint, dst bigint")).stored()
+    assert {r.v: r.component for r in local.sequential_components(graph, "path", 9).collect()} == dict.fromkeys(range(12), 0) | {20: 20, 21: 20}
