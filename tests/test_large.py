@@ -101,3 +101,8 @@ def test_scc_path_words_takes_more_edges_than_a_task(spark):
 def test_scc_tarjan_words_takes_more_edges_than_a_task(spark):
     graph = Graph.of_edges(spark.createDataFrame([(i, (i + 1) % 12) for i in range(12)] + [(3, 20), (20, 21), (21, 20)], "src bigint, dst bigint")).stored()
     assert {r.v: r.component for r in local.sequential_components(graph, "tarjan", 9).collect()} == dict.fromkeys(range(12), 0) | {20: 20, 21: 20}
+
+
+def test_scc_kosaraju_words_takes_more_edges_than_a_task(spark):
+    graph = Graph.of_edges(spark.createDataFrame([(i, (i + 1) % 12) for i in range(12)] + [(3, 20), (20, 21), (21, 20)], "src bigint, dst bigint")).stored()
+    assert {r.v: r.component for r in local.sequential_components(graph, "kosaraju", 9).collect()} == dict.fromkeys(range(12), 0) | {20: 20, 21: 20}
