@@ -106,3 +106,23 @@ def test_scc_tarjan_words_takes_more_edges_than_a_task(spark):
 def test_scc_kosaraju_words_takes_more_edges_than_a_task(spark):
     graph = Graph.of_edges(spark.createDataFrame([(i, (i + 1) % 12) for i in range(12)] + [(3, 20), (20, 21), (21, 20)], "src bigint, dst bigint")).stored()
     assert {r.v: r.component for r in local.sequential_components(graph, "kosaraju", 9).collect()} == dict.fromkeys(range(12), 0) | {20: 20, 21: 20}
+
+
+def _bytes_an_edge(method: str) -> float:
+    """What a search holds at most beside its input, on a random graph with a large component."""
+    import tracemalloc
+
+    draw, n, m = np.random.default_rng(5), 10_000, 50_000
+    src, dst = (draw.integers(0, n, m).astype(np.int64) for _ in range(2))
+    tracemalloc.start()
+    try:
+        ids, comp = local.solve(src, dst, np.arange(n), method)
+        most = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert len(ids) == n and len(np.unique(comp)) < n // 5
+    return most / m
+
+
+def test_scc_tarjan_words_holds_few_bytes_an_edge():
+    assert _bytes_an_edge("tarjan") < 45
