@@ -126,3 +126,7 @@ def _bytes_an_edge(method: str) -> float:
 
 def test_scc_tarjan_words_holds_few_bytes_an_edge():
     assert _bytes_an_edge("tarjan") < 45
+
+
+def test_scc_path_words_holds_few_bytes_an_edge():
+    assert _bytes_an_edge("path") < 45
