@@ -130,3 +130,7 @@ def test_scc_tarjan_words_holds_few_bytes_an_edge():
 
 def test_scc_path_words_holds_few_bytes_an_edge():
     assert _bytes_an_edge("path") < 45
+
+
+def test_scc_kosaraju_words_holds_few_bytes_an_edge():
+    assert _bytes_an_edge("kosaraju") < 45
