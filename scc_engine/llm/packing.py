@@ -66,17 +66,15 @@ class _Encoder:
         known, odd = self.known, ("\x1c", "\x1d", "\x1e", "\x1f")
         whole = {i: array("I", self.tokenizer.encode(t, add_special_tokens=False).ids).tobytes() for i, t in enumerate(texts) if any(c in t for c in odd)}
         words = [[] if i in whole else t.split() for i, t in enumerate(texts)]
-        parts = [list(map(known.get, x)) for x in words]
-        gaps = [i for i, p in enumerate(parts) if None in p]
-        new = {w for i in gaps for w, p in zip(words[i], parts[i], strict=True) if p is None}
-        got = {}
+        new, full, got = set().union(*words).difference(known), len(known) >= CACHED_WORDS, {}
         for some in _portions(list(new), WORD_CHARS):
             got |= self.encode_words(some)
-        for i in gaps:
-            parts[i] = [got[w] if p is None else p for w, p in zip(words[i], parts[i], strict=True)]
-        if len(known) < CACHED_WORDS:
-            known.update((w, b) for w, b in got.items() if len(w) < 64)
-        return [whole[i] if i in whole else b"".join(p) for i, p in enumerate(parts)]
+        known.update(got)  # for this portion all of them, so that every word is looked up once
+        out = [whole[i] if i in whole else b"".join(map(known.__getitem__, x)) for i, x in enumerate(words)]
+        for w in got:
+            if full or len(w) >= 64:
+                del known[w]
+        return out
 
 
 def _encoder(path: str) -> _Encoder:

@@ -174,3 +174,17 @@ def test_new_words_are_encoded_a_few_at_once(monkeypatch):
     got = encode([text])[0]
     assert len(sizes) > 3 and max(sizes) <= 100_000
     assert got == array("I", encode.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
+
+
+def test_words_past_the_cache_are_encoded_and_not_kept(monkeypatch):
+    from scc_engine import _tokenizer_assets
+
+    from scc_engine.llm import packing
+
+    monkeypatch.setattr(packing, "CACHED_WORDS", 3)
+    encode = packing._Encoder(_tokenizer_assets.path("word_bpe_49k.json"))
+    texts = ["one two one", "", f"two {'x' * 70}\x1cthree", "three four", "y" * 64, "five one"]
+    for some in (texts[:3], texts[3:], texts):
+        want = [packing.array("I", encode.tokenizer.encode(t, add_special_tokens=False).ids).tobytes() for t in some]
+        assert encode(some) == want
+    assert set(encode.known) == {"one", "two", "three", "four", "five"} and encode(["six"]) != encode(["one"]) and "six" not in encode.known
