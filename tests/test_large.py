@@ -134,3 +134,18 @@ def test_scc_path_words_holds_few_bytes_an_edge():
 
 def test_scc_kosaraju_words_holds_few_bytes_an_edge():
     assert _bytes_an_edge("kosaraju") < 45
+
+
+def test_graph_stats_nearest_looks_through_no_product_without_a_find(monkeypatch):
+    from scc_engine.operators import nearest
+
+    def vectors(first: int, plain: np.ndarray):
+        return nearest._Vectors([np.arange(first, first + len(plain)).tobytes()], [plain.astype(np.float32).tobytes()], 4, np.dtype(np.float32))
+
+    near, far = np.tile([1.0, 0, 0, 0], (20, 1)), np.tile([0, 1.0, 0, 0], (50, 1))
+    found = nearest._Nearest(vectors(0, near[:8]), 3)
+    found.meet(vectors(8, near[8:]))
+    looked, plain = [], np.flatnonzero
+    monkeypatch.setattr(np, "flatnonzero", lambda x: looked.append(np.size(x)) or plain(x))
+    found.meet(vectors(100, far))
+    assert sum(looked) <= 8 and (found.id == [8, 9, 10]).all()
