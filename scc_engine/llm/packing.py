@@ -8,7 +8,9 @@ from __future__ import annotations
 
 import bisect
 import itertools
+import json
 import os
+import string
 import zlib
 from array import array
 from collections.abc import Iterator
@@ -22,7 +24,7 @@ from scc_engine.llm.common import give_back, kept, stage
 
 CAPACITY = 4096
 END = 1
-#: Words whose ids a worker keeps.
+#: Words whose ids a worker keeps, and parts of words.
 CACHED_WORDS = 500_000
 
 #: Characters of texts that are encoded at once, and of new words; the tokenizer takes some 200 bytes for each of the latter meanwhile.
@@ -34,17 +36,25 @@ class _Encoder:
 
     Words are what str.split() gives. The tokenizer neither joins nor changes anything across white space, so the ids of a
     text are those of its words in turn; texts with the four control characters that str.split() alone takes for
-    white space are encoded whole. New words are encoded together, with a mark between them whose id tells them apart."""
+    white space are encoded whole. New words are encoded together, with a mark between them whose id tells them apart. Where the
+    tokenizer lower-cases and never joins a letter or digit to punctuation, a word's ids are those of what precedes the punctuation at its
+    end, in lower case, and of that punctuation, so these parts are what is encoded and kept as well."""
 
     MARK = "\x01"
+    #: What a tokenizer does to a text before its model, if words may be taken apart.
+    NORMAL, SPLIT = ["NFC", "Replace", "Lowercase"], r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.known = Tokenizer.from_file(path), {}
+        self.tokenizer, self.known, self.parts = Tokenizer.from_file(path), {}, {}
         ids = self.tokenizer.encode(self.MARK, add_special_tokens=False).ids
         self.mark = ids[0] if len(ids) == 1 else None
+        told = json.loads(self.tokenizer.to_str())
+        steps = [x["type"] for x in (told["normalizer"] or {}).get("normalizers", [])]
+        splits = [(x["type"], x.get("pattern", {}).get("Regex")) for x in (told["pre_tokenizer"] or {}).get("pretokenizers", [])]
+        self.parted = steps == self.NORMAL and splits[:1] == [("Split", self.SPLIT)]
 
     def one_by_one(self, words: list[str]) -> dict[str, bytes]:
         return {w: array("I", e.ids).tobytes() for w, e in zip(words, self.tokenizer.encode_batch_fast(words, add_special_tokens=False), strict=True)}
@@ -61,14 +71,39 @@ class _Encoder:
             return self.one_by_one(words)
         return {w: raw[a:b] for w, a, b in zip(words, [0, *[x + 4 for x in marks]], [*marks, len(raw)], strict=True)}
 
+    def taken_apart(self, word: str) -> tuple[str, str]:
+        """Two words whose ids, one after the other, are the word's; the second may be empty. Only words of the first 256 characters are taken
+        apart: these have one lower case and no marks that combine."""
+        head = word.rstrip(string.punctuation)
+        if head and head[-1].isalnum() and (word.isascii() or max(word) <= "\xff"):
+            return head.lower(), word[len(head) :]
+        return word, ""
+
+    def encode_new(self, words: set[str]) -> dict[str, bytes]:
+        if not self.parted:
+            return self.encode_all(words)
+        parts, apart = self.parts, {w: self.taken_apart(w) for w in words}
+        full, got = len(parts) >= CACHED_WORDS, self.encode_all({x for two in apart.values() for x in two if x}.difference(parts))
+        parts.update(got)
+        parts[""] = b""
+        out = {w: parts[a] + parts[b] for w, (a, b) in apart.items()}
+        for x in got:
+            if full or len(x) >= 64:
+                del parts[x]
+        return out
+
+    def encode_all(self, words: set[str]) -> dict[str, bytes]:
+        got = {}
+        for some in _portions(list(words), WORD_CHARS):
+            got |= self.encode_words(some)
+        return got
+
     def __call__(self, texts: list[str]) -> list[bytes]:
         """The ids of each text, as little-endian 32-bit numbers."""
         known, odd = self.known, ("\x1c", "\x1d", "\x1e", "\x1f")
         whole = {i: array("I", self.tokenizer.encode(t, add_special_tokens=False).ids).tobytes() for i, t in enumerate(texts) if any(c in t for c in odd)}
         words = [[] if i in whole else t.split() for i, t in enumerate(texts)]
-        new, full, got = set().union(*words).difference(known), len(known) >= CACHED_WORDS, {}
-        for some in _portions(list(new), WORD_CHARS):
-            got |= self.encode_words(some)
+        full, got = len(known) >= CACHED_WORDS, self.encode_new(set().union(*words).difference(known))
         known.update(got)  # for this portion all of them, so that every word is looked up once
         out = [whole[i] if i in whole else b"".join(map(known.__getitem__, x)) for i, x in enumerate(words)]
         for w in got:

@@ -188,3 +188,18 @@ def test_words_past_the_cache_are_encoded_and_not_kept(monkeypatch):
         want = [packing.array("I", encode.tokenizer.encode(t, add_special_tokens=False).ids).tobytes() for t in some]
         assert encode(some) == want
     assert set(encode.known) == {"one", "two", "three", "four", "five"} and encode(["six"]) != encode(["one"]) and "six" not in encode.known
+
+
+def test_packing_encodes_the_parts_of_words_once(monkeypatch):
+    from scc_engine import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    encode, plain, asked = packing._Encoder(path), Tokenizer.from_file(path), []
+    once = type(encode).encode_words
+    monkeypatch.setattr(type(encode), "encode_words", lambda self, words: (asked.extend(words), once(self, words))[1])
+    texts = ["Été, été... ÉTÉ!? it's IT'S, it's? x_y_ X_Y__ 12, 12% ½. ª¹ µ! ΜΣ. İ. é, \U0001f600, ... 'S 's' don't\x01! a'", "été (été) x_y 12 't 't. ßß, ǅ."]
+    assert encode(texts) == [array("I", plain.encode(t, add_special_tokens=False).ids).tobytes() for t in texts]
+    asked.clear()
+    encode(["Winter winter, WINTER! Winter?", "wInter... winter"])
+    assert asked.count("winter") == 1 and not {"Winter", "WINTER!", "winter,"} & set(asked)
