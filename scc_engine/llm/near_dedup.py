@@ -46,6 +46,8 @@ CLOSE, DENSE = 44, 16
 HELD, PASSING = 256, 8192
 #: A group with no more documents is compared exhaustively: each of them is held once and passes by all blocks, BRANCHES rows at most.
 WHOLE = (BRANCHES - 1) * HELD
+#: Bits that tell which documents' texts may be wanted.
+FILTER_BITS = 1 << 24
 
 _mult = np.random.default_rng(7).integers(1, 2**63, size=COORDINATES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -315,6 +317,17 @@ def cells(held: DataFrame, passing: DataFrame, block: int = HELD, chunk: int = P
     return dealt(held, 0, "blocks", "chunks").unionByName(dealt(passing, 1, "chunks", "blocks"))
 
 
+def likely(docs: DataFrame, wanted: DataFrame, bits: int = FILTER_BITS) -> DataFrame:
+    """docs without most rows whose doc_id is no rep of wanted, so that their texts needn't be shuffled: of rows that aren't wanted, those pass
+    whose hash one that is has too."""
+    place = lambda c: F.pmod(F.xxhash64(c), F.lit(bits))
+    bit = lambda c: F.expr(f"shiftleft(1L, CAST({c} & 63 AS INT))")
+    words = wanted.select(place("rep").alias("at")).groupBy(F.shiftright("at", 6).alias("word")).agg(F.bit_or(bit("at")).alias("bits"))
+    rows = docs.withColumn("at", place("doc_id")).withColumn("word", F.shiftright("at", 6))
+    rows = rows.join(F.broadcast(words), "word")  # bits / 64 rows of words at most
+    return rows.where(F.col("bits").bitwiseAND(bit("at")) != 0).select(*docs.columns)
+
+
 def full_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
     """nid and set of the wanted (nid, rep, digest), from the texts of their representatives."""
 
@@ -328,7 +341,7 @@ def full_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
                     out.append(of)
             yield pa.RecordBatch.from_arrays([pa.array(nid, pa.int64()), pa.array(out, pa.binary())], ["nid", "set"])
 
-    rows = docs.select("doc_id", "text").join(wanted, F.col("doc_id").eqNullSafe(F.col("rep")))
+    rows = likely(docs.select("doc_id", "text"), wanted).join(wanted, F.col("doc_id").eqNullSafe(F.col("rep")))
     return rows.select("nid", "digest", "text").mapInArrow(run, "nid bigint, set binary")
 
 
@@ -386,11 +399,14 @@ def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: in
     def with_sets(wanted: DataFrame) -> DataFrame:
         """nid and set: what is there, and the wanted (nid) that aren't yet."""
         if sets is not None:
-            wanted = stage(wanted.join(sets.select("nid"), "nid", "left_anti"), "wanted")
-            if wanted.isEmpty():
-                return sets
-        found = full_sets(docs, wanted.join(nodes, "nid").select("nid", "rep", "digest"), size)
+            wanted = wanted.join(sets.select("nid"), "nid", "left_anti")
+        wanted = stage(wanted.join(nodes, "nid").select("nid", "rep", "digest"), "wanted")
+        if sets is not None and wanted.isEmpty():
+            discard(wanted)
+            return sets
+        found = full_sets(docs, wanted, size)
         found = stage(found.dropDuplicates(["nid"]) if again else found, "sets")
+        discard(wanted)
         return found if sets is None else made_of(sets.unionByName(found), sets, found)
 
     rows = roots(nodes)
