@@ -6,6 +6,7 @@ import pytest
 from scc_engine import catalogue, graphs
 from scc_engine.model import Graph
 from scc_engine.operators import local, replay
+from scc_engine.operators.decompose import Config, decompose
 
 
 @pytest.fixture
@@ -149,3 +150,19 @@ def test_graph_stats_nearest_looks_through_no_product_without_a_find(monkeypatch
     monkeypatch.setattr(np, "flatnonzero", lambda x: looked.append(np.size(x)) or plain(x))
     found.meet(vectors(100, far))
     assert sum(looked) <= 8 and (found.id == [8, 9, 10]).all()
+
+
+def test_table_two_numbers_do_not_double_each_round(spark):
+    """They passed 2^63 after 62 rounds, and a graph of many equal parts takes a round for each."""
+    edges = [(10 * i + a, 10 * i + b) for i in range(5) for a, b in ((0, 1), (1, 0), (1, 2), (3, 0))]
+    graph = Graph.of_edges(spark.createDataFrame(edges, "src bigint, dst bigint")).stored()
+    found = decompose(graph, Config(partition=False, split="ternary", gather=local.GATHERED))
+    assert {r.v: r.component for r in found.components.collect()} == {10 * i + v: 10 * i + (v if v > 1 else 0) for i in range(5) for v in range(4)}
+    assert found.depth >= 5 and found.counter <= 1 + 2 * 20
+
+
+@pytest.mark.parametrize("method", ["path", "kosaraju", "tarjan"])
+def test_parts_of_words_and_of_table_two_are_held_as_whole_graphs_are(spark, monkeypatch, method):
+    monkeypatch.setattr(local, "_group_solver_by", None)  # rows by pandas, sorted, took three times the memory
+    graph = Graph.of_edges(spark.createDataFrame([(i, (i + 1) % 12) for i in range(12)] + [(i, i - 1) for i in range(1, 12)] + [(3, 20), (20, 21), (21, 20)], "src bigint, dst bigint")).stored()
+    assert {r.v: r.component for r in local.sequential_components(graph, method, 16).collect()} == dict.fromkeys(range(12), 0) | {20: 20, 21: 20}
