@@ -317,13 +317,13 @@ def cells(held: DataFrame, passing: DataFrame, block: int = HELD, chunk: int = P
     return dealt(held, 0, "blocks", "chunks").unionByName(dealt(passing, 1, "chunks", "blocks"))
 
 
-def likely(docs: DataFrame, wanted: DataFrame, bits: int = FILTER_BITS) -> DataFrame:
-    """docs without most rows whose doc_id is no rep of wanted, so that their texts needn't be shuffled: of rows that aren't wanted, those pass
-    whose hash one that is has too."""
+def likely(docs: DataFrame, wanted: DataFrame, bits: int = FILTER_BITS, row: str = "doc_id", want: str = "rep") -> DataFrame:
+    """docs without most rows whose doc_id is no rep of wanted, or so by other columns, so that their texts needn't be shuffled: of rows that
+    aren't wanted, those pass whose hash one that is has too."""
     place = lambda c: F.pmod(F.xxhash64(c), F.lit(bits))
     bit = lambda c: F.expr(f"shiftleft(1L, CAST({c} & 63 AS INT))")
-    words = wanted.select(place("rep").alias("at")).groupBy(F.shiftright("at", 6).alias("word")).agg(F.bit_or(bit("at")).alias("bits"))
-    rows = docs.withColumn("at", place("doc_id")).withColumn("word", F.shiftright("at", 6))
+    words = wanted.select(place(want).alias("at")).groupBy(F.shiftright("at", 6).alias("word")).agg(F.bit_or(bit("at")).alias("bits"))
+    rows = docs.withColumn("at", place(row)).withColumn("word", F.shiftright("at", 6))
     rows = rows.join(F.broadcast(words), "word")  # bits / 64 rows of words at most
     return rows.where(F.col("bits").bitwiseAND(bit("at")) != 0).select(*docs.columns)
 
@@ -425,16 +425,18 @@ def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: in
             break
         few = seen.where(F.col("n") <= small)
         once = few.groupBy("n", "pivot", "sum").agg(F.min("key").alias("key")).select("key")  # the same documents may meet in many trees
-        near = compare_nodes(few.join(once, "key").join(sigs, "nid"))
+        known = sigs if level == 1 else likely(sigs, seen, row="nid", want="nid")  # nearly all are wanted first, few later
+        near = compare_nodes(few.join(once, "key").join(known, "nid"))
         last = level == depth
         many = seen.where(F.col("n") > small).select(F.col("key").alias("group") if last else F.col("pivot").alias("group"), "pivot", "nid").distinct()
         many = stage(many, "large")
         stars = many.where(F.col("nid") != F.col("pivot")).select(F.col("pivot").alias("a"), F.col("nid").alias("b")).distinct()
-        stars = stars.join(sigs.select(F.col("nid").alias("a"), F.col("sig").alias("sig_a")), "a").join(sigs.select(F.col("nid").alias("b"), F.col("sig").alias("sig_b")), "b")
+        stars = stars.join(known.select(F.col("nid").alias("a"), F.col("sig").alias("sig_a")), "a").join(known.select(F.col("nid").alias("b"), F.col("sig").alias("sig_b")), "b")
         stars = stage(compare_pairs(stars), "stars")
         pairs = stage(near.unionByName(stars).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "pairs")
         sets = with_sets(pairs.select(F.explode(F.array("a", "b")).alias("nid")).unionByName(many.select("nid")).distinct())
-        forest.link(stage(confirm(pairs, sets, percent), "confirmed"))
+        ends = pairs.select(F.explode(F.array("a", "b")).alias("nid"))
+        forest.link(stage(confirm(pairs, sets if level == 1 else likely(sets, ends, row="nid", want="nid"), percent), "confirmed"))
         dense = many.select("group").distinct()
         if not last:
             close = stars.where(F.col("equal") >= CLOSE).groupBy("a").agg(F.count(F.lit(1)).alias("close"))
@@ -443,7 +445,7 @@ def near_duplicates(docs: DataFrame, percent: int = 75, size: int = 5, small: in
             dense = stage(dense.where((F.col("n") <= whole) | fair).select("group"), "dense")
         if not dense.isEmpty():
             compared = _blocks(many.join(dense, "group"), forest)
-            forest.link(stage(compare_blocks(compared.join(sets, "nid"), percent), "group-links"))
+            forest.link(stage(compare_blocks(compared.join(likely(sets, compared, row="nid", want="nid"), "nid"), percent), "group-links"))
             discard(compared)
         discard(pairs, many, stars)
         if last:
